@@ -1,0 +1,47 @@
+"""Connected components of an edge list by alternating star contractions.
+
+Each round links every neighbourhood to its least member, so the number of rounds grows with
+the logarithm of the longest chain.  Minima are combined map-side before they are shuffled and
+the join back is an ordinary equi-join that AQE splits when a hub is hot; nothing is collected.
+"""
+
+from __future__ import annotations
+
+from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
+
+from .common import cut
+
+
+def _relink(edges: DataFrame, both: bool) -> DataFrame:
+    """Edges (u, v), u > v, with larger (``both``) or smaller neighbours moved to the least member."""
+    seen = edges.union(edges.select(F.col("v").alias("u"), F.col("u").alias("v"))) if both else edges
+    least = seen.groupBy(F.col("u").alias("hub")).agg(F.min("v").alias("low"))
+    least = least.select("hub", F.least("hub", "low").alias("low"))
+    joined = seen.join(least, seen.u == least.hub)
+    if both:
+        return joined.where("v > u").select(F.col("v").alias("u"), F.col("low").alias("v")).distinct()
+    moved = joined.select(F.explode(F.array("u", "v")).alias("u"), F.col("low").alias("v"))
+    return moved.where("u > v").distinct()
+
+
+def components(edges: DataFrame, rounds: int = 60) -> DataFrame:
+    """(node, root) of every node of the edges (a, b): root is the least node reachable.
+
+    Self loops and repeated edges change nothing, rows with a null end are ignored, no edges
+    give no rows.  ``rounds`` only guards against a loop that never settles: the contraction
+    needs about log2 of the longest shortest path, and running out raises an error.
+    """
+    now = edges.where("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct()
+    now, last = cut(now), None
+    for _ in range(rounds):
+        state = tuple(now.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first())
+        if state == last:
+            break
+        last = state
+        if state[0]:
+            now = cut(_relink(_relink(now, True), False))
+    else:
+        raise RuntimeError(f"components did not settle in {rounds} rounds")
+    roots = now.select(F.col("v").alias("node"), F.col("v").alias("root")).distinct()
+    return now.select(F.col("u").alias("node"), F.col("v").alias("root")).union(roots)

@@ -2,8 +2,9 @@
 
 from __future__ import annotations
 
-from pyspark.sql import functions as F
+import re
 
+from . import licenses, line_dedup, personal_data, sharding
 from .common import read
 from .near_dedup import near_duplicates
 
@@ -12,9 +13,26 @@ def op1_minhash_near_dedup(spark, sf_dir):
     return near_duplicates(read(spark, sf_dir, "documents"), width=4, percent=80)
 
 
+def op2_personal_data(spark, sf_dir):
+    docs = read(spark, sf_dir, "documents").select("doc_id", "text")
+    return personal_data.digest(personal_data.find_personal_data(docs))
+
+
+def op3_license_scan(spark, sf_dir):
+    return licenses.digest(read(spark, sf_dir, "documents"))
+
+
+def op9_line_dedup(spark, sf_dir):
+    return line_dedup.digest(read(spark, sf_dir, "documents"))
+
+
+def op10_sampled_splitters(spark, sf_dir):
+    return sharding.digest(read(spark, sf_dir, "documents"))
+
+
 def queries() -> dict:
-    return {name: f for name, f in globals().items() if name.startswith("op") and callable(f)}
+    return {name: f for name, f in globals().items() if re.match(r"op\d+_", name)}
 
 
 def oracle_sql() -> dict:
-    return {}
+    return {"op2_personal_data": personal_data.oracle(), "op3_license_scan": licenses.oracle(), "op9_line_dedup": line_dedup.ORACLE}

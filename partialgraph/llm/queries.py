@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import re
 
-from . import licenses, line_dedup, personal_data, sharding
+from . import language_id, licenses, line_dedup, personal_data, sharding, topk
 from .common import read
 from .near_dedup import near_duplicates
 
@@ -22,6 +22,14 @@ def op3_license_scan(spark, sf_dir):
     return licenses.digest(read(spark, sf_dir, "documents"))
 
 
+def op6_language_id(spark, sf_dir):
+    return language_id.identify(read(spark, sf_dir, "documents"))
+
+
+def op7_exact_top_k(spark, sf_dir):
+    return topk.top_k(read(spark, sf_dir, "embeddings"))
+
+
 def op9_line_dedup(spark, sf_dir):
     return line_dedup.digest(read(spark, sf_dir, "documents"))
 
@@ -35,4 +43,9 @@ def queries() -> dict:
 
 
 def oracle_sql() -> dict:
-    return {"op2_personal_data": personal_data.oracle(), "op3_license_scan": licenses.oracle(), "op9_line_dedup": line_dedup.ORACLE}
+    return {
+        "op2_personal_data": personal_data.oracle(),
+        "op3_license_scan": licenses.oracle(),
+        "op7_exact_top_k": topk.ORACLE,
+        "op9_line_dedup": line_dedup.ORACLE,
+    }

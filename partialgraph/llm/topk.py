@@ -117,7 +117,8 @@ def top_k(vectors: DataFrame, k: int = 20, query_step: int = 20) -> DataFrame:
     own = lambda side: F.pmod(F.xxhash64("block"), F.lit(across[side])).cast("int")
     every = lambda side: F.explode(F.sequence(F.lit(0), F.lit(across[side] - 1)))
     asked = blocks.where("asked").withColumn("x", own(True)).withColumn("y", every(False))
-    shards = blocks.where("not asked").withColumn("y", own(False)).withColumn("x", every(True))
+    # New names: with attributes in common, a cogroup loses columns of its second side.
+    shards = blocks.where("not asked").select(*[F.col(c).alias(c) for c in blocks.columns]).withColumn("y", own(False)).withColumn("x", every(True))
     key = ["dim", "x", "y"]
     lists = asked.groupBy(key).cogroup(shards.groupBy(key)).applyInArrow(_cell(k), "asker long, query_id long, scores array<long>, ids array<long>")
     pair = F.arrays_zip(F.transform("scores", lambda s: -s).alias("low"), F.col("ids").alias("id"))

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import re
 
-from . import language_id, licenses, line_dedup, personal_data, sharding, topk
+from . import decontamination, language_id, licenses, line_dedup, mixing, personal_data, quality, sharding, topk
 from .common import read
 from .near_dedup import near_duplicates
 
@@ -22,6 +22,14 @@ def op3_license_scan(spark, sf_dir):
     return licenses.digest(read(spark, sf_dir, "documents"))
 
 
+def op4_decontamination(spark, sf_dir):
+    return decontamination.contaminated(read(spark, sf_dir, "documents"), read(spark, sf_dir, "benchmark"))
+
+
+def op5_quality(spark, sf_dir):
+    return quality.classify(read(spark, sf_dir, "documents"), read(spark, sf_dir, "labels"))
+
+
 def op6_language_id(spark, sf_dir):
     return language_id.identify(read(spark, sf_dir, "documents"))
 
@@ -30,6 +38,10 @@ def op7_exact_top_k(spark, sf_dir):
     return topk.top_k(read(spark, sf_dir, "embeddings"))
 
 
+def op8_mixing(spark, sf_dir):
+    return mixing.digest(read(spark, sf_dir, "documents"))
+
+
 def op9_line_dedup(spark, sf_dir):
     return line_dedup.digest(read(spark, sf_dir, "documents"))
 

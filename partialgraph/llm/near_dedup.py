@@ -118,39 +118,39 @@ def _near_rows(rows, cols, n, comp, sig, limit: int, percent: int):
             yield u[near], v[near]
 
 
+def _cell_rows(key, table):
+    ids, n, comp, tile = (table.column(c).to_numpy() for c in ("rid", "n", "comp", "tile"))
+    rows, cols = np.flatnonzero(tile == key[1].as_py()), np.flatnonzero(tile == key[2].as_py())
+    return ids, n, comp, rows, cols, _matrix(table.column("sig"))
+
+
 def _tile_anchors(limit: int, percent: int):
-    """Of a key's cell: which members must meet at which component, the larger of a candidate pair."""
+    """Of a key's cell: members outside its largest component that are in a candidate pair."""
 
     def run(key, table):
-        left, right = key[1].as_py(), key[2].as_py()
-        ids, n, comp, size, tile = (table.column(c).to_numpy() for c in ("rid", "n", "comp", "size", "tile"))
-        sig = _matrix(table.column("sig"))
-        meets = [np.empty((0, 2), np.int64)]
-        for u, v in _near_rows(np.flatnonzero(tile == left), np.flatnonzero(tile == right), n, comp, sig, limit, percent):
-            first = (size[u] > size[v]) | ((size[u] == size[v]) & (comp[u] < comp[v]))
-            at = np.where(first, comp[u], comp[v])
-            both = np.concatenate([np.stack([at, ids[u]], 1), np.stack([at, ids[v]], 1)])
-            meets.append(np.unique(both, axis=0))
-        found = np.unique(np.concatenate(meets), axis=0)
-        return pa.table({"anchor": pa.array(found[:, 0], pa.int64()), "rid": pa.array(found[:, 1], pa.int64())})
+        ids, n, comp, rows, cols, sig = _cell_rows(key, table)
+        anchor = table.column("anchor")[0].as_py()
+        close = np.zeros(len(ids), bool)
+        for u, v in _near_rows(rows, cols, n, comp, sig, limit, percent):
+            close[u] = close[v] = True
+        found = np.unique(ids[close & (comp != anchor)])
+        return pa.table({"anchor": pa.array(np.full(len(found), anchor), pa.int64()), "rid": pa.array(found, pa.int64())})
 
     return run
 
 
 def _tile_links(limit: int, percent: int):
-    """Of an anchor's cell: the pairs across components whose full sets are similar enough."""
+    """Of an anchor's cell: pairs across components whose full sets are similar enough."""
 
     def run(key, table):
-        left, right = key[1].as_py(), key[2].as_py()
-        ids, n, comp, tile = (table.column(c).to_numpy() for c in ("rid", "n", "comp", "tile"))
-        sig = _matrix(table.column("sig"))
+        ids, n, comp, rows, cols, sig = _cell_rows(key, table)
         grams = table.column("grams").combine_chunks()
         ends = np.cumsum(grams.value_lengths().to_numpy())
         starts = ends - n
         words = np.unique(grams.flatten().to_numpy(), return_inverse=True)[1]
         held = np.zeros(int(words.max(initial=0)) + 1, bool)
         links = [np.empty((0, 2), np.int64)]
-        for u, v in _near_rows(np.flatnonzero(tile == left), np.flatnonzero(tile == right), n, comp, sig, limit, percent):
+        for u, v in _near_rows(rows, cols, n, comp, sig, limit, percent):
             for own in np.unique(u):
                 mates = v[u == own]
                 held[words[starts[own] : ends[own]]] = True
@@ -165,12 +165,23 @@ def _tile_links(limit: int, percent: int):
     return run
 
 
-def _cells(df: DataFrame, by: str, members, *keep: str) -> DataFrame:
+def _cells(df: DataFrame, by: str, *keep: str):
     """Rows of each ``by`` in a triangle of cells (left, right) of two tiles of about TILE rows."""
-    tiles = F.ceil(members / TILE).cast("int")
-    df = df.withColumn("tile", F.pmod(F.xxhash64("rid"), tiles).cast("int"))
-    df = df.withColumn("mate", F.explode(F.sequence(F.lit(0), tiles - 1)))
-    return df.select(by, F.least("tile", "mate").alias("left"), F.greatest("tile", "mate").alias("right"), "tile", "rid", *keep).groupBy(by, "left", "right")
+    tiles = F.ceil(F.col("members") / TILE).cast("int")
+    tiled = df.withColumn("tile", F.pmod(F.xxhash64("rid"), tiles).cast("int"))
+    tiled = tiled.withColumn("mate", F.explode(F.sequence(F.lit(0), tiles - 1)))
+    ends = F.least("tile", "mate").alias("left"), F.greatest("tile", "mate").alias("right")
+    return tiled.select(by, *ends, "tile", "rid", "n", "sig", "comp", *keep).groupBy(by, "left", "right")
+
+
+def _pools(meets: DataFrame, known: DataFrame):
+    """Cells of each anchor: the members of that component and the outsiders that came near it."""
+    crowd = meets.groupBy("anchor").agg(F.count("*").alias("outside"))
+    keep = ["anchor", "members", "rid", "n", "sig", "comp", "grams"]
+    hosts = known.join(crowd, known.comp == crowd.anchor).withColumn("members", F.col("outside") + F.col("size"))
+    within = hosts.select("anchor", "members").distinct()
+    guests = meets.join(within, "anchor").join(known, "rid")
+    return _cells(guests.select(keep).union(hosts.select(keep)), "anchor", "grams")
 
 
 def _emit_sets(width: int):
@@ -234,14 +245,14 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80) -> DataF
 
     placed = _labelled(reps, once)
     placed = placed.join(placed.groupBy("comp").agg(F.count("*").alias("size")), "comp").select("rid", "n", "sig", "comp", "size")
-    apart = hits.select("key", "rid", "members").join(placed, "rid")
-    mixed = apart.groupBy("key").agg(F.min("comp").alias("c1"), F.max("comp").alias("c2")).where("c1 < c2").select("key")
-    cells = _cells(apart.join(mixed, "key"), "key", F.col("members"), "n", "sig", "comp", "size")
+    # The pairs of a key with three members have all been compared as stars.
+    apart = hits.where("members > 3").select("key", "rid", "members").join(placed, "rid")
+    top = F.max_by("comp", F.struct("size", -F.col("comp"))).alias("anchor")
+    mixed = apart.groupBy("key").agg(F.min("comp").alias("c1"), F.max("comp").alias("c2"), top).where("c1 < c2").select("key", "anchor")
+    cells = _cells(apart.join(mixed, "key"), "key", "anchor")
     meets = cut(cells.applyInArrow(_tile_anchors(limit, percent), "anchor long, rid long").distinct())
-    crowd = meets.groupBy("anchor").agg(F.count("*").alias("members"))
-    full = meets.join(crowd, "anchor").join(placed, "rid").join(sets, "rid").where(F.size("grams") == F.col("n"))
-    cells = _cells(full, "anchor", F.col("members"), "n", "sig", "comp", "grams")
-    second = cells.applyInArrow(_tile_links(limit, percent), "a long, b long").distinct()
+    known = sets.join(placed, "rid").where(F.size("grams") == F.col("n"))
+    second = _pools(meets, known).applyInArrow(_tile_links(limit, percent), "a long, b long").distinct()
     roots = components(first.union(second))
 
     final = _labelled(reps.select("rid", *same), cut(roots))
@@ -250,6 +261,22 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80) -> DataF
     return out.withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.col("component_id").isNull()))
 
 
+def keep_one_each(docs: DataFrame, width: int = 5, percent: int = 80) -> DataFrame:
+    """docs, all columns, with one document of each group of near duplicates: the least doc_id.
+
+    Of rows that repeat a doc_id one stays; rows without doc_id all stay.
+    """
+    found = cut(near_duplicates(docs, width, percent))
+    gone = found.where(~F.col("kept") & F.col("doc_id").isNotNull()).select(F.col("doc_id").alias("__gone")).distinct()
+    left = docs.join(gone.hint("shuffle_hash"), docs["doc_id"] == F.col("__gone"), "left_anti")
+    again = found.where("kept and doc_id is not null").groupBy(F.col("doc_id").alias("__again")).count().where("count > 1").select("__again")
+    if again.isEmpty():
+        return left
+    again = cut(again)
+    once = left.join(again, left["doc_id"] == F.col("__again"), "left_anti")
+    return once.union(left.join(again, left["doc_id"] == F.col("__again"), "left_semi").dropDuplicates(["doc_id"]))
+
+
 def _close(pairs: DataFrame, reps: DataFrame, limit: int) -> DataFrame:
     """Those pairs (a, b) whose signatures are within the distance."""
     left = reps.select(F.col("rid").alias("a"), F.col("sig").alias("sa"))

@@ -29,7 +29,7 @@ def precision_recall(answers: DataFrame, truth: DataFrame, key: str) -> DataFram
     """(answered, right, wanted, precision, recall) of two sets of entities."""
     a, t = answers.select(key).distinct(), truth.select(key).distinct()
     both = a.withColumn("__a", F.lit(1)).join(t.withColumn("__t", F.lit(1)), key, "full")
-    out = both.agg(F.count("__a").alias("answered"), F.count_if("__a is not null and __t is not null").alias("right"), F.count("__t").alias("wanted"))
+    out = both.agg(F.count("__a").alias("answered"), F.count_if(F.col("__a").isNotNull() & F.col("__t").isNotNull()).alias("right"), F.count("__t").alias("wanted"))
     part = lambda n, d: F.round(F.when(F.col(d) > 0, F.col(n) / F.col(d)), 6)
     return out.withColumns({"precision": part("right", "answered"), "recall": part("right", "wanted")})
 

@@ -46,6 +46,8 @@ class Answer:
     groups: dict[int, int]
     par: int
     trace: list[dict] = field(default_factory=list)
+    k: int = 0
+    enabled: DataFrame | None = None
 
     def trace_frame(self) -> DataFrame:
         kinds = "pass int, k int, groups int, parts_loaded int, edges_loaded long, found long, outcome string, seconds double"
@@ -93,15 +95,21 @@ def answers_at(graph: PartitionedGraph, query, merge_sets: list[set[int]], init:
     return query.local(graph, edges, groups)
 
 
-def submit(graph: PartitionedGraph, query, cfg: Config = Config()) -> Answer:
-    """Answer the query, or tell why not: impossible, over budget, or stalled."""
+def submit(graph: PartitionedGraph, query, cfg: Config = Config(), resume: Answer | None = None) -> Answer:
+    """Answer the query, or tell why not: impossible, over budget, or stalled.
+
+    What is merged depends on the results, not on goal or delta, so a query that differs in these
+    alone may resume from an earlier answer.
+    """
     query.validate()
     parts = range(graph.cut.parts)
-    groups = {p: p for p in parts} if query.init == "all" else {}
-    enabled: DataFrame | None = None
-    results = cut(query.local(graph, _grouped(graph.load(parts, cross=False), groups, None), groups)) if groups else None
+    if resume:
+        groups, enabled, results, k = dict(resume.groups), resume.enabled, resume.results, resume.k
+    else:
+        groups, enabled, k = ({p: p for p in parts} if query.init == "all" else {}), None, cfg.k0
+        results = cut(query.local(graph, _grouped(graph.load(parts, cross=False), groups, None), groups)) if groups else None
     trace: list[dict] = []
-    k, pass_, begun = cfg.k0, 0, time.time()
+    pass_, begun = 0, time.time()
 
     def note(outcome, found, loaded):
         edges = sum(graph.partitions[p]["n_edges"] for p in loaded)
@@ -116,7 +124,7 @@ def submit(graph: PartitionedGraph, query, cfg: Config = Config()) -> Answer:
     def finish(outcome, found, loaded):
         note(outcome, found, loaded)
         done = results if results is not None else graph.spark.createDataFrame([], "entity_id string, members array<long>, grp int, size long, avs array<long>")
-        return Answer(outcome, found, done, dict(groups), len(merged_in()), trace)
+        return Answer(outcome, found, done, dict(groups), len(merged_in()), trace, k, enabled)
 
     loaded: set[int] = set(groups)
     while True:

@@ -7,27 +7,23 @@ from dataclasses import replace
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .engine import Answer, Config, Outcome, qualifying, submit
+from .engine import Answer, Config, submit
 
 
 class QuerySession:
-    """Queries of one kind on one graph; a later query first checks the results at hand."""
+    """Queries that differ in goal and delta alone: each goes on from what the last one merged."""
 
     def __init__(self, graph, cfg: Config = Config()):
         self.graph, self.cfg = graph, cfg
-        self.last: dict[str, Answer] = {}
+        self.last: dict = {}
 
     def run(self, query) -> tuple[Answer, bool]:
-        """The answer, and whether earlier results sufficed."""
-        kind = type(query).__name__
-        if kind in self.last:
-            old = self.last[kind]
-            found = qualifying(old.results, query).count()
-            if found >= query.delta:
-                return replace(old, outcome=Outcome.ANSWERED, found=found), True
-        answer = submit(self.graph, query, self.cfg)
+        """The answer, and whether earlier results sufficed or nothing more may be merged."""
+        kind = replace(query, goal=0, delta=1)
+        answer = submit(self.graph, query, self.cfg, self.last.get(kind))
+        reused = kind in self.last and self.last[kind].groups == answer.groups
         self.last[kind] = answer
-        return answer, False
+        return answer, reused
 
 
 def aggregate(graph, query, how: str, cfg: Config = Config()) -> DataFrame:

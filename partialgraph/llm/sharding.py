@@ -63,8 +63,11 @@ def _splitters(keyed: DataFrame, ranges: int) -> list[tuple[int, int]]:
     which a record's weight is its size.  Keys of equal text count as one boundary unless they
     alone fill several ranges; then doc_id splits them.
     """
+    total = keyed.agg(F.sum("size")).first()[0]
     u = (F.pmod(F.xxhash64(F.lit(11), "k2", "k1", "n"), F.lit(2**40)) + 1) / float(2**40 + 1)
-    drawn = keyed.select("k1", "k2", (-F.log(u) / F.col("size")).alias("draw")).orderBy("draw", "k1", "k2").limit(SAMPLE)
+    drawn = keyed.select("k1", "k2", (-F.log(u) / F.col("size")).alias("draw"))
+    # About twice SAMPLE draws are below this bound; the rest need not travel.
+    drawn = drawn.where(F.col("draw") <= 2 * SAMPLE / max(total or 1, 1)).orderBy("draw", "k1", "k2").limit(SAMPLE)
     sample = sorted((r.k1, r.k2) for r in drawn.select("k1", "k2").collect())
     picks = [sample[len(sample) * i // ranges] for i in range(1, ranges)] if sample else []
     hot = {k for i, (k, _) in enumerate(picks) if i and picks[i - 1][0] == k}

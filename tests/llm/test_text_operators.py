@@ -1,0 +1,143 @@
+import hashlib
+import re
+from collections import defaultdict
+
+import pytest
+
+from partialgraph.llm import language_id, licenses, line_dedup, personal_data, quality, queries
+from tests.conftest import DATA, rows
+
+SCHEMA = "doc_id long, text string, lang string, source string, score int"
+ODD = [
+    (1, None, "en", "s", 1), (2, "", None, None, 1), (3, "12 34\n!!", "en", "s", 1), (None, "some plain words here", "en", "s", 1),
+    (4, "same row", "en", "s", 1), (4, "same row", "en", "s", 1), (5, "x" * 200_000, "de", "t", 1), (6, "中文 😀 text", "zh", "t", 1),
+]
+
+
+@pytest.fixture(scope="module")
+def odd(spark):
+    return spark.createDataFrame(ODD, SCHEMA)
+
+
+@pytest.mark.parametrize("name", ["op2_personal_data", "op3_license_scan", "op7_exact_top_k", "op9_line_dedup"])
+def test_oracle(spark, duck, name):
+    got = queries.queries()[name](spark, f"{DATA}/sf0.001").toPandas()
+    assert rows(got) == rows(duck.execute(queries.oracle_sql()[name]).df())
+
+
+def spans_of(spark, text):
+    found = personal_data.find_personal_data(spark.createDataFrame([(1, text)], "doc_id long, text string"))
+    return personal_data.digest(found).first()
+
+
+def test_spans(spark):
+    r = spans_of(spark, "é a@b.c_d@e.f.g 1.2.3.4 999.1.1.1 4539 1488 0343 6467 +1 (212) 555-1234.")
+    text = "é a@b.c_d@e.f.g 1.2.3.4 999.1.1.1 4539 1488 0343 6467 +1 (212) 555-1234."
+    assert (r.n_email, r.n_ip, r.n_card, r.n_phone) == (2, 1, 0, 1)  # "1 4539 ..." is one run of 17 digits
+    assert r.base_sha256 == hashlib.sha256(r.spans.encode()).hexdigest()
+    start = text.index("a@b.c")
+    assert r.spans.startswith(f"email:{start}:{start + 5},email:{start + 5}:")
+
+
+def test_card_iban_and_context(spark):
+    assert spans_of(spark, "pay 4539148803436467 now").n_card == 1
+    assert "iban" in spans_of(spark, "account GB82 WEST 1234 5698 7654 32 please").spans
+    assert "iban" not in spans_of(spark, "account GB83 WEST 1234 5698 7654 32 please").spans
+    assert "national_phone" in spans_of(spark, "call 212-555-1234 today").spans
+    assert "national_phone" not in spans_of(spark, "code 212-555-1234 today").spans
+
+
+def test_long_runs_are_linear(spark):
+    text = "a" * 50_000 + " " + "1" * 50_000 + " " + "1 " * 20_000 + "+" + "1" * 20_000
+    r = spans_of(spark, text)
+    assert (r.n_email, r.n_ip, r.n_phone) == (0, 0, 0)
+
+
+def test_personal_data_odd_rows(spark, odd):
+    found = personal_data.find_personal_data(odd)
+    assert found.count() == len(ODD) and found.columns == [*odd.columns, "pii_spans"]
+    assert personal_data.digest(found.where("doc_id = 1")).first().spans == ""
+    assert personal_data.find_personal_data(odd.where("false")).count() == 0
+    masked = personal_data.mask(personal_data.find_personal_data(spark.createDataFrame([(1, "to a@b.cc")], "doc_id long, text string")))
+    assert masked.first().text == "to <email>"
+
+
+def test_licenses(spark, odd):
+    docs = spark.createDataFrame([(1, "prose\nReleased under the MIT License."), (2, "Nothing of the sort"), (3, "licensed under THE apache license version 2.0")], "doc_id long, text string")
+    found = {r.doc_id: r.licenses for r in licenses.digest(docs).collect()}
+    assert found[1].split(",")[0] == "MIT" and found[2] == "" and "Apache-2.0" in found[3]
+    assert licenses.scan_licenses(odd).count() == len(ODD) and licenses.digest(odd.where("false")).count() == 0
+
+
+def brute_lines(docs):
+    keys = defaultdict(set)
+    low = lambda s: re.sub("[A-Z]", lambda m: m[0].lower(), s.strip(" \t\n\x0b\x0c\r"))
+    for d, t in docs:
+        for line in (t or "").split("\n"):
+            keys[low(line)].add(d)
+    out = {}
+    for d, t in docs:
+        lines = (t or "").split("\n")
+        kept = [x for x in lines if len(low(x)) < 10 or min(keys[low(x)]) == d]
+        out[d] = (len(lines), len(lines) - len(kept), hashlib.sha256("\n".join(kept).encode()).hexdigest())
+    return out
+
+
+def test_line_dedup(spark):
+    same = "A line that many hold"
+    docs = [(i, f"own {i}\n{same if i % 2 else same.upper()}  \nshort\n{same}\n" + "École line é\n" * 70) for i in range(40, 0, -1)] + [(50, None), (51, ""), (52, "\n\n")]
+    frame = spark.createDataFrame(docs, "doc_id long, text string")
+    got = {r.doc_id: (r.n_lines, r.n_dropped, r.kept_sha256) for r in line_dedup.digest(frame).collect()}
+    assert got == brute_lines(docs)
+
+
+def test_line_dedup_odd_rows(spark, odd):
+    out = line_dedup.dedup_lines(odd)
+    assert out.columns == odd.columns and out.count() == len(ODD)
+    assert line_dedup.digest(odd.where("false")).count() == 0
+    two = spark.createDataFrame([(1, "a common line here\nfirst"), (1, "other\na common line here"), (2, "a common line here")], "doc_id long, text string")
+    assert sorted(r.text for r in line_dedup.dedup_lines(two).collect()) == ["", "a common line here\nfirst", "other\na common line here"]
+
+
+def test_language_held_out_accuracy(spark):
+    docs = spark.read.parquet(f"{DATA}/sf0.01/documents.parquet")
+    got = language_id.identify(docs).join(docs.select("doc_id", "lang"), "doc_id").where("held_out").toPandas()
+    assert (got.lang_pred == got.lang).mean() > 0.97
+
+
+def test_language_odd_rows(spark, odd):
+    got = {(r.doc_id, r.lang_pred) for r in language_id.identify(odd).collect()}
+    assert {(1, "und"), (2, "und"), (3, "und")} <= got
+    assert language_id.identify(odd.where("false")).count() == 0
+    none = language_id.identify(odd.where("lang is null or text is null"))
+    assert {r.lang_pred for r in none.collect()} == {"und"}
+
+
+def test_language_does_not_depend_on_neighbours():
+    texts = ["Une phrase simple", "", "a", None, "Der Hund schläft"]
+    buckets, owner, _ = language_id.grams(texts)
+    for i, t in enumerate(texts):
+        assert sorted(buckets[owner == i]) == sorted(language_id.grams([t])[0])
+
+
+def test_quality_held_out_accuracy(spark):
+    docs, labels = (spark.read.parquet(f"{DATA}/sf0.1/{t}.parquet") for t in ("documents", "labels"))
+    got = quality.classify(docs, labels).join(labels, "doc_id").where("held_out").toPandas()
+    assert (got.predicted == got.quality).mean() > 0.97
+    assert ((got.score >= 0.7) == (got.predicted == 1)).all() and got.score.between(0, 1).all()
+
+
+def test_quality_odd_rows(spark, odd):
+    labels = spark.createDataFrame([(1, 0), (4, 1), (4, None), (None, 1), (77, 1)], "doc_id long, quality int")
+    assert quality.classify(odd, labels).count() == len(ODD)
+    assert {round(r.score, 3) for r in quality.classify(odd, labels.where("false")).collect()} == {0.5}
+    assert quality.classify(odd.where("false"), labels).count() == 0
+    kept = quality.keep_good(odd, labels)
+    assert kept.columns == odd.columns
+
+
+def test_quality_features_do_not_depend_on_neighbours():
+    texts = [b"Some words.\nMore words", None, b"", b"!! !!", b"a" * 1000]
+    whole = quality.features(texts)
+    for i, t in enumerate(texts):
+        assert (abs(whole[i] - quality.features([t])[0]) < 1e-5).all()

@@ -11,7 +11,7 @@ from ..functions import metrics
 from ..functions.frames import cut
 from ..operators import baselines, path, structure, vertex
 from ..operators.queries import CliqueQuery, CommunityQuery, ComponentQuery, PageRankQuery, TriangleQuery
-from ..plans import refine
+from ..plans import incremental, refine, sql_api
 from ..plans.engine import Config, answers_at, submit
 from ..plans.session import QuerySession, aggregate, top_n, verify_cliques
 from ..sources.graphs import GRAPH_SQL, cust_supp
@@ -194,6 +194,46 @@ def q_path_alternatives(g):
     return found.select(F.array_join(F.transform("members", lambda m: m.cast("string")), "-").alias("path"), "length")
 
 
+# Incremental: from the first four partitions merged to the first eight
+
+
+def _old_and_new(g):
+    pairs = lambda k: structure.undirected(g.load(range(k))).select("u", "v")
+    old = cut(pairs(4))
+    return old, cut(pairs(8).join(old, ["u", "v"], "left_anti"))
+
+
+@query("delta_triangles", DOCS, merged_sql(8, False) + triangle_counts_sql("mu").replace("SELECT label", " SELECT label", 1))
+def delta_triangles(g):
+    old, new = _old_and_new(g)
+    known = structure.triangle_counts(old.withColumn("grp", F.lit(0)))
+    return incremental.triangle_counts(known, old, new)
+
+
+@query("delta_components", DOCS, merged_sql(8, False) + components_sql("mu") + " SELECT node, root FROM cr")
+def delta_components(g):
+    from ..operators.components import components
+
+    old, new = _old_and_new(g)
+    return incremental.merged_components(cut(components(old.toDF("a", "b"))), new)
+
+
+@query("delta_pagerank", WEB, "SELECT label, true AS not_above FROM v CROSS JOIN k WHERE (label - 1) * 20 // n < 8")
+def delta_pagerank(g):
+    """Ranks resumed on more edges stay at or below those of the whole graph."""
+    labels = g.spark.range(1, g.cut.n + 1).select(F.col("id").alias("label")).where(g.cut.part(F.col("id")) < 8)
+    known = vertex.pagerank(g.load(range(4)).select("src", "dst"), labels, g.out_degree, 5)[0]
+    resumed = incremental.resumed_ranks(known, g.load(range(8)).select("src", "dst"), g.out_degree, 5)
+    return resumed.join(_ranks(g).withColumnRenamed("value", "whole"), "label").select("label", (F.col("value") <= F.col("whole")).alias("not_above"))
+
+
+@query("q_sql_views", DOCS)
+def q_sql_views(g):
+    sql_api.register(g, "docs")
+    sql_api.refine_query(g, "triangle", 100, 4, WEB_BUDGET, prefix="docs")
+    return g.spark.sql("SELECT label, ext_id, size FROM docs_answers JOIN docs_labels ON label = members[0]")
+
+
 # Aggregation under a budget, sessions
 
 
@@ -354,6 +394,11 @@ def w_clique_answers(g):
     return _runs(g, [(f"size{s}", CliqueQuery(goal=s, delta=d), WEB_BUDGET) for s, d in ((5, 1), (8, 4), (16, 2), (24, 1), (38, 1))])
 
 
+@query("w_clique_modes", DOCS)
+def w_clique_modes(g):
+    return _runs(g, [(m, CliqueQuery(goal=24, refine_mode=m), WEB_BUDGET) for m in ("any", "all")])
+
+
 @query("w_comm_sizes", SPARSE, labelprop_sql(5) + " SELECT comm, count(*) AS size FROM lp5 GROUP BY 1")
 def w_comm_sizes(g):
     return vertex.label_propagation(structure.undirected(g.edges), 5)[0].groupBy("comm").agg(F.count("*").alias("size"))

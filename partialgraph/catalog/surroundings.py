@@ -3,7 +3,8 @@
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from ..functions.frames import div
+from ..functions.frames import div, scratch
+from ..sources import sinks
 from ..sources.tables import table
 
 QUERIES: dict = {}
@@ -342,6 +343,22 @@ sql_op(
 )
 
 
+# Sinks: written to the shared folder and read again
+
+
+def _through(t, write, read):
+    rows = t("nation").select("n_nationkey", "n_name", "n_regionkey")
+    path = scratch(rows.sparkSession, "sink")
+    write(rows, path)
+    return read(rows.sparkSession, path).select("n_nationkey", "n_name", "n_regionkey")
+
+
+_NATIONS, _KINDS = "SELECT n_nationkey, n_name, n_regionkey FROM nation", "n_nationkey int, n_name string, n_regionkey int"
+op("sink_parquet", _NATIONS)(lambda t: _through(t, lambda d, p: sinks.parquet(d, p, ["n_regionkey"]), lambda s, p: s.read.schema(_KINDS).parquet(p)))
+op("sink_csv", _NATIONS)(lambda t: _through(t, sinks.delimited, lambda s, p: s.read.schema(_KINDS).option("header", "true").csv(p)))
+op("sink_json", _NATIONS)(lambda t: _through(t, sinks.json_lines, lambda s, p: s.read.schema(_KINDS).json(p)))
+
+
 # The UDF surface, where built-ins do not reach
 
 

@@ -55,10 +55,15 @@ class TriangleQuery(GraphQuery):
 
 @dataclass(frozen=True)
 class CliqueQuery(GraphQuery):
-    """Maximal cliques by size; ``direction`` says whether both edges of a pair are needed."""
+    """Maximal cliques by size; ``direction`` says whether both edges of a pair are needed.
+
+    ``refine_mode`` "any" pairs cliques that some abstract edge joins, "all" only those of which
+    every two intervals are joined.
+    """
 
     direction: str = "both"
     max_size: int | None = None
+    refine_mode: str = "any"
 
     def local(self, graph, edges, groups):
         found = structure.maximal_cliques(structure.undirected(edges, self.direction), self.max_size)

@@ -29,7 +29,16 @@ def fixpoint(
     makes this the early-stopping baseline.
     """
     key = key or []
+    # Kept by sender: in each round only the state moves.  Lost blocks are computed again.
+    edges = edges.repartition(*key, "src").persist()
     state = cut(init)
+    try:
+        return _rounds(edges, state, message, combine, apply, rounds, key, until_stable, probe, every)
+    finally:
+        edges.unpersist()
+
+
+def _rounds(edges, state, message, combine, apply, rounds, key, until_stable, probe, every):
     for done in range(1, rounds + 1):
         sender = state.withColumnsRenamed({"label": "src"})
         sent = edges.join(sender, [*key, "src"]).select(*key, F.col("dst").alias("label"), message.alias("m"))

@@ -106,8 +106,9 @@ def submit(graph: PartitionedGraph, query, cfg: Config = Config(), resume: Answe
     if resume:
         groups, enabled, results, k = dict(resume.groups), resume.enabled, resume.results, resume.k
     else:
-        groups, enabled, k = ({p: p for p in parts} if query.init == "all" else {}), None, cfg.k0
-        results = cut(query.local(graph, _grouped(graph.load(parts, cross=False), groups, None), groups)) if groups else None
+        first = {"all": parts, "none": ()}.get(query.init, query.init)  # or a set of partitions of the query's choice
+        groups, enabled, k = {p: p for p in first}, None, cfg.k0
+        results = cut(query.local(graph, _grouped(graph.load(first, cross=False), groups, None), groups)) if groups else None
     trace: list[dict] = []
     pass_, begun = 0, time.time()
 
@@ -159,6 +160,15 @@ def submit(graph: PartitionedGraph, query, cfg: Config = Config(), resume: Answe
         k = min(k + cfg.step, cfg.most) if k < cfg.most else k + cfg.step
 
 
+def _adjacent_throughout(hits: DataFrame, best: DataFrame, ways: int) -> DataFrame:
+    """Abstract edges of those pairs of which every two intervals are joined (in both ways if ``ways`` is 2)."""
+    sizes = best.select("rank", F.size(F.array_distinct("avs")).alias("n"))
+    seen = hits.groupBy("i", "j", F.least("src_av", "dst_av").alias("a"), F.greatest("src_av", "dst_av").alias("b")).agg(F.count("*").alias("ways"))
+    seen = seen.where(F.col("ways") >= ways).groupBy("i", "j").agg(F.count("*").alias("cells"))
+    full = seen.join(sizes.toDF("i", "ni"), "i").join(sizes.toDF("j", "nj"), "j").where(F.col("cells") == F.col("ni") * F.col("nj"))
+    return hits.join(full.select("i", "j"), ["i", "j"], "left_semi")
+
+
 def _choose(graph, query, cfg, groups, results, enabled, k, merged):
     """Sets of partitions to merge, and the abstract edges to enable if only those are wanted."""
     if cfg.selector is None and results is not None and query.guided:
@@ -168,6 +178,8 @@ def _choose(graph, query, cfg, groups, results, enabled, k, merged):
         hits = refine.abstract_edges(best, graph.ag)
         if enabled is not None:
             hits = hits.join(enabled, ["src_av", "dst_av"], "left_anti")
+        if getattr(query, "refine_mode", "any") == "all":
+            hits = _adjacent_throughout(hits, best, 2 if query.direction == "both" else 1)
         hits = cut(hits)
         rows = hits.groupBy("i", "j", "gi", "gj").agg(F.count("*").alias("n")).collect()
         members: dict[int, set[int]] = {}

@@ -91,6 +91,13 @@ def test_clique_enabling(f1, enable):
     assert answer.outcome is Outcome.ANSWERED
 
 
+def test_clique_refine_all(f1):
+    """Only pairs of which every two intervals are joined are merged."""
+    answer = submit(f1, CliqueQuery(goal=5, refine_mode="all"), Config(k0=2, step=1, most=3, policy="fill", fallback=False))
+    assert answer.outcome is Outcome.ANSWERED and answer.merged == {0, 1}
+    assert submit(f1, CliqueQuery(goal=6, refine_mode="all"), Config(k0=2, step=1, most=3, fallback=False)).outcome is Outcome.STALLED
+
+
 def test_outcomes(f1):
     assert submit(f1, CliqueQuery(goal=6), TINY).outcome is Outcome.IMPOSSIBLE
     poor = submit(f1, CliqueQuery(goal=6), Config(k0=2, step=1, most=2, policy="first"))

@@ -70,9 +70,12 @@ def _bound(value: Column, body) -> Column:
     return F.flatten(F.transform(F.array(value), body))
 
 
-def _matches(segment: Column, line: Column, percent: int) -> Column:
+def _matches(words: Column, line: Column, percent: int) -> Column:
+    """Matches of a segment's words; the segment is the text of a line or of the document."""
     made = [F.struct(F.lit(i).alias("template"), F.lit(n).alias("license"), F.array(*map(F.lit, g)).alias("grams")) for i, n, g in template_bigrams()]
-    templates, few = F.array(*made), min(len(g) for _, _, g in template_bigrams()) * percent / (200 - percent)
+    sizes = [len(g) for _, _, g in template_bigrams()]
+    few, most = min(sizes) * percent / (200 - percent), max(sizes) * (200 - percent) / percent
+    templates = F.array(*made)
 
     def score(own: Column) -> Column:
         fits = lambda t: (F.size(own) * (200 - percent) >= F.size(t["grams"]) * percent) & (F.size(own) * percent <= F.size(t["grams"]) * (200 - percent))
@@ -81,7 +84,9 @@ def _matches(segment: Column, line: Column, percent: int) -> Column:
         return F.filter(rows, lambda m: m["percent"] >= percent).cast(_MATCH)
 
     none = F.array().cast(_MATCH)
-    return _bound(_normal_words(segment), lambda w: F.when(F.size(w) > few, _bound(_bigrams(w), score)).otherwise(none))
+    # Every distinct word but the first ends a bigram of its own.
+    fits = (F.size(words) > few) & (F.size(F.array_distinct(words)) - 1 <= most)
+    return F.when(fits, _bound(_bigrams(words), score)).otherwise(none)
 
 
 def scan_licenses(docs: DataFrame, percent: int = LEAST_PERCENT, into: str = "licenses") -> DataFrame:
@@ -96,9 +101,15 @@ def scan_licenses(docs: DataFrame, percent: int = LEAST_PERCENT, into: str = "li
         raise ValueError(f"column {into} exists already")
     text = F.coalesce(docs["text"], F.lit(""))
     lines = F.split(text, "\n", -1)
-    each = F.flatten(F.transform(lines, lambda x, i: _matches(x, i, percent)))
-    whole = F.when(F.size(lines) > 1, _matches(text, F.lit(-1), percent)).otherwise(F.array().cast(_MATCH))
-    return docs.select("*", F.array_sort(F.concat(each, whole)).alias(into))
+
+    def match(rows: Column) -> Column:
+        each = F.flatten(F.transform(rows, lambda w, i: _matches(w, i, percent)))
+        every = lambda w: _matches(w, F.lit(-1), percent)
+        whole = _bound(F.filter(F.flatten(rows), lambda x: x != ""), every)
+        return F.concat(each, F.when(F.size(rows) > 1, whole).otherwise(F.array().cast(_MATCH)))
+
+    found = _bound(F.transform(lines, _normal_words), match)
+    return docs.select("*", F.array_sort(found).alias(into))
 
 
 def digest(docs: DataFrame) -> DataFrame:

@@ -271,10 +271,10 @@ def strings(t):
     return t("part").select("p_partkey", F.upper("p_brand").alias("u"), F.length("p_name").cast("long").alias("n"), F.split_part("p_name", F.lit(" "), F.lit(1)).alias("first"), F.md5("p_type").alias("h"), F.regexp_replace("p_name", "[aeiou]", "").alias("c"), F.concat_ws("-", "p_brand", F.col("p_size").cast("string")).alias("j"))
 
 
-@op("date", "SELECT o_orderkey, year(o_orderdate)::INT AS y, month(o_orderdate)::INT AS m, date_trunc('month', o_orderdate)::DATE AS first, date_diff('day', TIMESTAMP '1992-01-01', o_orderdate)::INT AS days, dayofyear(o_orderdate)::INT AS d FROM orders")
+@op("date", "SELECT o_orderkey, year(o_orderdate)::INT AS y, month(o_orderdate)::INT AS m, strftime(date_trunc('month', o_orderdate), '%Y-%m-%d') AS first, date_diff('day', TIMESTAMP '1992-01-01', o_orderdate)::INT AS days, dayofyear(o_orderdate)::INT AS d FROM orders")
 def dates(t):
     at = F.col("o_orderdate")
-    return t("orders").select("o_orderkey", F.year(at).alias("y"), F.month(at).alias("m"), F.to_date(F.date_trunc("month", at)).alias("first"), F.datediff(at, F.lit("1992-01-01").cast("date")).alias("days"), F.dayofyear(at).alias("d"))
+    return t("orders").select("o_orderkey", F.year(at).alias("y"), F.month(at).alias("m"), F.date_format(F.date_trunc("month", at), "yyyy-MM-dd").alias("first"), F.date_diff(at, F.lit("1992-01-01").cast("date")).alias("days"), F.dayofyear(at).alias("d"))
 
 
 @op("math", "SELECT p_partkey, p_partkey // 7 AS q, p_partkey % 7 AS r, floor(p_retailprice)::BIGINT AS f, ceil(p_retailprice)::BIGINT AS c, xor(p_partkey, 5) AS x, (p_partkey & 12) AS a, round(ln(p_size), 6) AS l FROM part")

@@ -113,7 +113,8 @@ def submit(graph: PartitionedGraph, query, cfg: Config = Config(), resume: Answe
     pass_, begun = 0, time.time()
 
     def note(outcome, found, loaded):
-        edges = sum(graph.partitions[p]["n_edges"] for p in loaded)
+        joined = merged_in()
+        edges = sum(graph.partitions[p]["n_edges"] - (0 if p in joined else graph.partitions[p]["n_inter"]) for p in loaded)
         trace.append({"pass": pass_, "k": k, "groups": len(set(groups.values())), "parts_loaded": len(loaded), "edges_loaded": edges, "found": found, "outcome": outcome.value if outcome else "", "seconds": time.time() - begun})
 
     def merged_in() -> frozenset[int]:

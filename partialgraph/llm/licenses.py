@@ -95,10 +95,8 @@ def scan_licenses(docs: DataFrame, percent: int = LEAST_PERCENT, into: str = "li
     Lines are numbered from 0; line -1 is the whole text.  A match has a Dice coefficient of at
     least ``percent`` hundredths over distinct bigrams of ASCII words in lower case (rounded
     down in ``percent``).  Null, empty and one-word segments match nothing; all rows and other
-    columns stay, ``into`` must not be one of them.
+    columns stay, and a column called ``into`` is replaced.
     """
-    if into in docs.columns:
-        raise ValueError(f"column {into} exists already")
     text = F.coalesce(docs["text"], F.lit(""))
     lines = F.split(text, "\n", -1)
 
@@ -109,7 +107,7 @@ def scan_licenses(docs: DataFrame, percent: int = LEAST_PERCENT, into: str = "li
         return F.concat(each, F.when(F.size(rows) > 1, whole).otherwise(F.array().cast(_MATCH)))
 
     found = _bound(F.transform(lines, _normal_words), match)
-    return docs.select("*", F.array_sort(found).alias(into))
+    return docs.withColumn(into, F.array_sort(found))
 
 
 def digest(docs: DataFrame) -> DataFrame:

@@ -121,15 +121,13 @@ def find_personal_data(docs: DataFrame, into: str = "pii_spans") -> DataFrame:
     not overlap; one that fails its check is dropped and not tried again.  Spans of different
     kinds may overlap.  Added kinds keep only spans whose score, context included, reaches
     LEAST_SCORE.  Null and empty texts have no spans; all rows and other columns stay as they
-    are, ``into`` must not be one of them.
+    are, and a column called ``into`` is replaced.
     """
-    if into in docs.columns:
-        raise ValueError(f"column {into} exists already")
     text = F.coalesce(docs["text"], F.lit(""))
     order = F.create_map(*[F.lit(x) for i, k in enumerate(KINDS) for x in (k.name, i)])
     every = F.concat(*[_spans(text, k) for k in KINDS])
     keyed = F.transform(every, lambda s: F.struct(s["start"].alias("start"), order[s["kind"]].alias("at"), s.alias("span")))
-    return docs.select("*", F.transform(F.array_sort(keyed), lambda k: k["span"]).alias(into))
+    return docs.withColumn(into, F.transform(F.array_sort(keyed), lambda k: k["span"]))
 
 
 def digest(found: DataFrame, spans: str = "pii_spans") -> DataFrame:

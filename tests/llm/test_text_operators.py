@@ -58,6 +58,8 @@ def test_personal_data_odd_rows(spark, odd):
     assert found.count() == len(ODD) and found.columns == [*odd.columns, "pii_spans"]
     assert personal_data.digest(found.where("doc_id = 1")).first().spans == ""
     assert personal_data.find_personal_data(odd.where("false")).count() == 0
+    clash = spark.createDataFrame([(1, "to a@b.cc", 5)], "doc_id long, text string, pii_spans int")
+    assert personal_data.find_personal_data(clash).first().pii_spans[0].kind == "email"
     masked = personal_data.mask(personal_data.find_personal_data(spark.createDataFrame([(1, "to a@b.cc")], "doc_id long, text string")))
     assert masked.first().text == "to <email>"
 
@@ -66,6 +68,7 @@ def test_licenses(spark, odd):
     docs = spark.createDataFrame([(1, "prose\nReleased under the MIT License."), (2, "Nothing of the sort"), (3, "licensed under THE apache license version 2.0")], "doc_id long, text string")
     found = {r.doc_id: r.licenses for r in licenses.digest(docs).collect()}
     assert found[1].split(",")[0] == "MIT" and found[2] == "" and "Apache-2.0" in found[3]
+    assert licenses.scan_licenses(docs.withColumn("licenses", docs["doc_id"])).where("doc_id = 1").first().licenses[0].license == "MIT"
     assert licenses.scan_licenses(odd).count() == len(ODD) and licenses.digest(odd.where("false")).count() == 0
 
 

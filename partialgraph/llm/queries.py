@@ -6,6 +6,7 @@ import re
 
 from . import decontamination, language_id, licenses, line_dedup, mixing, personal_data, quality, sharding, topk
 from .common import read
+from .near_dedup import ORACLE as NEAR_DUPLICATES_SQL
 from .near_dedup import near_duplicates
 
 
@@ -56,6 +57,7 @@ def queries() -> dict:
 
 def oracle_sql() -> dict:
     return {
+        "op1_minhash_near_dedup": NEAR_DUPLICATES_SQL,
         "op2_personal_data": personal_data.oracle(),
         "op3_license_scan": licenses.oracle(),
         "op7_exact_top_k": topk.ORACLE,

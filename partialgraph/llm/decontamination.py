@@ -25,7 +25,7 @@ EDIT_PERCENT = 10
 WINDOW, STRIDE = 160, 80
 LEAST_WINDOW = 40
 MAX_ITEM_CHARS = 8_000_000
-BATCH_CHARS = 1 << 18
+BATCH_CHARS = 1 << 17
 _FLAT = 0x3000
 _PLAIN = np.array([chr(c).isalnum() for c in range(_FLAT)])
 _RNG = np.random.default_rng(99)

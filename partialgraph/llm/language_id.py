@@ -18,7 +18,7 @@ from .common import held_out
 BUCKETS = 1 << 15
 ORDERS = (1, 2, 3)
 MAX_LANGUAGES = 1000
-BATCH_CHARS = 1 << 19
+BATCH_CHARS = 1 << 17
 _BLANK, _FLAT = 0x20, 0x3000
 _LETTER = np.array([chr(c).isalpha() for c in range(_FLAT)])
 _FACTORS = np.array([0x9E3779B1, 0x85EBCA77, 0xC2B2AE3D], np.uint32)

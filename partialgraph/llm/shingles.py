@@ -9,7 +9,7 @@ from __future__ import annotations
 
 import numpy as np
 
-BATCH_BYTES = 1 << 20
+BATCH_BYTES = 1 << 18
 _SEED = np.random.default_rng(20240229)
 _BYTE = _SEED.integers(1, 2**63, 256, dtype=np.uint64)
 _BASE = 0x9E3779B97F4A7C15 | 1

@@ -12,6 +12,8 @@ from pyspark.sql import functions as F
 
 from .common import cut
 
+LINKS_PER_TASK = 100_000
+
 
 def _relink(edges: DataFrame, both: bool) -> DataFrame:
     """Edges (u, v), u > v, with larger (``both``) or smaller neighbours moved to the least member."""
@@ -40,6 +42,8 @@ def components(edges: DataFrame, rounds: int = 60) -> DataFrame:
             break
         last = state
         if state[0]:
+            # As many tasks as the links that are left ask for: few links in many tasks write many small files.
+            now = now.coalesce(-(-state[0] // LINKS_PER_TASK))
             now = cut(_relink(_relink(now, True), False))
     else:
         raise RuntimeError(f"components did not settle in {rounds} rounds")

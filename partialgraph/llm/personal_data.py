@@ -1,7 +1,7 @@
 """Personal data: patterns propose spans, checksums confirm them, context words weigh them.
 
 Built from DataFrame functions only, in one projection without a shuffle.  A pattern is run
-over a text only where a character that every match needs occurs in it.  The look-behinds and
+over a text only where a cheaper one, which every match passes, is found in it.  The look-behinds and
 possessive loops change no match: they keep the scan linear on long runs of one class.
 """
 
@@ -30,7 +30,7 @@ class Kind:
 KINDS = (
     Kind("email", r"(?:(?<![A-Za-z0-9._%+-])|\G)[A-Za-z0-9._%+-]++@[A-Za-z0-9-]++(?:\.[A-Za-z0-9-]++)++", "@", 0.9, "e-?mail|mail|contact|write"),
     Kind("ip", r"(?<![0-9])[0-9]++\.[0-9]++\.[0-9]++\.[0-9]++", r"[0-9]\.[0-9]", 0.7, r"ip|host|server|address|login"),
-    Kind("card", r"[0-9](?:[\x20-]?[0-9])++", r"[0-9]{3}", 0.8, "card|visa|credit|debit|payment"),
+    Kind("card", r"[0-9](?:[\x20-]?[0-9])++", r"[0-9][\x20-]?[0-9]", 0.8, "card|visa|credit|debit|payment"),
     Kind("phone", r"\+[0-9][\x20().0-9-]+[0-9]", r"\+[0-9]", 0.8, "phone|tel|call|mobile|fax|contact"),
     Kind("iban", r"(?<![A-Za-z0-9])[A-Z]{2}[0-9]{2}(?:\x20?[A-Z0-9]){11,30}+(?![A-Za-z0-9])", "[A-Z]{2}[0-9]{2}", 0.9, "iban|account|bank|transfer", base=False),
     Kind("national_phone", r"(?<![0-9+(.-])\(?[0-9]{3}\)?[\x20.-][0-9]{3}[\x20.-][0-9]{4}(?![0-9])", r"[0-9]{3}[\x20.-][0-9]{4}", 0.3, "phone|tel|call|mobile|fax", base=False),

@@ -47,6 +47,13 @@ def test_card_iban_and_context(spark):
     assert "national_phone" not in spans_of(spark, "code 212-555-1234 today").spans
 
 
+@pytest.mark.parametrize("digits", ["45 39 14 88 03 43 64 67", "4 5 3 9 1 4 8 8 0 3 4 3 6 4 6 7", "4-5-39-14-88 03-43-64 6-7"])
+def test_cards_in_pairs_and_singles(spark, digits):
+    r = spans_of(spark, f"pay with {digits} now")
+    assert (r.n_card, r.spans) == (1, f"card:9:{9 + len(digits)}")
+    assert r.base_sha256 == hashlib.sha256(r.spans.encode()).hexdigest()
+
+
 def test_long_runs_are_linear(spark):
     text = "a" * 50_000 + " " + "1" * 50_000 + " " + "1 " * 20_000 + "+" + "1" * 20_000
     r = spans_of(spark, text)

@@ -2,7 +2,9 @@
 
 Built from DataFrame functions only, in one projection without a shuffle.  A pattern is run
 over a text only where a cheaper one, which every match passes, is found in it.  The look-behinds and
-possessive loops change no match: they keep the scan linear on long runs of one class.
+possessive loops of the base kinds change no match: they keep the scan linear on long runs of
+one class.  Account numbers have the length of their country, so that they end before a word or
+another number that follows.
 """
 
 from __future__ import annotations
@@ -12,9 +14,28 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-#: Code points before a span in which context words count.
+#: Code points before and after a span in which context words count.
 CONTEXT_CHARS = 40
 LEAST_SCORE = 0.5
+#: Characters of an account number, blanks aside, by country.
+IBAN_LENGTHS = {
+    15: "NO", 16: "BE", 18: "DK FI FK FO GL NL SD", 19: "MK SI", 20: "AT BA EE KZ LT LU MN XK", 21: "CH HR LI LV",
+    22: "BG BH CR DE GB GE IE ME RS VA", 23: "AE GI IL IQ OM SO TL", 24: "AD CZ ES MD PK RO SA SE SK TN VG",
+    25: "AO CV GW LY MZ PT ST", 26: "IR IS TR", 27: "BI CF CG CM DJ DZ FR GA GQ GR IT KM MC MG MR SM TD",
+    28: "AL AZ BF BJ BY CI CY DO GT HN HU LB MA ML NE NI PL SN SV TG", 29: "BR EG PS QA UA", 30: "JO KW MU YE", 31: "MT SC", 32: "LC", 33: "RU",
+}
+
+
+def _iban() -> str:
+    """Pattern of account numbers: by length for the countries above, 15 to 34 characters for other codes.
+
+    A number of another code ends before what looks like the head of a known one.
+    """
+    codes = {n: "|".join(c.split()) for n, c in IBAN_LENGTHS.items()}
+    known = "|".join(codes.values())
+    sized = "|".join(rf"(?:{c})[0-9]{{2}}(?:\x20?[A-Z0-9]){{{n - 4}}}" for n, c in codes.items())
+    other = rf"(?!{known})[A-Z]{{2}}[0-9]{{2}}(?:\x20(?!(?:{known})[0-9]{{2}})[A-Z0-9]|[A-Z0-9]){{11,30}}"
+    return rf"(?<![A-Za-z0-9])(?:{sized}|{other})(?![A-Za-z0-9])"
 
 
 @dataclass(frozen=True)
@@ -32,7 +53,7 @@ KINDS = (
     Kind("ip", r"(?<![0-9])[0-9]++\.[0-9]++\.[0-9]++\.[0-9]++", r"[0-9]\.[0-9]", 0.7, r"ip|host|server|address|login"),
     Kind("card", r"[0-9](?:[\x20-]?[0-9])++", r"[0-9][\x20-]?[0-9]", 0.8, "card|visa|credit|debit|payment"),
     Kind("phone", r"\+[0-9][\x20().0-9-]+[0-9]", r"\+[0-9]", 0.8, "phone|tel|call|mobile|fax|contact"),
-    Kind("iban", r"(?<![A-Za-z0-9])[A-Z]{2}[0-9]{2}(?:\x20?[A-Z0-9]){11,30}+(?![A-Za-z0-9])", "[A-Z]{2}[0-9]{2}", 0.9, "iban|account|bank|transfer", base=False),
+    Kind("iban", _iban(), "[A-Z]{2}[0-9]{2}", 0.9, "iban|account|bank|transfer", base=False),
     Kind("national_phone", r"(?<![0-9+(.-])\(?[0-9]{3}\)?[\x20.-][0-9]{3}[\x20.-][0-9]{4}(?![0-9])", r"[0-9]{3}[\x20.-][0-9]{4}", 0.3, "phone|tel|call|mobile|fax", base=False),
 )
 
@@ -85,13 +106,12 @@ def _spans(text: Column, kind: Kind) -> Column:
     hits = F.regexp_extract_all(text, F.lit(kind.pattern), F.lit(0))
     gaps = F.split(text, kind.pattern, -1)
     parts = F.arrays_zip(gaps.alias("gap"), hits.alias("hit"))
-    empty = F.array().cast("array<struct<before:string,start:int,end:int,text:string>>")
+    empty = F.array().cast("array<struct<start:int,end:int,text:string>>")
 
     def walk(state: Column, part: Column) -> Column:
         start = state["at"] + F.length(part["gap"])
         end = start + F.coalesce(F.length(part["hit"]), F.lit(0))
-        before = F.right(part["gap"], F.lit(CONTEXT_CHARS))
-        one = F.struct(before.alias("before"), start.alias("start"), end.alias("end"), part["hit"].alias("text"))
+        one = F.struct(start.alias("start"), end.alias("end"), part["hit"].alias("text"))
         out = F.when(part["hit"].isNull(), state["out"]).otherwise(F.concat(state["out"], F.array(one)))
         return F.struct(end.alias("at"), out.alias("out"))
 
@@ -100,7 +120,10 @@ def _spans(text: Column, kind: Kind) -> Column:
     found = F.filter(found, lambda s: _confirmed(kind.name, s["text"]))
 
     def weigh(s: Column) -> Column:
-        near = s["before"].rlike(rf"(?i)\b(?:{kind.context})\b")
+        first = F.greatest(F.lit(0), s["start"] - CONTEXT_CHARS)
+        before = F.substring(text, first + 1, s["start"] - first)
+        after = F.substring(text, s["end"] + 1, F.lit(CONTEXT_CHARS))
+        near = F.concat(before, F.lit("\n"), after).rlike(rf"(?i)\b(?:{kind.context})\b")
         score = F.least(F.lit(1.0), F.lit(kind.score) + F.when(near, 0.3).otherwise(0.0))
         return F.struct(
             F.lit(kind.name).alias("kind"), s["start"].alias("start"), s["end"].alias("end"),
@@ -120,7 +143,8 @@ def find_personal_data(docs: DataFrame, into: str = "pii_spans") -> DataFrame:
     and whether its kind is one of the four base kinds.  Matches of a kind are leftmost and do
     not overlap; one that fails its check is dropped and not tried again.  Spans of different
     kinds may overlap.  Added kinds keep only spans whose score, context included, reaches
-    LEAST_SCORE.  Null and empty texts have no spans; all rows and other columns stay as they
+    LEAST_SCORE; context is CONTEXT_CHARS of the text on both sides of a span, other spans
+    included.  Null and empty texts have no spans; all rows and other columns stay as they
     are, and a column called ``into`` is replaced.
     """
     text = F.coalesce(docs["text"], F.lit(""))

@@ -54,6 +54,28 @@ def test_cards_in_pairs_and_singles(spark, digits):
     assert r.base_sha256 == hashlib.sha256(r.spans.encode()).hexdigest()
 
 
+def test_iban_ends_with_its_country_length(spark):
+    one, two = "DE89370400440532013000", "GB82 WEST 1234 5698 7654 32"
+    for text, want in [
+        (f"IBAN {one} Thanks", [one]), (f"IBAN {one} {two} {one}", [one, two, one]), (f"IBAN {two} BIC COBADEFF", [two]),
+        (f"RE12 {one} ok", [one]), (f"IBAN {one}X", []), ("IBAN DE88370400440532013000 Thanks", []),
+    ]:
+        at, spans = 0, []
+        for w in want:
+            at = text.index(w, at)
+            spans.append(f"iban:{at}:{at + len(w)}")
+            at += len(w)
+        assert [x for x in spans_of(spark, text).spans.split(",") if x.startswith("iban")] == spans, text
+
+
+def test_context_on_both_sides(spark):
+    found = lambda text: spans_of(spark, text).spans.count("national_phone")
+    assert found("Tel: 212-555-1234, 212-555-9876") == 2
+    assert found("212-555-1234 (mobile)") == 1
+    assert found("é" * 50 + " 212-555-1234 " + "x" * 45 + " mobile") == 0
+    assert found("mobile " + "x" * 45 + " 212-555-1234") == 0
+
+
 def test_long_runs_are_linear(spark):
     text = "a" * 50_000 + " " + "1" * 50_000 + " " + "1 " * 20_000 + "+" + "1" * 20_000
     r = spans_of(spark, text)

@@ -47,6 +47,33 @@ def test_decontamination_against_full_alignment(spark):
     assert got == want and want
 
 
+def test_decontamination_excerpts_at_every_offset(spark):
+    rnd = random.Random(6)
+    letters = lambda n: "".join(rnd.choice("abcdefghijklmnop") for _ in range(n))
+    items = [(1, letters(326)), (2, letters(155))]
+    cuts = [(i, t[at : at + n]) for i, t in items for n in (79, 125, 180) for at in range(0, len(t) - n + 1)]
+    docs = [(d, f"{letters(90)} {cut} {letters(90)}") for d, (_, cut) in enumerate(cuts)]
+    got = decontamination.contaminated(spark.createDataFrame(docs, "doc_id long, text string"), spark.createDataFrame(items, "item_id long, text string")).collect()
+    assert {(r.doc_id, r.item_id) for r in got} == {(d, i) for d, (i, _) in enumerate(cuts)}
+    assert all(r.edits <= 16 and r.end - r.begin >= 60 for r in got)
+
+
+def test_decontamination_short_items_within_their_budget(spark):
+    rnd = random.Random(8)
+    letters = lambda n, of="abcdefghijklmnop": "".join(rnd.choice(of) for _ in range(n))
+    items = [(n, letters(n)) for n in range(8, 42)]
+    docs = []
+    for n, text in items:
+        for changes in (0, n // 10, n // 10 + 1):
+            chars, step = list(text), n / (changes + 1)
+            for j in range(changes):
+                chars[int((j + 1) * step)] = "z"
+            docs.append((n * 10 + changes, letters(30, "qrst") + "".join(chars) + letters(30, "qrst")))
+    got = {(r.doc_id, r.item_id, r.edits) for r in decontamination.contaminated(spark.createDataFrame(docs, "doc_id long, text string"), spark.createDataFrame(items, "item_id long, text string")).collect()}
+    texts = dict(items)
+    assert got == {(d, n, e) for d, t in docs for n, item in texts.items() for e in [edits(item, t)] if e <= n // 10}
+
+
 def test_decontamination_exact_passages(spark):
     docs, items = (spark.read.parquet(f"{DATA}/sf0.001/{t}.parquet") for t in ("documents", "benchmark"))
     got = {(r.doc_id, r.item_id) for r in decontamination.contaminated(docs, items).collect()}

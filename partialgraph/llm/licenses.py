@@ -1,18 +1,23 @@
 """Licence notices: normalised text against templates by Dice coefficient over word bigrams.
 
 One narrow projection of DataFrame functions: no join, no shuffle.  Candidate segments are the
-lines of a text and the whole text.  A segment of n bigrams can reach the least coefficient only
-against templates of n * t / (2 - t) to n * (2 - t) / t bigrams, so most segments are left after
-their words have been counted.
+lines of a text, the whole text and, for templates that neither matches, stretches of as many
+words as the template anywhere in the text.  A segment of n bigrams can reach the least
+coefficient only against templates of n * t / (2 - t) to n * (2 - t) / t bigrams, so most lines
+are left after their words have been counted.  Stretches are tried only for templates of which
+the text holds t / (2 - t) of the bigrams, and only in texts with a word that these need.
 """
 
 from __future__ import annotations
 
+from pathlib import Path
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 LEAST_PERCENT = 80
+#: The line of a match that is a stretch of words.
+STRETCH = -2
 
 #: Notices by which works name their licence.
 TEMPLATES = (
@@ -42,6 +47,11 @@ TEMPLATES = (
     ("Unlicense", "This is free and unencumbered software released into the public domain."),
 )
 
+#: Whole licences, numbered after the notices; only stretches of a text are compared with them.
+FULL_TEXTS = tuple((p.stem, p.read_text(encoding="utf-8")) for p in sorted((Path(__file__).parent / "license_texts").glob("*.txt")))
+#: Words too common to tell that a text may hold a notice.
+_COMMON = frozenset("a all and any are at be by can for from in is it may not of on or other that the this to under use with work you 0 2 3 4".split())
+
 
 def _words(text: str) -> list[str]:
     return "".join(c.lower() if c.isascii() and c.isalnum() else " " for c in text).split()
@@ -52,9 +62,26 @@ def template_bigrams() -> list[tuple[int, str, list[str]]]:
     return [(i, name, sorted({f"{a} {b}" for a, b in zip(w, w[1:])})) for i, (name, text) in enumerate(TEMPLATES) for w in [_words(text)]]
 
 
+def _telling(grams: set[str], percent: int) -> set[str]:
+    """Words of which each text with enough of these bigrams holds one."""
+    left, out = set(grams), set()
+    while len(left) * (200 - percent) >= len(grams) * percent:
+        gain = {}
+        for g in left:
+            for w in set(g.split()) - _COMMON:
+                gain[w] = gain.get(w, 0) + 1
+        best = max(gain or {w: 0 for g in left for w in g.split()}, key=lambda w: (gain.get(w, 0), len(w), w))
+        out.add(best)
+        left = {g for g in left if best not in g.split()}
+    return out
+
+
+def _pairs(words: Column) -> Column:
+    return F.zip_with(F.slice(words, 1, F.size(words) - 1), F.slice(words, 2, F.size(words) - 1), lambda a, b: F.concat(a, F.lit(" "), b))
+
+
 def _bigrams(words: Column) -> Column:
-    pairs = F.zip_with(F.slice(words, 1, F.size(words) - 1), F.slice(words, 2, F.size(words) - 1), lambda a, b: F.concat(a, F.lit(" "), b))
-    return F.array_distinct(pairs)
+    return F.array_distinct(_pairs(words))
 
 
 def _normal_words(segment: Column) -> Column:
@@ -89,10 +116,44 @@ def _matches(words: Column, line: Column, percent: int) -> Column:
     return F.when(fits, _bound(_bigrams(words), score)).otherwise(none)
 
 
+def _stretches(words: Column, percent: int, but: Column) -> Column:
+    """The best stretch of a text's words for each template whose number is not in ``but``."""
+    made, telling = [], set()
+    for i, (name, text) in enumerate((*TEMPLATES, *FULL_TEXTS)):
+        own = _words(text)
+        grams = {f"{a} {b}" for a, b in zip(own, own[1:])}
+        telling |= _telling(grams, percent)
+        listed = F.split(F.lit("|".join(sorted(grams))), "[|]")
+        made.append(F.struct(F.lit(i).alias("template"), F.lit(name).alias("license"), listed.alias("grams"), F.lit(len(own) - 1).alias("long")))
+    templates = F.array(*made)
+
+    def near(pairs: Column) -> Column:
+        def best(t: Column) -> Column:
+            def score(at: Column) -> Column:
+                own = F.array_distinct(F.slice(pairs, at, t["long"]))
+                return F.floor(200 * F.size(F.array_intersect(own, t["grams"])) / (F.size(own) + F.size(t["grams"]))).cast("int")
+
+            last = F.greatest(F.lit(1), F.size(pairs) - t["long"] + 1)
+            starts = F.filter(F.sequence(F.lit(1), last), lambda at: (at == last) | F.array_contains(t["grams"], F.element_at(pairs, at)))
+            return F.struct(F.lit(STRETCH).alias("line"), t["template"].alias("template"), t["license"].alias("license"), F.array_max(F.transform(starts, score)).alias("percent"))
+
+        def among(distinct: Column) -> Column:
+            enough = lambda t: F.size(F.array_intersect(distinct, t["grams"])) * (200 - percent) >= F.size(t["grams"]) * percent
+            some = F.filter(templates, lambda t: ~F.array_contains(but, t["template"]) & enough(t))
+            return F.filter(F.transform(some, best), lambda m: m["percent"] >= percent).cast(_MATCH)
+
+        return _bound(F.array_distinct(pairs), among)
+
+    maybe = (F.size(words) > 1) & F.arrays_overlap(words, F.split(F.lit(" ".join(sorted(telling))), " "))
+    return F.when(maybe, _bound(_pairs(words), near)).otherwise(F.array().cast(_MATCH))
+
+
 def scan_licenses(docs: DataFrame, percent: int = LEAST_PERCENT, into: str = "licenses") -> DataFrame:
     """docs with ``into``: matches (line, template, license, percent) of each text.
 
-    Lines are numbered from 0; line -1 is the whole text.  A match has a Dice coefficient of at
+    Lines are numbered from 0; line -1 is the whole text.  Line -2 is the best stretch of as many
+    words as the template, for notices and whole licences that no line nor the whole text
+    matches; it begins with a bigram of the template or ends with the text.  A match has a Dice coefficient of at
     least ``percent`` hundredths over distinct bigrams of ASCII words in lower case (rounded
     down in ``percent``).  Null, empty and one-word segments match nothing; all rows and other
     columns stay, and a column called ``into`` is replaced.
@@ -101,10 +162,13 @@ def scan_licenses(docs: DataFrame, percent: int = LEAST_PERCENT, into: str = "li
     lines = F.split(text, "\n", -1)
 
     def match(rows: Column) -> Column:
-        each = F.flatten(F.transform(rows, lambda w, i: _matches(w, i, percent)))
-        every = lambda w: _matches(w, F.lit(-1), percent)
-        whole = _bound(F.filter(F.flatten(rows), lambda x: x != ""), every)
-        return F.concat(each, F.when(F.size(rows) > 1, whole).otherwise(F.array().cast(_MATCH)))
+        def of_text(words: Column) -> Column:
+            each = F.flatten(F.transform(rows, lambda w, i: _matches(w, i, percent)))
+            whole = F.when(F.size(rows) > 1, _matches(words, F.lit(-1), percent)).otherwise(F.array().cast(_MATCH))
+            more = lambda m: F.concat(m, _stretches(words, percent, F.transform(m, lambda x: x["template"])))
+            return _bound(F.concat(each, whole), more)
+
+        return _bound(F.filter(F.flatten(rows), lambda x: x != ""), of_text)
 
     found = _bound(F.transform(lines, _normal_words), match)
     return docs.withColumn(into, F.array_sort(found))

@@ -101,6 +101,25 @@ def test_licenses(spark, odd):
     assert licenses.scan_licenses(odd).count() == len(ODD) and licenses.digest(odd.where("false")).count() == 0
 
 
+def test_licenses_in_stretches_of_words(spark):
+    gpl = next(t for n, t in licenses.TEMPLATES if n == "GPL-3.0-or-later").split()
+    wrapped = "\n".join(" ".join(gpl[i : i + 9]) for i in range(0, len(gpl), 9))
+    full = {n: t for n, t in licenses.FULL_TEXTS}
+    prose = "\n".join(f"line {i} of something quite different" for i in range(30))
+    texts = {
+        "MIT": ["Released under the MIT License. Copyright 2024 Jane Doe", f"Copyright 2024 Jane Doe\n\n{full['MIT']}", full["MIT"].replace("\n", " ") + prose],
+        "GPL-3.0-or-later": [f"{prose}\n{wrapped}\n{prose}", wrapped],
+        "ISC": [full["ISC"]], "BSD-2-Clause": [full["BSD-2-Clause"]], "BSD-3-Clause": [full["BSD-3-Clause"]], "Apache-2.0": [full["Apache-2.0"], prose + full["Apache-2.0"] + prose],
+        "": [prose, "The software was released under the old roof. Copyright nobody, with a public license to fish."],
+    }
+    want = [(name, t) for name, some in texts.items() for t in some]
+    docs = spark.createDataFrame([(i, t) for i, (_, t) in enumerate(want)], "doc_id long, text string")
+    got = {r.doc_id: r for r in licenses.digest(docs).collect()}
+    for i, (name, _) in enumerate(want):
+        assert name in got[i].licenses.split(","), (name, got[i])
+        assert not name or got[i].best_percent >= 95
+
+
 def brute_lines(docs):
     keys = defaultdict(set)
     low = lambda s: re.sub("[A-Z]", lambda m: m[0].lower(), s.strip(" \t\n\x0b\x0c\r"))

@@ -215,45 +215,58 @@ def occurrences(codes: np.ndarray, grams: np.ndarray, index: Index) -> list[tupl
     return sorted((item, *one) for item, one in found.items())
 
 
+def _found(texts: list[str | None], index: Index):
+    """(number of the text, item, edits, begin, end) of the matches in a batch of texts."""
+    begin = 0
+    while begin < len(texts):
+        end, held = begin, 0
+        while end < len(texts) and (end == begin or held < BATCH_CHARS):
+            held += len(texts[end] or "")
+            end += 1
+        lengths = [len(t.lower()) if t else 0 for t in texts[begin:end]]
+        # One normalisation and one hash pass for the batch; texts are cut apart after.
+        joined = "".join(t.lower() for t in texts[begin:end] if t)
+        raw = np.frombuffer(joined.encode("utf-32-le", "surrogatepass"), np.uint32)
+        plain = _PLAIN[np.minimum(raw, _FLAT - 1)]
+        high = np.flatnonzero(raw >= _FLAT)
+        if len(high):
+            plain[high] = [chr(c).isalnum() for c in raw[high]]
+        ends = np.r_[0, np.cumsum(plain)][np.cumsum([0, *lengths])]
+        codes = raw[plain]
+        for own in filter(None, (index, index.short)):
+            grams = gram_hashes(codes, own.q)
+            maybe = np.r_[0, np.cumsum(own.filter[grams >> np.uint64(64 - _FILTER_BITS)])]
+            least = own.least.min() if len(own.least) else 1 << 60
+            for i in range(end - begin):
+                a, b = int(ends[i]), int(ends[i + 1])
+                stop = max(a, b - own.q + 1)
+                if stop > a and maybe[stop] - maybe[a] >= least:
+                    for match in occurrences(codes[a:b], grams[a:stop], own):
+                        yield begin + i, *match
+        begin = end
+
+
 def _scan(shared):
     def run(batch_iter):
-        index = shared.value
         for batch in batch_iter:
             ids, texts = batch.column(0).to_pylist(), batch.column(1).to_pylist()
-            out = []
-            begin = 0
-            while begin < len(texts):
-                end, held = begin, 0
-                while end < len(texts) and (end == begin or held < BATCH_CHARS):
-                    held += len(texts[end] or "")
-                    end += 1
-                lengths = [len(t.lower()) if t else 0 for t in texts[begin:end]]
-                # One normalisation and one hash pass for the batch; texts are cut apart after.
-                joined = "".join(t.lower() for t in texts[begin:end] if t)
-                raw = np.frombuffer(joined.encode("utf-32-le", "surrogatepass"), np.uint32)
-                plain = _PLAIN[np.minimum(raw, _FLAT - 1)]
-                high = np.flatnonzero(raw >= _FLAT)
-                if len(high):
-                    plain[high] = [chr(c).isalnum() for c in raw[high]]
-                ends = np.r_[0, np.cumsum(plain)][np.cumsum([0, *lengths])]
-                codes = raw[plain]
-                for own in filter(None, (index, index.short)):
-                    grams = gram_hashes(codes, own.q)
-                    maybe = np.r_[0, np.cumsum(own.filter[grams >> np.uint64(64 - _FILTER_BITS)])]
-                    least = own.least.min() if len(own.least) else 1 << 60
-                    for i in range(end - begin):
-                        a, b = int(ends[i]), int(ends[i + 1])
-                        stop = max(a, b - own.q + 1)
-                        if stop > a and maybe[stop] - maybe[a] >= least:
-                            for item, edits, x, y in occurrences(codes[a:b], grams[a:stop], own):
-                                out.append((ids[begin + i], item, edits, x, y))
-                begin = end
+            out = [(ids[i], *match) for i, *match in _found(texts, shared.value)]
             columns = list(zip(*out, strict=True)) or [[]] * 5
             yield pa.RecordBatch.from_arrays([pa.array(columns[0], pa.int64()), pa.array(columns[1], pa.int64()), *[pa.array(c, pa.int32()) for c in columns[2:]]], ["doc_id", "item_id", "edits", "begin", "end"])
 
     return run
 
 
+def _clean(shared):
+    def run(batch_iter):
+        for batch in batch_iter:
+            keep = np.ones(batch.num_rows, bool)
+            keep[[i for i, *_ in _found(batch.column("text").to_pylist(), shared.value)]] = False
+            yield batch.filter(pa.array(keep))
+
+    return run
+
+
 def _slices(benchmark: DataFrame) -> list[Index]:
     """Indexes of slices of the benchmark of at most MAX_ITEM_CHARS characters (or one item) each."""
     rows = benchmark.where("item_id is not null and text is not null").select(F.col("item_id").cast("long").alias("item_id"), "text").distinct()
@@ -286,3 +299,11 @@ def remove_contaminated(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
     """The rows of docs, all columns, that hold no item; rows without doc_id stay."""
     bad = cut(contaminated(docs, benchmark).select(F.col("doc_id").alias("__bad")).distinct())
     return docs.join(bad.hint("shuffle_hash"), docs["doc_id"] == F.col("__bad"), "left_anti")
+
+
+def keep_clean(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
+    """The rows of docs, all columns, whose own texts hold no item, whatever their doc_id."""
+    for index in _slices(benchmark):
+        shared = docs.sparkSession.sparkContext.broadcast(index)
+        docs = docs.mapInArrow(_clean(shared), docs.schema)
+    return docs

@@ -31,3 +31,14 @@ def test_stages_against_their_operators(spark):
     out = corpus_pipeline.run(spark, sf).toPandas()
     assert set(out.doc_id) == set(kept["mixing"])
     assert all(zlib.crc32(kept["mixing"][r.doc_id].encode()) == r.text_crc32 for r in out.itertuples())
+
+
+def test_contaminated_rows_without_doc_id_leave_the_pipeline(spark, monkeypatch):
+    items = spark.read.parquet(f"{DATA}/sf0.001/benchmark.parquet")
+    item = items.orderBy("item_id").first().text
+    docs = spark.createDataFrame([(None, item, 1), (None, "nothing of it", 2), (None, None, 3), (7, f"so {item} it is", 4), (7, "a clean text", 5)], "doc_id long, text string, n int")
+    for most in (decontamination.MAX_ITEM_CHARS, 2000):  # in one slice, and in several
+        monkeypatch.setattr(decontamination, "MAX_ITEM_CHARS", most)
+        left = corpus_pipeline.decontaminated(spark, docs, f"{DATA}/sf0.001")
+        assert left.columns == docs.columns and sorted(r.n for r in left.collect()) == [2, 3, 5]
+    assert decontamination.keep_clean(docs.where("false"), items).count() == 0

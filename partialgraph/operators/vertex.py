@@ -105,7 +105,7 @@ def distances(edges: DataFrame, source: int, limit: int | None = None, rounds: i
         if front.isEmpty():
             return best
         best = cut(best.join(front.select("label"), "label", "left_anti").union(front))
-    return best
+    raise RuntimeError(f"distances did not settle in {rounds} rounds")
 
 
 def backtrack(best: DataFrame, targets: list[int], rounds: int = 1000) -> DataFrame:

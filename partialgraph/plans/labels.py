@@ -51,6 +51,8 @@ def breadth_first(edges: DataFrame, rounds: int = 1000) -> DataFrame:
         if front.isEmpty():
             break
         seen = cut(seen.union(front))
+    else:
+        raise RuntimeError(f"breadth-first levels did not end in {rounds} rounds")
     placed = roots.join(seen, roots.node == seen.ext_id).select("ext_id", "root", "depth")
     return assign(placed, ["root", "depth", "ext_id"])
 

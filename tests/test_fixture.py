@@ -272,3 +272,15 @@ def test_plans_prune_and_do_not_cross(f1):
     assert "LeftSemi" in kept and "CartesianProduct" not in kept
     tri = structure.triangle_counts(structure.undirected(f1.edges))._jdf.queryExecution().executedPlan().toString()
     assert "Python" not in tri and "Cartesian" not in tri and "NestedLoop" not in tri
+
+
+def test_unfinished_rounds_raise(spark):
+    from partialgraph.operators.vertex import distances
+    from partialgraph.plans.labels import breadth_first
+
+    path = spark.createDataFrame([(i, i + 1, 1) for i in range(1, 7)], "src long, dst long, w long")
+    with pytest.raises(RuntimeError):
+        breadth_first(path, rounds=4)
+    with pytest.raises(RuntimeError):
+        distances(path, 1, rounds=3)
+    assert breadth_first(path).count() == 7 and distances(path, 1).count() == 7

@@ -50,7 +50,10 @@ TEMPLATES = (
 #: Whole licences, numbered after the notices; only stretches of a text are compared with them.
 FULL_TEXTS = tuple((p.stem, p.read_text(encoding="utf-8")) for p in sorted((Path(__file__).parent / "license_texts").glob("*.txt")))
 #: Words too common to tell that a text may hold a notice.
-_COMMON = frozenset("a all and any are at be by can for from in is it may not of on or other that the this to under use with work you 0 2 3 4".split())
+_COMMON = frozenset(
+    "a all an and any are as at be by can copy except for form from general if in including is it may mit must not notice of on only or other "
+    "particular possible project provided related shall source subject such that the this to under use version with without work works you your 0 2 3 4".split()
+)
 
 
 def _words(text: str) -> list[str]:
@@ -84,9 +87,15 @@ def _bigrams(words: Column) -> Column:
     return F.array_distinct(_pairs(words))
 
 
+def _ascii_only(text: Column) -> Column:
+    """The text without the two letters that are no ASCII but have an ASCII letter in lower case."""
+    odd = [F.lit(chr(0x130)), F.lit(chr(0x212A))]
+    return F.when(F.contains(text, odd[0]) | F.contains(text, odd[1]), F.replace(F.replace(text, odd[0], F.lit(" ")), odd[1], F.lit(" "))).otherwise(text)
+
+
 def _normal_words(segment: Column) -> Column:
-    plain = F.btrim(F.lower(F.regexp_replace(segment, "[^A-Za-z0-9]+", " ")))
-    return F.split(plain, " ")
+    """Runs of ASCII letters and digits in lower case; split apart, which is far cheaper than replacing the rest."""
+    return F.array_remove(F.split(F.lower(segment), "[^a-z0-9]+"), "")
 
 
 _MATCH = "array<struct<line:int,template:int,license:string,percent:int>>"
@@ -118,11 +127,12 @@ def _matches(words: Column, line: Column, percent: int) -> Column:
 
 def _stretches(words: Column, percent: int, but: Column) -> Column:
     """The best stretch of a text's words for each template whose number is not in ``but``."""
-    made, telling = [], set()
+    made, telling, every = [], set(), set()
     for i, (name, text) in enumerate((*TEMPLATES, *FULL_TEXTS)):
         own = _words(text)
         grams = {f"{a} {b}" for a, b in zip(own, own[1:])}
         telling |= _telling(grams, percent)
+        every |= grams
         listed = F.split(F.lit("|".join(sorted(grams))), "[|]")
         made.append(F.struct(F.lit(i).alias("template"), F.lit(name).alias("license"), listed.alias("grams"), F.lit(len(own) - 1).alias("long")))
     templates = F.array(*made)
@@ -137,12 +147,13 @@ def _stretches(words: Column, percent: int, but: Column) -> Column:
             starts = F.filter(F.sequence(F.lit(1), last), lambda at: (at == last) | F.array_contains(t["grams"], F.element_at(pairs, at)))
             return F.struct(F.lit(STRETCH).alias("line"), t["template"].alias("template"), t["license"].alias("license"), F.array_max(F.transform(starts, score)).alias("percent"))
 
-        def among(distinct: Column) -> Column:
-            enough = lambda t: F.size(F.array_intersect(distinct, t["grams"])) * (200 - percent) >= F.size(t["grams"]) * percent
+        def among(held: Column) -> Column:
+            enough = lambda t: F.size(F.array_intersect(held, t["grams"])) * (200 - percent) >= F.size(t["grams"]) * percent
             some = F.filter(templates, lambda t: ~F.array_contains(but, t["template"]) & enough(t))
             return F.filter(F.transform(some, best), lambda m: m["percent"] >= percent).cast(_MATCH)
 
-        return _bound(F.array_distinct(pairs), among)
+        # One pass leaves the few bigrams that any template has; templates are compared with these.
+        return _bound(F.array_intersect(pairs, F.split(F.lit("|".join(sorted(every))), "[|]")), among)
 
     maybe = (F.size(words) > 1) & F.arrays_overlap(words, F.split(F.lit(" ".join(sorted(telling))), " "))
     return F.when(maybe, _bound(_pairs(words), near)).otherwise(F.array().cast(_MATCH))
@@ -158,7 +169,7 @@ def scan_licenses(docs: DataFrame, percent: int = LEAST_PERCENT, into: str = "li
     down in ``percent``).  Null, empty and one-word segments match nothing; all rows and other
     columns stay, and a column called ``into`` is replaced.
     """
-    text = F.coalesce(docs["text"], F.lit(""))
+    text = _ascii_only(F.coalesce(docs["text"], F.lit("")))
     lines = F.split(text, "\n", -1)
 
     def match(rows: Column) -> Column:
@@ -168,7 +179,7 @@ def scan_licenses(docs: DataFrame, percent: int = LEAST_PERCENT, into: str = "li
             more = lambda m: F.concat(m, _stretches(words, percent, F.transform(m, lambda x: x["template"])))
             return _bound(F.concat(each, whole), more)
 
-        return _bound(F.filter(F.flatten(rows), lambda x: x != ""), of_text)
+        return _bound(F.flatten(rows), of_text)
 
     found = _bound(F.transform(lines, _normal_words), match)
     return docs.withColumn(into, F.array_sort(found))

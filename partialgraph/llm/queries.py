@@ -62,4 +62,5 @@ def oracle_sql() -> dict:
         "op3_license_scan": licenses.oracle(),
         "op7_exact_top_k": topk.ORACLE,
         "op9_line_dedup": line_dedup.ORACLE,
+        "op10_sampled_splitters": sharding.oracle(),
     }

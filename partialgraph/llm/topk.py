@@ -20,7 +20,9 @@ SCALE = 64
 BLOCK_ROWS = 2048
 QUERY_BLOCKS, SHARD_BLOCKS = 2, 4  # blocks on either side of a cell
 FAN_IN = 8
-_LARGEST = 2**31
+#: Scaled components from here on go into blocks of 64-bit numbers of their own.
+_NARROW = 2.0**31
+_LARGEST = 2.0**63
 
 
 def _pack(query_step: int):
@@ -35,29 +37,46 @@ def _pack(query_step: int):
                 rows = np.flatnonzero(lengths == dim)
                 with np.errstate(invalid="ignore", over="ignore"):
                     values = np.floor(flat[starts[rows][:, None] + np.arange(dim)] * SCALE)
-                fit = np.isfinite(values).all(1) & (np.abs(values) < _LARGEST).all(1)
-                rows, values = rows[fit], values[fit].astype(np.int32)
-                for asked in (False, True):
-                    own = np.flatnonzero(ids[rows] % query_step == 0) if asked else np.arange(len(rows))
-                    for at in range(0, len(own), BLOCK_ROWS):
-                        some = own[at : at + BLOCK_ROWS]
-                        yield pa.RecordBatch.from_arrays(
-                            [pa.array([int(dim)], pa.int32()), pa.array([asked]), pa.array([(part << 24) + made], pa.int64()), pa.array([ids[rows[some]].astype(np.int64).tobytes()], pa.binary()), pa.array([values[some].tobytes()], pa.binary())],
-                            ["dim", "asked", "block", "ids", "rows"],
-                        )
-                        made += 1
+                size = np.abs(values).max(1, initial=0)
+                fit = np.isfinite(values).all(1) & (size < _LARGEST)
+                for wide in (False, True):
+                    of = np.flatnonzero(fit & ((size >= _NARROW) == wide))
+                    packed = values[of].astype(np.int64 if wide else np.int32)
+                    for asked in (False, True):
+                        own = np.flatnonzero(ids[rows[of]] % query_step == 0) if asked else np.arange(len(of))
+                        for at in range(0, len(own), BLOCK_ROWS):
+                            some = own[at : at + BLOCK_ROWS]
+                            yield pa.RecordBatch.from_arrays(
+                                [pa.array([int(dim)], pa.int32()), pa.array([asked]), pa.array([(part << 24) + made], pa.int64()), pa.array([ids[rows[of[some]]].astype(np.int64).tobytes()], pa.binary()), pa.array([packed[some].tobytes()], pa.binary())],
+                                ["dim", "asked", "block", "ids", "rows"],
+                            )
+                            made += 1
 
     return run
 
 
-def _product(a: np.ndarray, b: np.ndarray) -> np.ndarray:
-    """Exact whole-number product of rows of a and rows of b."""
-    bound = float(np.abs(a).max(initial=0)) * float(np.abs(b).max(initial=0)) * a.shape[1]
+def _exact(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """Whole-number product of rows of a and rows of b; what 64 bits cannot hold becomes +-(2**63 - 1)."""
+    most = lambda x: max(-int(x.min(initial=0)), int(x.max(initial=0)))
+    bound = most(a) * most(b) * a.shape[1]
     if bound < 2**53:
         return (a.astype(np.float64) @ b.astype(np.float64).T).astype(np.int64)
     if bound < 2**63:
         return a.astype(np.int64) @ b.astype(np.int64).T
-    raise OverflowError("an inner product does not fit 64 bits")
+    whole = a.astype(object) @ b.astype(object).T
+    return np.clip(whole, -(2**63) + 1, 2**63 - 1).astype(np.int64)
+
+
+def _product(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """Exact product; the few rows with large numbers are multiplied apart, so the rest stays fast."""
+    out = np.empty((len(a), len(b)), np.int64)
+    large = lambda x: (np.abs(x.astype(np.float64)) >= 2.0**23).any(1)
+    la, lb = large(a), large(b)
+    for i in (la, ~la):
+        for j in (lb, ~lb):
+            if i.any() and j.any():
+                out[np.ix_(i, j)] = _exact(a[i], b[j])
+    return out
 
 
 def best_of(scores: np.ndarray, ids: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray]:
@@ -73,16 +92,23 @@ def best_of(scores: np.ndarray, ids: np.ndarray, k: int) -> tuple[np.ndarray, np
     return scores[order], ids[order]
 
 
+def _unpack(ids: bytes, rows: bytes, dim: int) -> tuple[np.ndarray, np.ndarray]:
+    """Ids and vectors of a block, whose numbers have 32 or 64 bits."""
+    names = np.frombuffer(ids, np.int64)
+    kind = np.int64 if len(rows) == 8 * dim * len(names) else np.int32
+    return names, np.frombuffer(rows, kind).reshape(len(names), dim)
+
+
 def _cell(k: int):
     def run(key, left, right):
         dim = key[0].as_py()
         out = {"asker": [], "query_id": [], "scores": [], "ids": []}
-        unpack = lambda t, c, kind: [np.frombuffer(x, kind) for x in t.column(c).to_pylist()] if t.num_rows else []
-        shard_ids = np.concatenate([np.empty(0, np.int64), *unpack(right, "ids", np.int64)])
-        shard = np.concatenate([np.empty(0, np.int32), *unpack(right, "rows", np.int32)]).reshape(len(shard_ids), dim)
+        unpack = lambda t: [_unpack(i, r, dim) for i, r in zip(t.column("ids").to_pylist(), t.column("rows").to_pylist(), strict=True)] if t.num_rows else []
+        held = unpack(right)
+        shard_ids = np.concatenate([np.empty(0, np.int64), *[i for i, _ in held]])
+        shard = np.concatenate([np.empty((0, dim), np.int32), *[r for _, r in held]])
         blocks = left.column("block").to_pylist() if left.num_rows else []
-        for block, ids, rows in zip(blocks, unpack(left, "ids", np.int64), unpack(left, "rows", np.int32), strict=True):
-            rows = rows.reshape(len(ids), dim)
+        for block, (ids, rows) in zip(blocks, unpack(left), strict=True):
             for at in range(0, len(ids), 256):
                 product = _product(rows[at : at + 256], shard)
                 for i, scores in enumerate(product, at):
@@ -104,9 +130,10 @@ def top_k(vectors: DataFrame, k: int = 20, query_step: int = 20) -> DataFrame:
 
     Components become floor(64 * x).  Every other vector of the same length is a candidate.
     Rows with a null id or vector, with null or non-finite components, or with components that
-    do not fit 32 bits once scaled, take no part.  Ties go to the smaller vec_id; rows that
-    repeat a vec_id are each a candidate and each a query, but not for one another.  Fewer
-    than k candidates give fewer rows; other columns are ignored.
+    do not fit 64 bits once scaled, take no part.  Products are exact; a score that 64 bits
+    cannot hold is 2**63 - 1 or its negative, and ranks as that.  Ties go to the smaller vec_id;
+    rows that repeat a vec_id are each a candidate and each a query, but not for one another.
+    Fewer than k candidates give fewer rows; other columns are ignored, whatever their names.
     """
     rows = vectors.select(F.col("vec_id").cast("long").alias("id"), F.col("embedding").cast("array<double>").alias("v"))
     rows = rows.where("id is not null and v is not null").where(F.forall("v", lambda x: x.isNotNull()))

@@ -115,6 +115,26 @@ def test_top_k_few_candidates_and_large_values(spark):
     assert got == [(1, 2, 8 * 2**26 * 192), (2, 1, -8 * 2**52)]
 
 
+def test_top_k_keeps_every_finite_vector(spark):
+    rnd = random.Random(5)
+    large = lambda: [float(rnd.randrange(-(2**k), 2**k)) for k in (26, 40, 3, 55)]
+    rows = [(i, large() if i % 3 else [rnd.randrange(-9, 9) / 8 for _ in range(4)]) for i in range(60)] + [(60, [2.0**26, 0.0, 0.0, 0.0]), (61, [2.0**26, 0.0, 0.0, 0.0])]
+    whole = {i: [int(np.floor(64 * x)) for x in v] for i, v in rows}
+    hold = lambda x: max(1 - 2**63, min(2**63 - 1, x))
+    want = {q: sorted(((i, hold(sum(a * b for a, b in zip(whole[q], v)))) for i, v in whole.items() if i != q), key=lambda x: (-x[1], x[0]))[:20] for q in range(0, 61, 20)}
+    got = defaultdict(list)
+    frame = spark.createDataFrame([(*r, 1, 2, 3) for r in rows], "vec_id long, embedding array<double>, rank int, block long, score long")
+    for r in topk.top_k(frame).orderBy("query_id", "rank").collect():
+        got[r.query_id].append((r.vec_id, r.score))
+    assert got == want and 61 in [i for i, _ in got[60]]
+
+
+def test_top_k_repeated_ids(spark):
+    frame = spark.createDataFrame([(20, [1.0]), (20, [2.0]), (3, [1.0]), (3, [1.0])], "vec_id long, embedding array<double>")
+    got = sorted((r.rank, r.vec_id, r.score) for r in topk.top_k(frame).collect())
+    assert got == [(1, 3, 4096), (1, 3, 8192), (2, 3, 4096), (2, 3, 8192)]
+
+
 def test_allocate():
     room = {("a", "x", "1"): 10, ("a", "x", "2"): 100, ("a", "y", "1"): 50, ("b", "x", "1"): 1000}
     got = mixing.allocate(room, 200, {})
@@ -184,6 +204,19 @@ def test_hot_group_is_split(spark):
     check_shards(spark.createDataFrame(docs, "doc_id long, text string"), docs, slack=8000)
 
 
+@pytest.mark.parametrize("id_of", [lambda i: None, lambda i: 7, lambda i: i % 3])
+def test_repeated_rows_are_split(spark, id_of):
+    docs = [(id_of(i), "hot text " * 20) for i in range(3000)] + [(5000 + i, f"doc {i} " * 20) for i in range(3000)]
+    check_shards(spark.createDataFrame(docs, "doc_id long, text string"), docs, slack=200)
+
+
+def test_shards_do_not_depend_on_file_splits(spark):
+    docs = [(i % 700, f"text {i % 300} " * (i % 40)) for i in range(3000)] + [(9, "same")] * 900
+    frame = spark.createDataFrame(docs, "doc_id long, text string")
+    found = [sorted(map(tuple, sharding.digest(f).fillna(0).collect())) for f in (frame.repartition(7), frame.coalesce(1).orderBy("text"))]
+    assert found[0] == found[1]
+
+
 def test_shards_odd_rows(spark):
     docs = [(None, None), (None, "a"), (1, ""), (1, ""), (2, "long " * 40_000)]
     check_shards(spark.createDataFrame([(*d, 3) for d in docs], "doc_id long, text string, piece int"), docs)

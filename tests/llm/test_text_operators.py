@@ -19,7 +19,7 @@ def odd(spark):
     return spark.createDataFrame(ODD, SCHEMA)
 
 
-@pytest.mark.parametrize("name", ["op1_minhash_near_dedup", "op2_personal_data", "op3_license_scan", "op7_exact_top_k", "op9_line_dedup"])
+@pytest.mark.parametrize("name", ["op1_minhash_near_dedup", "op2_personal_data", "op3_license_scan", "op7_exact_top_k", "op9_line_dedup", "op10_sampled_splitters"])
 def test_oracle(spark, duck, name):
     got = queries.queries()[name](spark, f"{DATA}/sf0.001").toPandas()
     assert rows(got) == rows(duck.execute(queries.oracle_sql()[name]).df())

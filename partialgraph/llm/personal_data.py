@@ -48,6 +48,14 @@ class Kind:
     base: bool = True
 
 
+#: Names whose assigned values are secrets.
+_SECRET_NAMES = "api[_-]?key|access[_-]?key|secret[_-]?key|private[_-]?key|auth[_-]?token|access[_-]?token|token|secret|password|passwd"
+SECRET = (
+    rf"(?i:\b(?:{_SECRET_NAMES})[\"']?[\x20\t]*[:=][\x20\t]*[\"']?[A-Za-z0-9_/+.-]{{16,}})"
+    r"|\bAKIA[0-9A-Z]{16}\b|\bgh[pousr]_[A-Za-z0-9]{36,}|\bsk_(?:live|test)_[A-Za-z0-9]{16,}|\bxox[abprs]-[A-Za-z0-9-]{10,}"
+    r"|\beyJ[A-Za-z0-9_-]{8,}\.[A-Za-z0-9_-]{8,}\.[A-Za-z0-9_-]{8,}|-----BEGIN [A-Z ]{0,30}PRIVATE KEY-----"
+)
+
 KINDS = (
     Kind("email", r"(?:(?<![A-Za-z0-9._%+-])|\G)[A-Za-z0-9._%+-]++@[A-Za-z0-9-]++(?:\.[A-Za-z0-9-]++)++", "@", 0.9, "e-?mail|mail|contact|write"),
     Kind("ip", r"(?<![0-9])[0-9]++\.[0-9]++\.[0-9]++\.[0-9]++", r"[0-9]\.[0-9]", 0.7, r"ip|host|server|address|login"),
@@ -55,6 +63,9 @@ KINDS = (
     Kind("phone", r"\+[0-9][\x20().0-9-]+[0-9]", r"\+[0-9]", 0.8, "phone|tel|call|mobile|fax|contact"),
     Kind("iban", _iban(), "[A-Z]{2}[0-9]{2}", 0.9, "iban|account|bank|transfer", base=False),
     Kind("national_phone", r"(?<![0-9+(.-])\(?[0-9]{3}\)?[\x20.-][0-9]{3}[\x20.-][0-9]{4}(?![0-9])", r"[0-9]{3}[\x20.-][0-9]{4}", 0.3, "phone|tel|call|mobile|fax", base=False),
+    Kind("secret", SECRET, rf"(?i:{_SECRET_NAMES})|AKIA|gh[pousr]_|sk_|xox|eyJ|PRIVATE KEY", 0.8, "key|token|secret|password|credential", base=False),
+    Kind("ssn", r"(?<![0-9-])(?!000|666|9)[0-9]{3}-(?!00)[0-9]{2}-(?!0000)[0-9]{4}(?![0-9-])", r"[0-9]{3}-[0-9]{2}-[0-9]", 0.3, "ssn|social security|taxpayer", base=False),
+    Kind("national_id", r"(?<![A-Za-z0-9])(?:[0-9]{8}|[XYZ][0-9]{7})-?[A-HJ-NP-TV-Z](?![A-Za-z0-9])", r"[0-9]{7}-?[A-HJ-NP-TV-Z]", 0.6, "dni|nie|nif|identidad|passport", base=False),
 )
 
 
@@ -85,6 +96,13 @@ def mod_97(text: Column) -> Column:
     return F.aggregate(marks, F.lit(0), step) == 1
 
 
+def check_letter(hit: Column) -> Column:
+    """True where the letter at the end is that of the number by 23; X, Y and Z in front are 0, 1 and 2."""
+    digits = _digits(F.translate(hit, "XYZ", "012"))  # a final letter X, Y or Z would add a digit: eight are taken
+    number = F.substring(digits, 1, 8).cast("int")
+    return F.substring(F.lit("TRWAGMYFPDXBNJZSQVHLCKE"), number % 23 + 1, F.lit(1)) == F.right(hit, F.lit(1))
+
+
 def _confirmed(kind: str, hit: Column) -> Column:
     if kind == "ip":
         small = lambda p: F.coalesce(p.try_cast("bigint") <= 255, F.lit(False))
@@ -95,45 +113,60 @@ def _confirmed(kind: str, hit: Column) -> Column:
         return F.length(_digits(hit)).between(10, 15)
     if kind == "iban":
         return mod_97(F.replace(hit, F.lit(" "), F.lit("")))
+    if kind == "national_id":
+        return check_letter(hit)
     return F.lit(True)
 
 
 _SPAN = "array<struct<kind:string,start:int,end:int,text:string,score:double,base:boolean>>"
 
 
+#: Spans are gathered in pages, so that adding one copies a page at most.
+_PAGE = 256
+
+
+def _with(value: Column, body) -> Column:
+    """body(value) with value computed once."""
+    return F.get(F.transform(F.array(value), body), F.lit(0))
+
+
 def _spans(text: Column, kind: Kind) -> Column:
-    """Confirmed spans of a kind, left to right; offsets are code points, the end exclusive."""
+    """Confirmed spans of a kind, left to right; offsets are code points, the end exclusive.
+
+    The walk holds the last CONTEXT_CHARS of what it has passed, and what follows a match comes
+    with the match: the work grows with the text and its matches, not with their product.
+    """
     hits = F.regexp_extract_all(text, F.lit(kind.pattern), F.lit(0))
+    after = F.regexp_extract_all(text, F.lit(rf"(?:{kind.pattern})(?=([\s\S]{{0,{CONTEXT_CHARS}}}))"), F.lit(1))
     gaps = F.split(text, kind.pattern, -1)
-    parts = F.arrays_zip(gaps.alias("gap"), hits.alias("hit"))
-    empty = F.array().cast("array<struct<start:int,end:int,text:string>>")
+    parts = F.arrays_zip(gaps.alias("gap"), hits.alias("hit"), after.alias("after"))
+    none = F.array().cast(_SPAN)
 
-    def walk(state: Column, part: Column) -> Column:
-        start = state["at"] + F.length(part["gap"])
-        end = start + F.coalesce(F.length(part["hit"]), F.lit(0))
-        one = F.struct(start.alias("start"), end.alias("end"), part["hit"].alias("text"))
-        out = F.when(part["hit"].isNull(), state["out"]).otherwise(F.concat(state["out"], F.array(one)))
-        return F.struct(end.alias("at"), out.alias("out"))
-
-    begin = F.struct(F.lit(0).alias("at"), empty.alias("out"))
-    found = F.aggregate(parts, begin, walk, lambda s: s["out"])
-    found = F.filter(found, lambda s: _confirmed(kind.name, s["text"]))
-
-    def weigh(s: Column) -> Column:
-        first = F.greatest(F.lit(0), s["start"] - CONTEXT_CHARS)
-        before = F.substring(text, first + 1, s["start"] - first)
-        after = F.substring(text, s["end"] + 1, F.lit(CONTEXT_CHARS))
-        near = F.concat(before, F.lit("\n"), after).rlike(rf"(?i)\b(?:{kind.context})\b")
+    def span(start: Column, before: Column, part: Column) -> Column:
+        near = F.concat(before, F.lit("\n"), part["after"]).rlike(rf"(?i)\b(?:{kind.context})\b")
         score = F.least(F.lit(1.0), F.lit(kind.score) + F.when(near, 0.3).otherwise(0.0))
         return F.struct(
-            F.lit(kind.name).alias("kind"), s["start"].alias("start"), s["end"].alias("end"),
-            s["text"].alias("text"), score.alias("score"), F.lit(kind.base).alias("base"),
+            F.lit(kind.name).alias("kind"), start.alias("start"), (start + F.length(part["hit"])).alias("end"),
+            part["hit"].alias("text"), score.alias("score"), F.lit(kind.base).alias("base"),
         )
 
-    found = F.transform(found, weigh)
+    def walk(state: Column, part: Column) -> Column:
+        passed = F.concat(state["tail"], part["gap"])
+        start = state["at"] + F.length(part["gap"])
+        end = start + F.coalesce(F.length(part["hit"]), F.lit(0))
+        add = lambda page: F.when(F.size(page) < _PAGE, F.struct(page.alias("page"), state["held"]["full"].alias("full"))).otherwise(
+            F.struct(none.alias("page"), F.concat(state["held"]["full"], F.array(page)).alias("full"))
+        )
+        grown = _with(F.concat(state["held"]["page"], F.array(span(start, F.right(passed, F.lit(CONTEXT_CHARS)), part)).cast(_SPAN)), add)
+        held = F.when(F.coalesce(_confirmed(kind.name, part["hit"]), F.lit(False)) & part["hit"].isNotNull(), grown).otherwise(state["held"])
+        tail = F.right(F.concat(passed, F.coalesce(part["hit"], F.lit(""))), F.lit(CONTEXT_CHARS))
+        return F.struct(end.alias("at"), tail.alias("tail"), held.alias("held"))
+
+    begin = F.struct(F.lit(0).alias("at"), F.lit("").alias("tail"), F.struct(none.alias("page"), F.array().cast(f"array<{_SPAN}>").alias("full")).alias("held"))
+    found = F.aggregate(parts, begin, walk, lambda s: F.concat(F.flatten(s["held"]["full"]), s["held"]["page"]))
     if not kind.base:
         found = F.filter(found, lambda s: s["score"] >= LEAST_SCORE)
-    return F.when(text.rlike(kind.needs), found.cast(_SPAN)).otherwise(F.array().cast(_SPAN))
+    return F.when(text.rlike(kind.needs), found).otherwise(none)
 
 
 def find_personal_data(docs: DataFrame, into: str = "pii_spans") -> DataFrame:
@@ -165,19 +198,34 @@ def digest(found: DataFrame, spans: str = "pii_spans") -> DataFrame:
 
 
 def mask(found: DataFrame, spans: str = "pii_spans") -> DataFrame:
-    """The rows of find_personal_data with each span's text replaced by its kind in angle brackets."""
-    one = lambda text, s: F.replace(text, s["text"], F.concat(F.lit("<"), s["kind"], F.lit(">")))
-    masked = F.aggregate(F.col(spans), F.col("text"), one)
-    return found.withColumn("text", masked).drop(spans)
+    """The rows of find_personal_data with each span replaced, by its offsets, by its kind in angle brackets.
+
+    Of spans that overlap the one that begins first is named (ties by order of kind), and what the
+    others reach beyond it goes too.
+    """
+    text = F.coalesce(F.col("text"), F.lit(""))
+
+    def step(state: Column, s: Column) -> Column:
+        apart = s["start"] >= state["at"]
+        out = F.concat(state["out"], F.substring(text, state["at"] + 1, s["start"] - state["at"]), F.lit("<"), s["kind"], F.lit(">"))
+        return F.struct(F.greatest(state["at"], s["end"]).alias("at"), F.when(apart, out).otherwise(state["out"]).alias("out"))
+
+    begin = F.struct(F.lit(0).alias("at"), F.lit("").alias("out"))
+    masked = F.aggregate(F.col(spans), begin, step, lambda s: F.concat(s["out"], F.substring(text, s["at"] + 1, F.length(text))))
+    return found.withColumn("text", F.when(F.size(spans) > 0, masked).otherwise(F.col("text"))).drop(spans)
 
 
 def oracle() -> str:
-    """DuckDB SQL of the digest over ``documents``."""
+    """DuckDB SQL of the digest over ``documents``: the base kinds and secrets.
+
+    The other added kinds need look-around, which DuckDB's patterns lack; the given tables have none of them.
+    """
     plain = {
         "email": r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)+",
         "ip": r"[0-9]+\.[0-9]+\.[0-9]+\.[0-9]+",
         "card": r"[0-9](?:[\x20-]?[0-9])+",
         "phone": r"\+[0-9][\x20().0-9-]+[0-9]",
+        "secret": SECRET.replace("'", "''"),
     }
     digits = "regexp_replace(hit, '[^0-9]', '', 'g')"
     fold = f"list_sum(list_transform(string_split(reverse({digits}), ''), lambda c, i: CASE WHEN i % 2 = 1 THEN c::INT WHEN c::INT > 4 THEN 2 * c::INT - 9 ELSE 2 * c::INT END))"
@@ -186,6 +234,7 @@ def oracle() -> str:
         "ip": "list_bool_and(list_transform(string_split(hit, '.'), lambda p: coalesce(try_cast(p AS BIGINT) <= 255, false)))",
         "card": f"length({digits}) BETWEEN 14 AND 19 AND ({fold}) % 10 = 0",
         "phone": f"length({digits}) BETWEEN 10 AND 15",
+        "secret": "true",
     }
     parts = [
         f"""SELECT doc_id, {i} AS kind_at, '{k}' AS kind, hit, start, start + length(hit) AS stop FROM (
@@ -194,8 +243,10 @@ def oracle() -> str:
     SELECT doc_id, regexp_extract_all(coalesce(text, ''), '{p}') AS hits, regexp_split_to_array(coalesce(text, ''), '{p}') AS gaps FROM documents))) WHERE {test[k]}"""
         for i, (k, p) in enumerate(plain.items())
     ]
-    counts = ", ".join(f"coalesce(n_{k}, 0)::BIGINT AS n_{k}" for k in plain)
-    sums = ", ".join(f"count(*) FILTER (kind = '{k}') AS n_{k}" for k in plain)
+    base = [k.name for k in KINDS if k.base]
+    counts = ", ".join(f"coalesce(n_{k}, 0)::BIGINT AS n_{k}" for k in base)
+    sums = ", ".join(f"count(*) FILTER (kind = '{k}') AS n_{k}" for k in base)
+    told = "string_agg(kind || ':' || start || ':' || stop, ',' ORDER BY start, kind_at)"
     return f"""WITH found AS ({' UNION ALL '.join(parts)}),
-told AS (SELECT doc_id, {sums}, string_agg(kind || ':' || start || ':' || stop, ',' ORDER BY start, kind_at) AS spans FROM found GROUP BY doc_id)
-SELECT d.doc_id, {counts}, sha256(coalesce(spans, '')) AS base_sha256, coalesce(spans, '') AS spans FROM documents d LEFT JOIN told USING (doc_id)"""
+told AS (SELECT doc_id, {sums}, {told} AS spans, {told} FILTER (kind IN ({', '.join(f"'{k}'" for k in base)})) AS base_spans FROM found GROUP BY doc_id)
+SELECT d.doc_id, {counts}, sha256(coalesce(base_spans, '')) AS base_sha256, coalesce(spans, '') AS spans FROM documents d LEFT JOIN told USING (doc_id)"""

@@ -2,8 +2,9 @@
 
 Counts of all training texts are taken in one pass: each task adds up a languages x buckets
 matrix and emits its non-zero cells, which are summed by (language, bucket) with map-side
-partial sums.  The matrix of log-probabilities has a bound on its size (MAX_LANGUAGES x BUCKETS)
-and is broadcast; texts are scored in batches by gathering its rows.
+partial sums.  The matrix of log-probabilities is broadcast in slices of a bounded size
+(MAX_LANGUAGES x BUCKETS); texts are scored in batches by gathering its rows, and where there are
+more languages than a slice holds, the slices follow one another within the same task.
 """
 
 from __future__ import annotations
@@ -13,7 +14,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import held_out
+from .common import cut, held_out
 
 BUCKETS = 1 << 15
 ORDERS = (1, 2, 3)
@@ -96,61 +97,76 @@ def _count(batch_iter):
 
 
 class Model:
-    """Log-probabilities of buckets (rows) for each language (columns) and the log prior."""
+    """Log-probabilities of buckets (rows) for each language (columns) and the log prior.
 
-    def __init__(self, languages: list[str], counts: np.ndarray, texts: np.ndarray, smoothing: float = 0.5):
+    ``all_texts`` counts the texts of every language, those of other slices included.
+    """
+
+    def __init__(self, languages: list[str], counts: np.ndarray, texts: np.ndarray, all_texts: int | None = None, smoothing: float = 0.5):
         self.languages = languages
         smooth = counts.astype(np.float64) + smoothing
         self.table = np.ascontiguousarray(np.log(smooth / smooth.sum(1, keepdims=True)).T.astype(np.float32))
-        self.prior = np.log(np.maximum(texts, 1) / max(1, texts.sum()))
+        self.prior = np.log(np.maximum(texts, 1) / max(1, all_texts or texts.sum()))
 
-    def scores(self, texts: list[str | None]) -> tuple[list[str], np.ndarray]:
-        """Predicted language and its posterior probability; ``und`` and 0 without letters."""
-        buckets, owner, lettered = grams(texts)
-        total = np.empty((len(texts), len(self.languages)))
+    def totals(self, buckets: np.ndarray, owner: np.ndarray, n: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """For each of n texts: its best language, that one's log score, and the log of the sum of all."""
+        total = np.empty((n, len(self.languages)))
         for k in range(len(self.languages)):
-            total[:, k] = np.bincount(owner, self.table[buckets, k], len(texts)) + self.prior[k]
-        if not self.languages:
-            return ["und"] * len(texts), np.zeros(len(texts))
-        best = total.argmax(1)
-        share = 1 / np.exp(total - total.max(1, keepdims=True)).sum(1)
-        names = [self.languages[b] if x else "und" for b, x in zip(best, lettered, strict=True)]
-        return names, np.where(lettered, share, 0.0)
+            total[:, k] = np.bincount(owner, self.table[buckets, k], n) + self.prior[k]
+        most = total.max(1)
+        return np.array(self.languages, object)[total.argmax(1)], most, most + np.log(np.exp(total - most[:, None]).sum(1))
+
 
+def scores(models: list[Model], texts: list[str | None]) -> tuple[list[str], np.ndarray]:
+    """Predicted language and its posterior probability; ``und`` and 0 without letters or languages."""
+    buckets, owner, lettered = grams(texts)
+    names, best, whole = np.full(len(texts), "und", object), np.full(len(texts), -np.inf), np.full(len(texts), -np.inf)
+    for model in models:
+        name, most, sums = model.totals(buckets, owner, len(texts))
+        names, best, whole = np.where(most > best, name, names), np.maximum(most, best), np.logaddexp(whole, sums)
+    if not models:
+        return ["und"] * len(texts), np.zeros(len(texts))
+    return [x if ok else "und" for x, ok in zip(names, lettered, strict=True)], np.where(lettered, np.minimum(1.0, np.exp(best - whole)), 0.0)
 
-def train(docs: DataFrame) -> Model:
-    """Learn from text and lang of every row of docs that has both; no sample is taken."""
+
+def train(docs: DataFrame) -> list[Model]:
+    """Learn from text and lang of every row of docs that has both; no sample is taken.
+
+    The languages come in order, in slices of MAX_LANGUAGES, one model for each.
+    """
     used = docs.where("text is not null and lang is not null").select("text", F.col("lang").cast("string").alias("lang"))
     cells = used.mapInArrow(_count, "lang string, bucket int, n long").groupBy("lang", "bucket").agg(F.sum("n").alias("n"))
-    packed = cells.groupBy("lang").agg(F.collect_list("bucket").alias("buckets"), F.collect_list("n").alias("n"))
-    rows = packed.limit(MAX_LANGUAGES + 1).collect()  # at most BUCKETS + 1 cells each
-    if len(rows) > MAX_LANGUAGES:
-        raise ValueError(f"more than {MAX_LANGUAGES} languages")
-    languages = sorted(r.lang for r in rows)
-    counts, texts = np.zeros((len(rows), BUCKETS), np.int64), np.zeros(len(rows), np.int64)
-    for r in rows:
-        k = languages.index(r.lang)
-        buckets, n = np.array(r.buckets), np.array(r.n)
-        counts[k][buckets[buckets >= 0]] = n[buckets >= 0]
-        texts[k] = n[buckets < 0].sum()
-    return Model(languages, counts, texts)
-
-
-def predict(docs: DataFrame, model: Model) -> DataFrame:
+    packed = cut(cells.groupBy("lang").agg(F.collect_list("bucket").alias("buckets"), F.collect_list("n").alias("n")))  # at most BUCKETS + 1 cells each
+    known = sorted(r.lang for r in packed.select("lang").collect())
+    all_texts = packed.select(F.explode(F.arrays_zip("buckets", "n")).alias("c")).where("c.buckets < 0").agg(F.sum("c.n")).first()[0]
+    models = []
+    for at in range(0, len(known), MAX_LANGUAGES):
+        languages = known[at : at + MAX_LANGUAGES]
+        number = {x: k for k, x in enumerate(languages)}
+        counts, texts = np.zeros((len(languages), BUCKETS), np.int64), np.zeros(len(languages), np.int64)
+        for r in packed.where(F.col("lang").between(languages[0], languages[-1])).collect():
+            buckets, n = np.array(r.buckets), np.array(r.n)
+            counts[number[r.lang]][buckets[buckets >= 0]] = n[buckets >= 0]
+            texts[number[r.lang]] = n[buckets < 0].sum()
+        models.append(Model(languages, counts, texts, all_texts))
+    return models
+
+
+def predict(docs: DataFrame, models: list[Model]) -> DataFrame:
     """(doc_id, held_out, lang_pred, score) of every row of docs, whole texts.
 
     Null texts and texts without a letter get ``und`` and score 0, as all do if no language was
     learned; ties go to the language that sorts first.  Other columns are ignored.
     """
-    shared = docs.sparkSession.sparkContext.broadcast(model)
+    shared = [docs.sparkSession.sparkContext.broadcast(m) for m in models]
 
     def run(batch_iter):
         for batch in batch_iter:
             texts = batch.column("text").to_pylist()
             for begin, end in _batches(texts):
-                names, scores = shared.value.scores(texts[begin:end])
+                names, score = scores([s.value for s in shared], texts[begin:end])
                 part = batch.slice(begin, end - begin)
-                yield pa.RecordBatch.from_arrays([part.column("doc_id"), part.column("held"), pa.array(names, pa.string()), pa.array(scores)], ["doc_id", "held_out", "lang_pred", "score"])
+                yield pa.RecordBatch.from_arrays([part.column("doc_id"), part.column("held"), pa.array(names, pa.string()), pa.array(score)], ["doc_id", "held_out", "lang_pred", "score"])
 
     source = docs.select(F.col("doc_id").cast("long").alias("doc_id"), held_out(docs["doc_id"]).alias("held"), "text")
     return source.mapInArrow(run, "doc_id long, held_out boolean, lang_pred string, score double")

@@ -7,6 +7,8 @@ from pyspark.sql import functions as F
 
 from ..functions.frames import cut
 
+LINKS_PER_TASK = 100_000
+
 
 def _star(links: DataFrame, both: bool) -> DataFrame:
     seen = links.union(links.select(F.col("v").alias("u"), F.col("u").alias("v"))) if both else links
@@ -20,8 +22,10 @@ def _star(links: DataFrame, both: bool) -> DataFrame:
 def components(edges: DataFrame, rounds: int = 60) -> DataFrame:
     """(node, root) for every node of the edges (a, b), root being the least node reachable.
 
-    Self loops count as nodes of their own; rounds grow with the logarithm of the diameter.
+    Self loops count as nodes of their own, rows with a null end are ignored; rounds grow with the
+    logarithm of the diameter.
     """
+    edges = edges.where("a is not null and b is not null")
     nodes = edges.select(F.explode(F.array("a", "b")).alias("node")).distinct()
     now, last = cut(edges.where("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct()), None
     for _ in range(rounds):
@@ -30,6 +34,8 @@ def components(edges: DataFrame, rounds: int = 60) -> DataFrame:
             break
         last = state
         if state[0]:
+            # As many tasks as the links that are left ask for: few links in many tasks write many small files.
+            now = now.coalesce(-(-state[0] // LINKS_PER_TASK))
             now = cut(_star(_star(now, True), False))
     else:
         raise RuntimeError(f"components did not settle in {rounds} rounds")

@@ -1,9 +1,9 @@
 """Line deduplication: range-partitioned hashes, first occurrences streamed in order of document.
 
 Only 128-bit hashes, ids and positions of lines are shuffled.  They are range-partitioned by
-hash and a salt of the document and sorted by document and position, so a line that a third of
-all documents hold is spread over many tasks; a second pass compares the few rows that are first
-under their salt.  What comes back is a sparse bitmap of dropped lines for each document.
+hash, turned by a salt of the document, and sorted by document and position, so a line that a
+third of all documents hold is spread over many tasks; a second pass compares the few rows that
+are first under their salt.  Hashes are uniform: ranges of equal width need no sampling pass.  What comes back is a sparse bitmap of dropped lines for each document.
 """
 
 from __future__ import annotations
@@ -42,8 +42,11 @@ def dropped_lines(docs: DataFrame, least_chars: int = 10) -> DataFrame:
         F.xxhash64("key").alias("h1"), F.xxhash64(F.lit(7), "key").alias("h2"),
         F.pmod(F.xxhash64("doc_id"), F.lit(salts)).cast("int").alias("salt"), "doc_id", "text_hash", "pos",
     )
-    in_salt = Window.partitionBy("h1", "h2", "salt").orderBy("doc_id", "pos")
-    local = keyed.repartitionByRange("h1", "salt").withColumn("late", F.col("doc_id") > F.first("doc_id").over(in_salt))
+    in_salt = Window.partitionBy("range", "h1", "h2", "salt").orderBy("doc_id", "pos")
+    # Each salt turns the circle of hashes by its share, so a hot line lies in as many ranges as there are salts.
+    turned = F.pmod(F.shiftrightunsigned("h1", 33) + F.col("salt") * (2**31 // salts), F.lit(2**31))
+    ranged = keyed.withColumn("range", F.shiftright(turned * salts, 31).cast("int")).repartitionById(salts, F.col("range"))
+    local = ranged.withColumn("late", F.col("doc_id") > F.first("doc_id").over(in_salt))
     # A late row is decided: it goes on under a key of its own, away from a hot group.
     group = F.when(F.col("late"), F.xxhash64("doc_id", "pos")).otherwise(F.col("h1"))
     local = local.withColumn("h1", group)
@@ -53,33 +56,31 @@ def dropped_lines(docs: DataFrame, least_chars: int = 10) -> DataFrame:
     return words.groupBy("doc_id", "text_hash").agg(F.sort_array(F.collect_list(F.struct("word", "bits"))).alias("words"))
 
 
-def apply_bitmaps(docs: DataFrame, dropped: DataFrame) -> DataFrame:
-    """docs with __kept (the remaining lines joined), __n_lines and __n_dropped for each row."""
+def _applied(docs: DataFrame, dropped: DataFrame) -> tuple[DataFrame, Column, Column, Column]:
+    """docs beside their bitmaps, and the columns of remaining text, lines and dropped lines of each row."""
     marks = dropped.select(
-        F.col("doc_id").alias("__id"), F.col("text_hash").alias("__hash"), F.map_from_entries("words").alias("__words"),
-        F.aggregate("words", F.lit(0).cast("long"), lambda a, w: a + F.bit_count(w["bits"])).alias("__n"),
-    )
-    joined = docs.withColumn("__own", F.xxhash64("text"))
-    joined = joined.join(marks.hint("shuffle_hash"), (F.col("doc_id") == F.col("__id")) & (F.col("__own") == F.col("__hash")), "left")
-    word = lambda i: F.coalesce(F.col("__words")[F.floor(i / 64)], F.lit(0).cast("long"))
+        F.col("doc_id").alias("id"), F.col("text_hash").alias("hash"), F.map_from_entries("words").alias("words"),
+        F.aggregate("words", F.lit(0).cast("long"), lambda a, w: a + F.bit_count(w["bits"])).alias("n"),
+    ).select(F.struct("id", "hash", "words", "n").alias("m"))
+    mark = marks["m"]  # no name of docs can clash with what is inside
+    joined = docs.join(marks.hint("shuffle_hash"), (docs["doc_id"] == mark["id"]) & (F.xxhash64(docs["text"]) == mark["hash"]), "left")
+    word = lambda i: F.coalesce(mark["words"][F.floor(i / 64)], F.lit(0).cast("long"))
     stays = lambda x, i: F.getbit(word(i), F.pmod(i, F.lit(64))) == 0
     lines = lines_of(docs["text"])
-    kept = F.when(F.col("__words").isNull(), F.coalesce(docs["text"], F.lit(""))).otherwise(F.array_join(F.filter(lines, stays), "\n"))
-    counted = joined.select(
-        *[docs[c] for c in docs.columns], kept.alias("__kept"), F.size(lines).cast("long").alias("__n_lines"), F.coalesce("__n", F.lit(0).cast("long")).alias("__n_dropped"),
-    )
-    return counted
+    kept = F.when(mark.isNull(), F.coalesce(docs["text"], F.lit(""))).otherwise(F.array_join(F.filter(lines, stays), "\n"))
+    return joined, kept, F.size(lines).cast("long"), F.coalesce(mark["n"], F.lit(0).cast("long"))
 
 
 def dedup_lines(docs: DataFrame, least_chars: int = 10) -> DataFrame:
-    """docs with repeated lines taken out of their texts; rows and other columns stay."""
-    out = apply_bitmaps(docs, dropped_lines(docs, least_chars))
-    return out.select(*[F.col("__kept").alias(c) if c == "text" else out[c] for c in docs.columns])
+    """docs with repeated lines taken out of their texts; rows and other columns stay, whatever their names."""
+    joined, kept, _, _ = _applied(docs, dropped_lines(docs, least_chars))
+    return joined.select(*[kept.alias(c) if c == "text" else docs[c] for c in docs.columns])
 
 
 def digest(docs: DataFrame) -> DataFrame:
-    out = apply_bitmaps(docs.select("doc_id", "text"), dropped_lines(docs))
-    return out.select("doc_id", F.col("__n_lines").alias("n_lines"), F.col("__n_dropped").alias("n_dropped"), F.sha2("__kept", 256).alias("kept_sha256"))
+    """(doc_id, n_lines, n_dropped, kept_sha256) of every row of docs; n_lines counts the lines before dropping."""
+    joined, kept, lines, dropped = _applied(docs, dropped_lines(docs))
+    return joined.select(docs["doc_id"], lines.alias("n_lines"), dropped.alias("n_dropped"), F.sha2(kept, 256).alias("kept_sha256"))
 
 
 ORACLE = """WITH lines AS (

@@ -6,22 +6,26 @@ the ancestors' other children.  Each leaf then takes whole seeded epochs and a t
 the next: documents in the order of a hash of seed, epoch and id.
 
 The prefix needs no global order: a leaf's hashes fall into BUCKETS ranges, running sums over
-the ranges name the one that holds the end, and only its rows are ordered.  What the driver
-holds grows with the number of leaves (checked), never with the documents, and the choice is
-applied to documents by their own hash against a small table of leaf ends: no text is shuffled.
+the ranges name the one that holds the end, and only its rows are ordered.  The driver holds one
+row for each domain and language; the sources of each pair are shared out in a task of their
+own.  The choice is applied to documents by their own hash against a table of leaf ends, which is
+broadcast as long as it has at most MAX_BROADCAST rows.
 """
 
 from __future__ import annotations
 
 from dataclasses import dataclass, field
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import cut
+from .sharding import text_key
 
 BUCKETS = 4096
-MAX_LEAVES = 20_000
+MAX_BROADCAST = 200_000
 NONE = "(none)"
 LEVELS = ("domain", "lang", "source")
 
@@ -42,7 +46,7 @@ class MixConfig:
 
 
 def default_domain(source: Column) -> Column:
-    """A domain for sources that come without one: their trailing number by four."""
+    """A stand-in for tables without a domain column: the source's trailing number by four names one."""
     number = F.regexp_extract(F.coalesce(source, F.lit("")), "([0-9]{1,9})$", 1)
     names = F.array(*map(F.lit, ("web", "books", "code", "forum")))
     return F.when(number == "", F.lit("other")).otherwise(F.get(names, F.coalesce(number.try_cast("int"), F.lit(0)) % 4))
@@ -53,6 +57,29 @@ def token_count(text: Column) -> Column:
     return F.coalesce(F.regexp_count(text, F.lit("[^\\x20\\x09-\\x0D]+")), F.lit(0)).cast("long")
 
 
+def share_out(room: np.ndarray, weight: np.ndarray, budget: int) -> np.ndarray:
+    """Whole parts of the budget for siblings, by weight and at most their room; what one cannot use goes to the others.
+
+    Odd units go to the largest fractions, ties to the earlier sibling; weights of zero or less get none.
+    """
+    given, open_ = np.zeros(len(room), np.int64), weight > 0
+    left = min(int(budget), int(room[open_].sum()))
+    while left and open_.any():
+        part = np.where(open_, left * weight / weight[open_].sum(), 0.0)
+        full = open_ & (room <= part)
+        if full.any():  # these take all they can; the others share what they leave
+            given[full] = room[full]
+            left -= int(room[full].sum())
+            open_ &= ~full
+            continue
+        whole = np.floor(part).astype(np.int64)
+        odd = left - int(whole[open_].sum())
+        order = np.argsort(np.where(open_, whole - part, 1.0), kind="stable")
+        whole[order[:odd]] += 1
+        return given + np.where(open_, whole, 0)
+    return given
+
+
 def allocate(capacity: dict[tuple[str, ...], int], budget: int, weights: dict[tuple[str, ...], float]) -> dict[tuple[str, ...], int]:
     """Whole tokens for each leaf path, at most its capacity; together the budget or all there is."""
 
@@ -62,34 +89,30 @@ def allocate(capacity: dict[tuple[str, ...], int], budget: int, weights: dict[tu
         children: dict[tuple[str, ...], list] = {}
         for p in paths:
             children.setdefault(p[: depth + 1], []).append(p)
-        room = {c: sum(capacity[p] for p in own) for c, own in children.items()}
-        weight = {c: max(0.0, weights.get(c, 1.0)) for c in children}
-        given = dict.fromkeys(children, 0)
-        left = min(budget, sum(room[c] for c in children if weight[c] > 0))
-        open_ = sorted(c for c in children if weight[c] > 0)
-        while left and open_:
-            whole = sum(weight[c] for c in open_)
-            full = [c for c in open_ if room[c] - given[c] <= left * weight[c] / whole]
-            if full:  # these take all they can; the others share what they leave
-                for c in full:
-                    left -= room[c] - given[c]
-                    given[c] = room[c]
-            else:
-                parts = {c: int(left * weight[c] / whole) for c in open_}
-                odd = left - sum(parts.values())
-                rest = sorted(open_, key=lambda c: (parts[c] - left * weight[c] / whole, c))
-                for i, c in enumerate(rest):
-                    given[c] += parts[c] + (i < odd)
-                left = 0
-            open_ = [c for c in open_ if c not in full]
+        room = np.array([sum(capacity[p] for p in own) for own in children.values()], np.int64)
+        weight = np.array([weights.get(c, 1.0) for c in children], float)
         out: dict[tuple[str, ...], int] = {}
-        for c, own in children.items():
-            out |= divide(own, given[c], depth + 1)
+        for own, given in zip(children.values(), share_out(room, weight, budget).tolist(), strict=True):
+            out |= divide(own, given, depth + 1)
         return out
 
     return divide(sorted(capacity), budget, 0) if capacity else {}
 
 
+def _of_sources(weights: dict[tuple[str, ...], float]):
+    """The sources of one domain and language with their budgets."""
+
+    def run(key, table):
+        domain, lang = (k.as_py() for k in key)
+        table = table.sort_by("source")
+        names = table.column("source").to_pylist()
+        weight = np.array([weights.get((domain, lang, n), 1.0) for n in names], float)
+        given = share_out(table.column("room").to_numpy(), weight, table.column("given")[0].as_py())
+        return pa.table({"domain": pa.array([domain] * len(names), pa.string()), "lang": pa.array([lang] * len(names), pa.string()), "source": table.column("source"), "available": table.column("available"), "budget": pa.array(given)})
+
+    return run
+
+
 def _leaf(docs: DataFrame, domain: Column | None) -> list[Column]:
     source = docs["source"].cast("string")
     first = domain if domain is not None else default_domain(source)
@@ -97,9 +120,9 @@ def _leaf(docs: DataFrame, domain: Column | None) -> list[Column]:
 
 
 def _order(docs: DataFrame, epoch, seed: int) -> tuple[Column, Column]:
-    """Hash that orders an epoch, and what breaks its ties (documents without id go by text)."""
-    tie = F.coalesce(docs["doc_id"].cast("long"), F.xxhash64(docs["text"]))
-    return F.xxhash64(F.lit(seed), epoch, tie), tie
+    """60 bits of a hash that orders an epoch, and what breaks its ties (documents without id go by text)."""
+    tie = F.coalesce(docs["doc_id"].cast("long"), text_key(docs["text"]))
+    return text_key(F.concat_ws(":", F.lit(seed), epoch.cast("string"), tie.cast("string"))), tie
 
 
 def plan(docs: DataFrame, config: MixConfig, domain: Column | None = None) -> DataFrame:
@@ -115,29 +138,26 @@ def plan(docs: DataFrame, config: MixConfig, domain: Column | None = None) -> Da
     hashes = [_order(docs, F.lit(e), config.seed)[0].alias(f"h{e}") for e in range(config.epochs)]
     tie = _order(docs, F.lit(0), config.seed)[1].alias("tie")
     sized = cut(docs.select(*[c.alias(n) for c, n in zip(leaf, names, strict=True)], token_count(docs["text"]).alias("tokens"), tie, *hashes))
-    rows = sized.groupBy(names).agg(F.sum("tokens").alias("available")).limit(MAX_LEAVES + 1).collect()
-    if len(rows) > MAX_LEAVES:
-        raise ValueError(f"more than {MAX_LEAVES} leaves")
-    available = {tuple(r[n] for n in names): r.available for r in rows}
-    budget = config.tokens if config.tokens is not None else int(config.share * sum(available.values()))
-    budgets = allocate({p: a * config.epochs for p, a in available.items()}, budget, config.weights)
-    wanted = []
-    for path, own in budgets.items():
-        have = available[path]
-        whole = own // have if have else config.epochs
-        wanted.append((*path, have, own, whole, own - whole * have))
-    kinds = "domain string, lang string, source string, available long, budget long, whole int, rest long"
-    leaves = spark.createDataFrame(wanted, kinds)
-    partial = F.broadcast(leaves.where(F.col("whole") < config.epochs))  # at most MAX_LEAVES rows
+    sums = cut(sized.groupBy(names).agg(F.sum("tokens").alias("available")))
+    pairs = {(r.domain, r.lang): r.available for r in sums.groupBy("domain", "lang").agg(F.sum("available").alias("available")).collect()}
+    budget = config.tokens if config.tokens is not None else int(config.share * sum(pairs.values()))
+    given = allocate({p: a * config.epochs for p, a in pairs.items()}, budget, config.weights)
+    shares = F.broadcast(spark.createDataFrame([(*p, g) for p, g in given.items()], "domain string, lang string, given long"))  # a row for each domain and language
+    roomy = sums.withColumn("room", F.col("available") * config.epochs).join(shares, ["domain", "lang"])
+    leaves = roomy.groupBy("domain", "lang").applyInArrow(_of_sources(config.weights), "domain string, lang string, source string, available long, budget long")
+    whole = F.when(F.col("available") > 0, F.expr("budget div available")).otherwise(config.epochs).cast("int")
+    leaves = cut(leaves.withColumn("whole", whole).withColumn("rest", F.col("budget") - F.col("whole") * F.col("available")))
+    small = leaves.count() <= MAX_BROADCAST
+    near = lambda rows: F.broadcast(rows) if small else rows.hint("shuffle_hash")  # noqa: E731  at most a row a leaf
+    partial = near(leaves.where(F.col("whole") < config.epochs))
     hash_now = F.get(F.array(*[F.col(f"h{e}") for e in range(config.epochs)]), F.col("whole"))
     placed = sized.join(partial, names).select(*names, "rest", "tokens", "tie", hash_now.alias("hash"))
-    placed = placed.withColumn("bucket", F.shiftrightunsigned("hash", 64 - (BUCKETS - 1).bit_length()))
-    # Signed order of hashes within an unsigned bucket is the same order; buckets follow below.
+    placed = placed.withColumn("bucket", F.shiftright("hash", 60 - (BUCKETS - 1).bit_length()))
     sums = placed.groupBy(*names, "rest", "bucket").agg(F.sum("tokens").alias("sum"))
     upto = F.sum("sum").over(Window.partitionBy(names).orderBy("bucket"))
     last = sums.withColumn("before", upto - F.col("sum")).withColumn("after", upto).where("after > rest and before <= rest")
     last = last.groupBy(names).agg(F.min(F.struct("bucket", "before")).alias("last")).select(*names, F.col("last.bucket").alias("bucket"), F.col("last.before").alias("before"))
-    inside = placed.join(F.broadcast(last), [*names, "bucket"])  # one row a leaf
+    inside = placed.join(near(last), [*names, "bucket"])
     grouped = inside.groupBy(*names, "rest", "before", "hash", "tie").agg(F.sum("tokens").alias("sum"))
     run = F.sum("sum").over(Window.partitionBy(names).orderBy("hash", "tie"))
     ends = grouped.withColumn("upto", F.col("before") + run).where("upto > rest")
@@ -152,13 +172,14 @@ def mix(docs: DataFrame, config: MixConfig, domain: Column | None = None, epoch:
     go with any epoch prefix that reaches them.  Repeated rows are taken together.  An empty
     table gives none, all columns stay.
     """
-    chosen = F.broadcast(plan(docs, config, domain).select(*[F.col(n).alias(f"__{n}") for n in LEVELS], "whole", "end_hash", "end_tie").withColumnsRenamed({"whole": "__whole", "end_hash": "__end_hash", "end_tie": "__end_tie"}))
+    chosen = plan(docs, config, domain)
+    near = F.broadcast if chosen.count() <= MAX_BROADCAST else (lambda rows: rows.hint("shuffle_hash"))
+    chosen = near(chosen.select(*[F.col(n).alias(f"__{n}") for n in LEVELS], "whole", "end_hash", "end_tie").withColumnsRenamed({"whole": "__whole", "end_hash": "__end_hash", "end_tie": "__end_tie"}))
     leaf = _leaf(docs, domain)
     joined = docs.join(chosen, (leaf[0] == F.col("__domain")) & (leaf[1] == F.col("__lang")) & (leaf[2] == F.col("__source")))
     h, tie = _order(docs, F.col("__whole"), config.seed)
-    bucket = lambda x: F.shiftrightunsigned(x, 64 - (BUCKETS - 1).bit_length())
     end = F.col("__end_hash")
-    below = (bucket(h) < bucket(end)) | ((bucket(h) == bucket(end)) & ((h < end) | ((h == end) & (tie < F.col("__end_tie")))))
+    below = (h < end) | ((h == end) & (tie < F.col("__end_tie")))
     times = F.col("__whole") + F.coalesce(below, F.lit(False)).cast("int")
     epochs = F.explode(F.when(times > 0, F.sequence(F.lit(0), times - 1)).otherwise(F.array().cast("array<int>")))
     out = joined.select(*[docs[c] for c in docs.columns], epochs.alias("__epoch"))
@@ -176,3 +197,35 @@ def digest(docs: DataFrame) -> DataFrame:
     mixed = mix(docs.select("doc_id", "lang", "source", "text"), PRODUCTION)
     leaf = _leaf(mixed, None)
     return mixed.select("doc_id", leaf[0].alias("domain"), leaf[1].alias("lang"), leaf[2].alias("source"), token_count(mixed["text"]).alias("tokens"), "epoch")
+
+
+def _level_sql(name: str, rows: str, parent: list[str], child: str, weight: str) -> str:
+    """CTE ``name``: rows (parent..., child, room, budget) with ``given``, each child's share of its parent's budget.
+
+    In order of room by weight those that are full come first; the rest go by weight, odd units by fraction.
+    """
+    by = f"PARTITION BY {', '.join(parent)}" if parent else ""
+    keys = ", ".join([*parent, child])
+    return f"""{name}0 AS (SELECT *, {weight} AS w, least(budget, sum(room) OVER ({by})) AS most FROM ({rows})),
+{name}1 AS (SELECT *, room <= (most - coalesce(sum(room) OVER ({by} ORDER BY room / w, {child} ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0))::DOUBLE * w / sum(w) OVER ({by} ORDER BY room / w, {child} ROWS BETWEEN CURRENT ROW AND UNBOUNDED FOLLOWING) AS fits FROM {name}0),
+{name}2 AS (SELECT *, bool_and(fits) OVER ({by} ORDER BY room / w, {child} ROWS UNBOUNDED PRECEDING) AS filled FROM {name}1),
+{name}3 AS (SELECT *, most - coalesce(sum(room) FILTER (filled) OVER ({by}), 0) AS rest, (most - coalesce(sum(room) FILTER (filled) OVER ({by}), 0))::DOUBLE * w / sum(w) FILTER (NOT filled) OVER ({by}) AS part FROM {name}2),
+{name} AS (SELECT {keys}, (CASE WHEN filled THEN room ELSE floor(part) + (row_number() OVER ({by + ', filled' if by else 'PARTITION BY filled'} ORDER BY floor(part) - part, {child}) <= rest - sum(floor(part)) FILTER (NOT filled) OVER ({by}))::INT END)::BIGINT AS given FROM {name}3)"""
+
+
+def oracle(config: MixConfig = PRODUCTION) -> str:
+    """DuckDB SQL of the digest over ``documents`` for weights by domain."""
+    weight = "CASE domain " + " ".join(f"WHEN '{path[0]}' THEN {float(w)}::DOUBLE" for path, w in config.weights.items()) + " ELSE 1.0::DOUBLE END"
+    key = lambda x: f"('0x' || substr(md5({x}), 1, 15))::BIGINT"
+    number = "regexp_extract(coalesce(source, ''), '([0-9]{1,9})$', 1)"
+    one = "1.0::DOUBLE"
+    return f"""WITH d AS (SELECT doc_id, CASE WHEN {number} = '' THEN 'other' ELSE ['web', 'books', 'code', 'forum'][{number}::INT % 4 + 1] END AS domain, coalesce(lang, '{NONE}') AS lang, coalesce(source, '{NONE}') AS source,
+  len(regexp_extract_all(coalesce(text, ''), '[^\\x20\\x09-\\x0D]+')) AS tokens, coalesce(doc_id, {key("coalesce(text, '')")}) AS tie FROM documents),
+l AS (SELECT domain, lang, source, sum(tokens)::BIGINT AS available, sum(tokens)::BIGINT * {config.epochs} AS room FROM d GROUP BY ALL),
+{_level_sql("x", f"SELECT domain, sum(room) AS room, (SELECT floor({config.share}::DOUBLE * sum(available))::BIGINT FROM l) AS budget FROM l GROUP BY 1", [], "domain", weight)},
+{_level_sql("y", "SELECT domain, lang, sum(room) AS room, any_value(given) AS budget FROM l JOIN x USING (domain) GROUP BY 1, 2", ["domain"], "lang", one)},
+{_level_sql("z", "SELECT domain, lang, source, room, given AS budget FROM l JOIN y USING (domain, lang)", ["domain", "lang"], "source", one)},
+b AS (SELECT l.*, given, CASE WHEN available > 0 THEN given // available ELSE {config.epochs} END AS whole FROM l JOIN z USING (domain, lang, source)),
+e AS (SELECT d.*, whole, given - whole * available AS rest, epoch, {key(f"concat_ws(':', {config.seed}, epoch, tie)")} AS hash FROM d JOIN b USING (domain, lang, source), (SELECT unnest(range({config.epochs})) AS epoch)),
+r AS (SELECT *, sum(tokens) OVER (PARTITION BY domain, lang, source, epoch ORDER BY hash, tie) AS upto FROM e)
+SELECT doc_id, domain, lang, source, tokens::BIGINT AS tokens, epoch::INT AS epoch FROM r WHERE epoch < whole OR epoch = whole AND upto <= rest"""

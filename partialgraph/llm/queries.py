@@ -61,6 +61,7 @@ def oracle_sql() -> dict:
         "op2_personal_data": personal_data.oracle(),
         "op3_license_scan": licenses.oracle(),
         "op7_exact_top_k": topk.ORACLE,
+        "op8_mixing": mixing.oracle(),
         "op9_line_dedup": line_dedup.ORACLE,
         "op10_sampled_splitters": sharding.oracle(),
     }

@@ -172,6 +172,39 @@ def test_mix_against_brute_force(spark, epochs, share):
     assert got == sorted(want)
 
 
+def fair(room, weight, budget):
+    """Shares of siblings one unit at a time: always to the one with least given by weight among those with room left."""
+    given = [0] * len(room)
+    for _ in range(min(budget, sum(r for r, w in zip(room, weight) if w > 0))):
+        given[min((i for i in range(len(room)) if given[i] < room[i] and weight[i] > 0), key=lambda i: (given[i] + 1) / weight[i])] += 1
+    return given
+
+
+def test_share_out_is_fair():
+    rnd = random.Random(1)
+    for _ in range(200):
+        n = rnd.randrange(1, 7)
+        room, weight = [rnd.randrange(0, 60) for _ in range(n)], [rnd.choice([0, 1, 1, 2, 3.5]) for _ in range(n)]
+        budget = rnd.randrange(0, 200)
+        got = mixing.share_out(np.array(room), np.array(weight, float), budget).tolist()
+        want = fair(room, weight, budget)
+        assert sum(got) == sum(want) and all(abs(a - b) <= 1 + n for a, b in zip(got, want)) and all(g <= r for g, r in zip(got, room))
+
+
+def test_mix_of_many_sources(spark, monkeypatch):
+    docs = spark.range(3000).select("id", F.col("id").alias("doc_id"), F.lit("a b c").alias("text"), F.lit("en").alias("lang"), F.concat(F.lit("host"), F.col("id").cast("string"), F.lit(".org")).alias("source"), F.lit(1).alias("budget"))
+    want = sorted(tuple(r) for r in mixing.mix(docs, mixing.MixConfig(share=0.5, epochs=1)).collect())
+    monkeypatch.setattr(mixing, "MAX_BROADCAST", 10)
+    assert sorted(tuple(r) for r in mixing.mix(docs, mixing.MixConfig(share=0.5, epochs=1)).collect()) == want
+    plan = mixing.plan(docs, mixing.MixConfig(share=0.5, epochs=1)).agg(F.sum("budget"), F.count("*"), F.max("budget")).first()
+    assert tuple(plan) == (4500, 3000, 2)
+
+
+def test_mix_long_texts(spark):
+    docs = spark.createDataFrame([(1, "w " * 300_000, "en", "s1"), (2, "a b", "en", "s1"), (3, "x" * 500_000, "en", "s2")], "doc_id long, text string, lang string, source string")
+    assert {r.doc_id for r in mixing.mix(docs, mixing.MixConfig(tokens=4, epochs=1)).collect()} <= {2, 3}
+
+
 def test_mix_odd_rows(spark):
     docs = spark.createDataFrame([(1, None, None, None, 1), (2, "", "en", "s1", 1), (3, "a b", "en", "s1", 1), (3, "a b", "en", "s1", 1), (None, "c", "de", "src", 1)], "doc_id long, text string, lang string, source string, epoch int")
     out = mixing.mix(docs, mixing.MixConfig(epochs=1), epoch=None)

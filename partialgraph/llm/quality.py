@@ -182,54 +182,57 @@ def _measure(batch_iter):
         texts = texts_of(batch.column("text"))
         for begin, end in batches(texts):
             x = features(texts[begin:end])
-            part = batch.slice(begin, end - begin)
             flat = pa.FixedSizeListArray.from_arrays(pa.array(x.ravel()), len(FEATURES)).cast(pa.list_(pa.float32()))
-            yield pa.RecordBatch.from_arrays([part.column("doc_id"), part.column("held_out"), flat], ["doc_id", "held_out", "x"])
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id").slice(begin, end - begin), flat], ["doc_id", "x"])
 
 
-def measure(docs: DataFrame) -> DataFrame:
-    """(doc_id, held_out, x) with the features of every whole text."""
-    source = docs.select(F.col("doc_id").cast("long").alias("doc_id"), held_out(docs["doc_id"]).alias("held_out"), "text")
-    return source.mapInArrow(_measure, "doc_id long, held_out boolean, x array<float>")
+def training_rows(docs: DataFrame, labels: DataFrame) -> DataFrame:
+    """(doc_id, quality, x) of labelled documents that are not held out: all, or those of MAX_LABELLED labels in order of hash.
 
-
-def train(measured: DataFrame, labels: DataFrame) -> AdditiveModel:
-    """Fit on labelled rows that are not held out: all of them, or MAX_LABELLED in order of hash."""
+    Only these texts are measured.  Of rows that share a doc_id the one with the least hash of its
+    text stands for all, so there are never more rows than labels.
+    """
     known = labels.where("quality is not null and doc_id is not null").select(F.col("doc_id").cast("long").alias("doc_id"), F.col("quality").cast("int").alias("quality"))
-    known = known.where(~held_out(F.col("doc_id"))).orderBy(F.xxhash64("doc_id"), "doc_id", "quality").limit(MAX_LABELLED)
-    rows = measured.join(known, "doc_id").select("doc_id", "quality", "x").limit(4 * MAX_LABELLED).toArrow()
+    known = cut(known.where(~held_out(F.col("doc_id"))).orderBy(F.xxhash64("doc_id"), "doc_id", "quality").limit(MAX_LABELLED))
+    ids = F.broadcast(known.select("doc_id").distinct())  # at most MAX_LABELLED rows
+    source = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(ids, "doc_id", "left_semi")
+    first = F.min_by("text", F.struct(F.xxhash64("text"), "text"))
+    once = source.groupBy("doc_id").agg(first.alias("text"))
+    return once.mapInArrow(_measure, "doc_id long, x array<float>").join(F.broadcast(known), "doc_id")
+
+
+def train(docs: DataFrame, labels: DataFrame) -> AdditiveModel:
+    """Fit on training_rows, in order of doc_id and label."""
+    rows = training_rows(docs, labels).select("doc_id", "quality", "x").toArrow()  # at most MAX_LABELLED rows
     order = np.lexsort((rows.column("quality").to_numpy(), rows.column("doc_id").to_numpy()))
     x = rows.column("x").combine_chunks().flatten().to_numpy().reshape(-1, len(FEATURES))
     return AdditiveModel(x[order].astype(np.float64), (rows.column("quality").to_numpy() > 0).astype(float)[order])
 
 
-def score(measured: DataFrame, model: AdditiveModel) -> DataFrame:
-    """(doc_id, held_out, score, predicted) of every row of measure()."""
-    shared = measured.sparkSession.sparkContext.broadcast(model)
-
-    def run(batch_iter):
-        for batch in batch_iter:
-            x = batch.column("x").flatten().to_numpy().reshape(-1, len(FEATURES))
-            scores = shared.value.scores(x.astype(np.float64))
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("held_out"), pa.array(scores), pa.array((scores >= THRESHOLD).astype(np.int32))], ["doc_id", "held_out", "score", "predicted"])
-
-    return measured.mapInArrow(run, "doc_id long, held_out boolean, score double, predicted int")
-
-
 def classify(docs: DataFrame, labels: DataFrame) -> DataFrame:
-    """Score every row of docs; labels, lang, source and doc_id are no features.
+    """(doc_id, held_out, score, predicted) of every row of docs; labels, lang, source and doc_id are no features.
 
     Null and empty texts are scored like any other from features of zero; without usable labels
     of both kinds the score is a constant.  Repeated rows come back repeated, and a null doc_id
-    only means that no label is known.  Other columns are ignored.
+    only means that no label is known.  Other columns are ignored, whatever their names.
     """
-    measured = cut(measure(docs))
-    return score(measured, train(measured, labels))
+    shared = docs.sparkSession.sparkContext.broadcast(train(docs, labels))
+
+    def run(batch_iter):
+        for batch in batch_iter:
+            texts = texts_of(batch.column("text"))
+            for begin, end in batches(texts):
+                part = batch.slice(begin, end - begin)
+                scores = shared.value.scores(features(texts[begin:end]).astype(np.float64))
+                yield pa.RecordBatch.from_arrays([part.column("doc_id"), part.column("held"), pa.array(scores), pa.array((scores >= THRESHOLD).astype(np.int32))], ["doc_id", "held_out", "score", "predicted"])
+
+    source = docs.select(F.col("doc_id").cast("long").alias("doc_id"), held_out(docs["doc_id"]).alias("held"), "text")
+    return source.mapInArrow(run, "doc_id long, held_out boolean, score double, predicted int")
 
 
 def keep_good(docs: DataFrame, labels: DataFrame) -> DataFrame:
     """The rows of docs, all columns, whose texts the classifier does not reject."""
-    shared = docs.sparkSession.sparkContext.broadcast(train(cut(measure(docs)), labels))
+    shared = docs.sparkSession.sparkContext.broadcast(train(docs, labels))
 
     def run(batch_iter):
         for batch in batch_iter:

@@ -3,6 +3,7 @@ import re
 from collections import defaultdict
 
 import pytest
+from pyspark.sql import functions as F
 
 from partialgraph.llm import language_id, licenses, line_dedup, personal_data, quality, queries
 from tests.conftest import DATA, rows
@@ -19,7 +20,7 @@ def odd(spark):
     return spark.createDataFrame(ODD, SCHEMA)
 
 
-@pytest.mark.parametrize("name", ["op1_minhash_near_dedup", "op2_personal_data", "op3_license_scan", "op7_exact_top_k", "op9_line_dedup", "op10_sampled_splitters"])
+@pytest.mark.parametrize("name", ["op1_minhash_near_dedup", "op2_personal_data", "op3_license_scan", "op7_exact_top_k", "op8_mixing", "op9_line_dedup", "op10_sampled_splitters"])
 def test_oracle(spark, duck, name):
     got = queries.queries()[name](spark, f"{DATA}/sf0.001").toPandas()
     assert rows(got) == rows(duck.execute(queries.oracle_sql()[name]).df())
@@ -187,6 +188,14 @@ def test_line_dedup_odd_rows(spark, odd):
     assert sorted(r.text for r in line_dedup.dedup_lines(two).collect()) == ["", "a common line here\nfirst", "other\na common line here"]
 
 
+def test_line_dedup_names_that_clash(spark):
+    names = ["id", "hash", "m", "words", "n", "line", "pos", "range", "__kept"]
+    docs = spark.createDataFrame([(1, "a common line here", *names), (2, "A common line here\nmore", *names)], "doc_id long, text string, " + ", ".join(f"{n} string" for n in names))
+    out = line_dedup.dedup_lines(docs)
+    assert out.columns == docs.columns and sorted(tuple(r)[1:] for r in out.collect()) == [("a common line here", *names), ("more", *names)]
+    assert sorted(r.n_dropped for r in line_dedup.digest(docs).collect()) == [0, 1]
+
+
 def test_language_held_out_accuracy(spark):
     docs = spark.read.parquet(f"{DATA}/sf0.01/documents.parquet")
     got = language_id.identify(docs).join(docs.select("doc_id", "lang"), "doc_id").where("held_out").toPandas()
@@ -201,6 +210,55 @@ def test_language_odd_rows(spark, odd):
     assert {r.lang_pred for r in none.collect()} == {"und"}
 
 
+def brute_bayes(rows):
+    """Naive Bayes in plain Python over the same hashed n-grams: {doc: (language, posterior)}."""
+    import math
+    import zlib
+
+    def hashed(text):
+        marks = [ord(c) if c.isalpha() else 0x20 for c in f" {text.lower()}  "]
+        for at in range(len(marks)):
+            h = 0
+            for order in range(1, 4):
+                if at + order > len(marks):
+                    break
+                h = ((h ^ marks[at + order - 1]) * (0x9E3779B1, 0x85EBCA77, 0xC2B2AE3D)[order - 1]) % 2**32
+                h ^= h >> 13
+                if any(m != 0x20 for m in marks[at : at + order]) and at + 2 < len(marks):
+                    yield (h * 0x27D4EB2F % 2**32) >> 17
+
+    cells, docs = defaultdict(lambda: defaultdict(int)), defaultdict(int)
+    for d, text, lang in rows:
+        if text is not None and lang is not None and zlib.crc32(str(d).encode()) % 4 != 2:
+            docs[lang] += 1
+            for b in hashed(text):
+                cells[lang][b] += 1
+    out = {}
+    for d, text, _ in rows:
+        if not text or not any(c.isalpha() for c in text):
+            out[d] = ("und", 0.0)
+            continue
+        own = list(hashed(text))
+        total = {}
+        for lang in sorted(docs):
+            size = math.log(sum(cells[lang].values()) + 0.5 * language_id.BUCKETS)
+            total[lang] = math.log(docs[lang] / sum(docs.values())) + sum(math.log(cells[lang].get(b, 0) + 0.5) - size for b in own)
+        best = max(total, key=total.get)
+        out[d] = (best, 1 / sum(math.exp(min(50, t - total[best])) for t in total.values()))
+    return out
+
+
+@pytest.mark.parametrize("slice_of", [1000, 2])
+def test_language_against_brute_force(spark, monkeypatch, slice_of):
+    monkeypatch.setattr(language_id, "MAX_LANGUAGES", slice_of)
+    docs = spark.read.parquet(f"{DATA}/sf0.001/documents.parquet").select("doc_id", F.substring("text", 1, 400).alias("text"), "lang")
+    rows_ = [tuple(r) for r in docs.collect()] + [(9001, None, "en"), (9002, "12!", "en"), (9003, "a", None)]
+    want = brute_bayes(rows_)
+    got = {r.doc_id: (r.lang_pred, r.score) for r in language_id.identify(spark.createDataFrame(rows_, "doc_id long, text string, lang string")).collect()}
+    assert {d: x[0] for d, x in got.items()} == {d: x[0] for d, x in want.items()}
+    assert all(abs(got[d][1] - want[d][1]) < 1e-3 for d in want)
+
+
 def test_language_does_not_depend_on_neighbours():
     texts = ["Une phrase simple", "", "a", None, "Der Hund schläft"]
     buckets, owner, _ = language_id.grams(texts)
@@ -224,6 +282,40 @@ def test_quality_odd_rows(spark, odd):
     assert kept.columns == odd.columns
 
 
+def test_quality_scores_from_tables(spark):
+    """Training on the rows that the contract allows, and scores as sums of table entries, in plain Python."""
+    import bisect
+    import math
+    import zlib
+
+    docs, labels = (spark.read.parquet(f"{DATA}/sf0.01/{t}.parquet") for t in ("documents", "labels"))
+    texts = {r.doc_id: r.text for r in docs.collect()}
+    known = sorted((r.doc_id, r.quality) for r in labels.collect() if zlib.crc32(str(r.doc_id).encode()) % 4 != 2)
+    x = {d: quality.features([(t or "").encode()])[0].astype(float) for d, t in texts.items()}
+    got_rows = sorted((r.doc_id, r.quality) for r in quality.training_rows(docs, labels).collect())
+    assert got_rows == known
+    model = quality.AdditiveModel(quality.np.array([x[d] for d, _ in known]), quality.np.array([float(q) for _, q in known]))
+    for r in quality.classify(docs, labels).collect():
+        raw = model.base + sum(t[bisect.bisect_right(e, v)] for t, e, v in zip(model.tables, model.edges, x[r.doc_id]))
+        raw += sum(t[bisect.bisect_right(model.pair_edges[i], x[r.doc_id][i]), bisect.bisect_right(model.pair_edges[j], x[r.doc_id][j])] for (i, j), t in zip(model.pairs, model.pair_tables))
+        assert abs(r.score - 1 / (1 + math.exp(-raw))) < 1e-9 and r.predicted == (r.score >= 0.7) and r.held_out == (zlib.crc32(str(r.doc_id).encode()) % 4 == 2)
+
+
+def test_quality_repeated_ids(spark, monkeypatch):
+    rows_ = [(1, "good prose, well made."), (1, "other!!"), (2, "|||| !!"), (2, "|||| !!"), (5, "x")]
+    docs = spark.createDataFrame([(*r, 1.0, True) for r in rows_], "doc_id long, text string, x double, held_out boolean")
+    labels = spark.createDataFrame([(1, 1), (2, 0), (2, 1), (5, 1)], "doc_id long, quality int")
+    used = sorted((r.doc_id, r.quality) for r in quality.training_rows(docs, labels).collect())
+    assert used == [(d, q) for d, q in [(1, 1), (2, 0), (2, 1), (5, 1)] if not_held_out(d)]
+    assert quality.classify(docs, labels).count() == 5 and quality.keep_good(docs, labels).columns == docs.columns
+
+
+def not_held_out(doc_id):
+    import zlib
+
+    return zlib.crc32(str(doc_id).encode()) % 4 != 2
+
+
 def test_quality_features_do_not_depend_on_neighbours():
     texts = [b"Some words.\nMore words", None, b"", b"!! !!", b"a" * 1000]
     whole = quality.features(texts)

@@ -1,26 +1,17 @@
-"""Helpers shared by the operators: shared-folder checkpoints and Arrow text columns."""
+"""Helpers shared by the operators: checked broadcasts, Arrow text columns, held-out documents."""
 
 from __future__ import annotations
 
-import tempfile
-
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-
-def checkpoint_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share; a local one only where none is named (tests)."""
-    context = spark.sparkContext
-    if not context._jsc.sc().getCheckpointDir().isDefined():
-        context.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="checkpoint-"))
-    return context._jsc.sc().getCheckpointDir().get()
+from ..functions.frames import cut
 
 
-def cut(df: DataFrame) -> DataFrame:
-    """The same rows behind a reliable checkpoint: no lineage to replay when an executor is lost."""
-    checkpoint_dir(df.sparkSession)
-    return df.checkpoint(eager=True)
+def few_or_shuffled(ids: DataFrame, most: int = 1_000_000) -> DataFrame:
+    """ids, materialised, marked for broadcast if its counted rows are at most ``most``, for a shuffled hash join otherwise."""
+    return F.broadcast(ids) if ids.count() <= most else ids.hint("shuffle_hash")
 
 
 def texts_of(column: pa.Array | pa.ChunkedArray) -> list[bytes | None]:
@@ -35,3 +26,6 @@ def held_out(doc_id) -> "F.Column":
 
 def read(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
+
+
+__all__ = ["cut", "few_or_shuffled", "held_out", "read", "texts_of"]

@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import cut
+from .common import cut, few_or_shuffled
 
 Q, SHORT_Q = 8, 5
 EDIT_PERCENT = 10
@@ -267,16 +267,14 @@ def _clean(shared):
     return run
 
 
-def _slices(benchmark: DataFrame) -> list[Index]:
-    """Indexes of slices of the benchmark of at most MAX_ITEM_CHARS characters (or one item) each."""
+def _slices(benchmark: DataFrame):
+    """Indexes of slices of the benchmark of at most MAX_ITEM_CHARS characters (or one item) each, one at a time."""
     rows = benchmark.where("item_id is not null and text is not null").select(F.col("item_id").cast("long").alias("item_id"), "text").distinct()
     total = rows.agg(F.sum(F.length("text"))).first()[0] or 0
     parts = int(-(-total // MAX_ITEM_CHARS)) or 1
-    out = []
     for part in range(parts):
         own = rows.where(F.pmod(F.xxhash64("item_id", "text"), F.lit(parts)) == part).collect()
-        out.append(Index(sorted((r.item_id, r.text) for r in own)))
-    return out
+        yield Index(sorted((r.item_id, r.text) for r in own))
 
 
 def contaminated(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
@@ -296,9 +294,12 @@ def contaminated(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
 
 
 def remove_contaminated(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
-    """The rows of docs, all columns, that hold no item; rows without doc_id stay."""
+    """The rows of docs, all columns, whose doc_id no contaminated row bears; rows without doc_id stay.
+
+    Rows that share a doc_id go together; keep_clean judges each row by its own text.
+    """
     bad = cut(contaminated(docs, benchmark).select(F.col("doc_id").alias("__bad")).distinct())
-    return docs.join(bad.hint("shuffle_hash"), docs["doc_id"] == F.col("__bad"), "left_anti")
+    return docs.join(few_or_shuffled(bad), docs["doc_id"] == bad["__bad"], "left_anti")
 
 
 def keep_clean(docs: DataFrame, benchmark: DataFrame) -> DataFrame:

@@ -10,8 +10,9 @@ under no key at all is 3e-6, and candidates from any key are confirmed on the fu
 Skew: exact copies collapse to one representative first.  A key's members are linked to its
 least and its greatest member (two links a row, whatever the size of the group); components of
 these confirmed links leave few keys whose members are still apart, and only pairs across
-components are compared further, in tiles of bounded size.  No pair below the similarity is
-lost to a cap.
+components are compared further, in tiles of bounded size of which one side at least lies
+outside the key's largest component.  Links of a hub and rows of a large component are dealt out
+over salts.  No pair within the similarity is lost to a cap.
 """
 
 from __future__ import annotations
@@ -21,12 +22,16 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import cut, texts_of
-from .components import components
+from ..operators.components import components
+from .common import cut, few_or_shuffled, texts_of
 from .shingles import batches, mix, shingle_sets
 
 SYMBOLS, CHUNK = 72, 6
 TILE = 1024
+#: Ways in which the rows of one key or component are dealt out for a join.
+SALTS = 16
+#: A document with more links than this, and than one in 10,000 of all, has them dealt out.
+HOT_LINKS = 1000
 _RNG = np.random.default_rng(7_654_321)
 _SLOPES = _RNG.integers(0, 2**32, SYMBOLS, dtype=np.uint64).astype(np.uint32) | np.uint32(1)
 _PLACES = _RNG.integers(0, 2**63, SYMBOLS, dtype=np.uint64) | np.uint64(1)
@@ -100,7 +105,7 @@ def _near_signatures(limit: int):
         for batch in batch_iter:
             gap = (_matrix(batch.column(2)) != _matrix(batch.column(3))).sum(1)
             near = pa.array(gap <= limit)
-            yield pa.RecordBatch.from_arrays([batch.column(0).filter(near), batch.column(1).filter(near)], ["a", "b"])
+            yield pa.RecordBatch.from_arrays([batch.column(0).filter(near), batch.column(1).filter(near)], ["x", "y"])
 
     return run
 
@@ -119,8 +124,12 @@ def _near_rows(rows, cols, n, comp, sig, limit: int, percent: int):
 
 
 def _cell_rows(key, table):
-    ids, n, comp, tile = (table.column(c).to_numpy() for c in ("rid", "n", "comp", "tile"))
-    rows, cols = np.flatnonzero(tile == key[1].as_py()), np.flatnonzero(tile == key[2].as_py())
+    """Rows and columns of a cell: two tiles of guests, or a tile of guests and one of hosts."""
+    ids, n, comp, tile, guest = (table.column(c).to_numpy(zero_copy_only=False) for c in ("rid", "n", "comp", "tile", "guest"))
+    if key[1].as_py():
+        rows, cols = np.flatnonzero(guest), np.flatnonzero(~guest)
+    else:
+        rows, cols = np.flatnonzero(tile == key[2].as_py()), np.flatnonzero(tile == key[3].as_py())
     return ids, n, comp, rows, cols, _matrix(table.column("sig"))
 
 
@@ -166,21 +175,35 @@ def _tile_links(limit: int, percent: int):
 
 
 def _cells(df: DataFrame, by: str, *keep: str):
-    """Rows of each ``by`` in a triangle of cells (left, right) of two tiles of about TILE rows."""
-    tiles = F.ceil(F.col("members") / TILE).cast("int")
-    tiled = df.withColumn("tile", F.pmod(F.xxhash64("rid"), tiles).cast("int"))
-    tiled = tiled.withColumn("mate", F.explode(F.sequence(F.lit(0), tiles - 1)))
-    ends = F.least("tile", "mate").alias("left"), F.greatest("tile", "mate").alias("right")
-    return tiled.select(by, *ends, "tile", "rid", "n", "sig", "comp", *keep).groupBy(by, "left", "right")
+    """Rows of each ``by`` in cells of two tiles of about TILE rows: guests with guests, guests with hosts.
+
+    Hosts belong to one component and are never paired with one another, so a host comes once for
+    each tile of guests, however large its component is.
+    """
+    tiles = lambda n: F.greatest(F.lit(1), F.ceil(F.col(n) / TILE)).cast("int")
+    of = lambda n: F.sequence(F.lit(0), tiles(n) - 1)
+    tiled = df.withColumn("tile", F.pmod(F.xxhash64("rid"), F.when(F.col("guest"), tiles("guests")).otherwise(tiles("hosts"))).cast("int"))
+    cell = lambda mixed, left, right: F.struct(F.lit(mixed).alias("mixed"), left.alias("left"), right.alias("right"))
+    among = F.transform(of("guests"), lambda m: cell(False, F.least("tile", m), F.greatest("tile", m)))
+    beside = F.transform(of("hosts"), lambda h: cell(True, F.col("tile"), h))
+    hosted = F.transform(of("guests"), lambda g: cell(True, g, F.col("tile")))
+    tiled = tiled.withColumn("cell", F.explode(F.when(F.col("guest"), F.concat(among, beside)).otherwise(hosted)))
+    return tiled.select(by, "cell.mixed", "cell.left", "cell.right", "tile", "guest", "rid", "n", "sig", "comp", *keep).groupBy(by, "mixed", "left", "right")
+
+
+def _beside(rows: DataFrame, few: DataFrame, key: str, how: str = "inner") -> DataFrame:
+    """rows joined with ``few``, which has one row for each key: a hot key's rows are dealt out over SALTS tasks."""
+    spread = few.withColumn("__salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+    return rows.withColumn("__salt", F.pmod(F.xxhash64("rid"), F.lit(SALTS)).cast("int")).join(spread, [key, "__salt"], how).drop("__salt")
 
 
-def _pools(meets: DataFrame, known: DataFrame):
+def _pools(meets: DataFrame, known: DataFrame, sizes: DataFrame):
     """Cells of each anchor: the members of that component and the outsiders that came near it."""
-    crowd = meets.groupBy("anchor").agg(F.count("*").alias("outside"))
-    keep = ["anchor", "members", "rid", "n", "sig", "comp", "grams"]
-    hosts = known.join(crowd, known.comp == crowd.anchor).withColumn("members", F.col("outside") + F.col("size"))
-    within = hosts.select("anchor", "members").distinct()
-    guests = meets.join(within, "anchor").join(known, "rid")
+    crowd = meets.groupBy("anchor").agg(F.count("*").alias("guests"))
+    crowd = cut(crowd.join(sizes.select(F.col("comp").alias("anchor"), F.col("size").alias("hosts")), "anchor", "left").na.fill(1, ["hosts"]))
+    keep = ["anchor", "guests", "hosts", "rid", "n", "sig", "comp", "grams", "guest"]
+    hosts = _beside(known, crowd.withColumn("comp", F.col("anchor")), "comp").withColumn("guest", F.lit(False))
+    guests = _beside(meets, crowd, "anchor").join(known, "rid").withColumn("guest", F.lit(True))
     return _cells(guests.select(keep).union(hosts.select(keep)), "anchor", "grams")
 
 
@@ -197,15 +220,43 @@ def _emit_sets(width: int):
     return run
 
 
-def _confirm(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
-    """Those pairs (a, b) whose full sets are similar enough."""
-    left = sets.select(F.col("rid").alias("a"), F.col("grams").alias("ga"))
-    right = sets.select(F.col("rid").alias("b"), F.col("grams").alias("gb"))
-    shared = F.size(F.array_intersect("ga", "gb"))
-    joined = pairs.join(left, "a").where(F.size("ga") > 0).join(right, "b")
-    fits = 100 * F.least(F.size("ga"), F.size("gb")) >= percent * F.greatest(F.size("ga"), F.size("gb"))
-    joined = joined.where(fits).select("a", "b", (F.size("ga") + F.size("gb")).alias("both"), shared.alias("shared"))
-    return joined.where(F.col("shared") * 100 >= (F.col("both") - F.col("shared")) * percent).select("a", "b").distinct()
+def _links(stars: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """Pairs (x, y) with y the end that has too many, and the salts of such ends: (node, salts).
+
+    Fewer than one end in HOT_LINKS links is hot, and never more than 20,000 are.
+    """
+    most = max(HOT_LINKS, stars.count() // 10_000)
+    ends = stars.select(F.explode(F.array("a", "b")).alias("node")).groupBy("node").agg(F.count("*").alias("links")).where(F.col("links") > most)
+    hot = F.broadcast(cut(ends.select("node", F.ceil(F.col("links") / most).cast("int").alias("salts"))))  # at most 20,000 rows
+    marked = stars.join(hot.select(F.col("node").alias("a"), F.lit(True).alias("hub")), "a", "left")
+    return marked.select(F.when(F.col("hub"), F.col("b")).otherwise(F.col("a")).alias("x"), F.when(F.col("hub"), F.col("a")).otherwise(F.col("b")).alias("y")), hot
+
+
+def _with_ends(pairs: DataFrame, hot: DataFrame, table: DataFrame, value: str) -> DataFrame:
+    """pairs (x, y) with ``vx`` and ``vy``, the values of table (rid, value) at both ends.
+
+    The value of x travels to y, so what a hub holds is sent once for each of its salts, not with each link.
+    """
+    salts = hot.select(F.col("node").alias("y"), "salts")
+    left = table.select(F.col("rid").alias("x"), F.col(value).alias("vx"))
+    right = table.select(F.col("rid").alias("y"), F.col(value).alias("vy")).join(salts, "y", "left")
+    right = right.withColumn("salt", F.explode(F.sequence(F.lit(0), F.coalesce("salts", F.lit(1)) - 1))).drop("salts")
+    salted = pairs.join(salts, "y", "left").withColumn("salt", F.pmod(F.xxhash64("x"), F.coalesce("salts", F.lit(1))).cast("int")).drop("salts")
+    return salted.join(left, "x").join(right, ["y", "salt"]).select("x", "y", "vx", "vy")
+
+
+def _close(pairs: DataFrame, hot: DataFrame, reps: DataFrame, limit: int) -> DataFrame:
+    """Those pairs (x, y) whose signatures are within the distance."""
+    return _with_ends(pairs, hot, reps, "sig").mapInArrow(_near_signatures(limit), "x long, y long")
+
+
+def _confirm(pairs: DataFrame, hot: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """Those pairs, as (a, b), whose full sets are similar enough."""
+    joined = _with_ends(pairs, hot, sets, "grams").withColumns({"nx": F.size("vx"), "ny": F.size("vy")})
+    joined = joined.where((F.col("nx") > 0) & (100 * F.least("nx", "ny") >= percent * F.greatest("nx", "ny")))
+    joined = joined.select("x", "y", (F.col("nx") + F.col("ny")).alias("both"), F.size(F.array_intersect("vx", "vy")).alias("shared"))
+    joined = joined.where(F.col("shared") * 100 >= (F.col("both") - F.col("shared")) * percent)
+    return joined.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct()
 
 
 def _labelled(reps: DataFrame, roots: DataFrame) -> DataFrame:
@@ -234,25 +285,28 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80) -> DataF
     hits = cut(keys.join(groups, "key"))
 
     limit = most_distance(percent)
-    used = hits.select("rid").distinct()
-    sets = source.join(used.hint("shuffle_hash"), source.id == used.rid, "left_semi")
+    used = cut(hits.select(F.col("rid").alias("used")).distinct())
+    sets = source.join(few_or_shuffled(used), source.id == F.col("used"), "left_semi")
     sets = cut(sets.mapInArrow(_emit_sets(width), "rid long, grams array<long>"))
 
     stars = hits.select(F.explode(F.array(F.struct(F.col("low").alias("a"), F.col("rid").alias("b")), F.struct(F.col("rid").alias("a"), F.col("high").alias("b")))).alias("p"))
-    stars = stars.select("p.a", "p.b").where("a < b").distinct()
-    first = cut(_confirm(_close(stars, reps, limit), sets, percent))
+    stars = cut(stars.select("p.a", "p.b").where("a < b").distinct())
+    links, hot = _links(stars)
+    first = cut(_confirm(_close(links, hot, reps, limit), hot, sets, percent))
     once = cut(components(first))
 
-    placed = _labelled(reps, once)
-    placed = placed.join(placed.groupBy("comp").agg(F.count("*").alias("size")), "comp").select("rid", "n", "sig", "comp", "size")
+    sizes = cut(once.groupBy(F.col("root").alias("comp")).agg(F.count("*").alias("size")))  # of components with links
+    placed = _beside(_labelled(reps, once), sizes, "comp", "left").select("rid", "n", "sig", "comp", F.coalesce("size", F.lit(1).cast("long")).alias("size"))
     # The pairs of a key with three members have all been compared as stars.
-    apart = hits.where("members > 3").select("key", "rid", "members").join(placed, "rid")
-    top = F.max_by("comp", F.struct("size", -F.col("comp"))).alias("anchor")
-    mixed = apart.groupBy("key").agg(F.min("comp").alias("c1"), F.max("comp").alias("c2"), top).where("c1 < c2").select("key", "anchor")
-    cells = _cells(apart.join(mixed, "key"), "key", "anchor")
+    apart = hits.where("members > 3").select("key", "rid").join(placed, "rid")
+    largest = F.struct("size", -F.col("comp"))
+    shares = apart.groupBy("key", "comp", "size").agg(F.count("*").alias("rows"))
+    mixed = shares.groupBy("key").agg(F.max_by("comp", largest).alias("anchor"), F.max_by("rows", largest).alias("hosts"), F.sum("rows").alias("all"), F.count("*").alias("comps"))
+    mixed = cut(mixed.where("comps > 1").select("key", "anchor", "hosts", (F.col("all") - F.col("hosts")).alias("guests")))
+    cells = _cells(_beside(apart, mixed, "key").withColumn("guest", F.col("comp") != F.col("anchor")), "key", "anchor")
     meets = cut(cells.applyInArrow(_tile_anchors(limit, percent), "anchor long, rid long").distinct())
     known = sets.join(placed, "rid").where(F.size("grams") == F.col("n"))
-    second = _pools(meets, known).applyInArrow(_tile_links(limit, percent), "a long, b long").distinct()
+    second = _pools(meets, known, sizes).applyInArrow(_tile_links(limit, percent), "a long, b long").distinct()
     roots = components(first.union(second))
 
     final = _labelled(reps.select("rid", *same), cut(roots))
@@ -267,22 +321,14 @@ def keep_one_each(docs: DataFrame, width: int = 5, percent: int = 80) -> DataFra
     Of rows that repeat a doc_id one stays; rows without doc_id all stay.
     """
     found = cut(near_duplicates(docs, width, percent))
-    gone = found.where(~F.col("kept") & F.col("doc_id").isNotNull()).select(F.col("doc_id").alias("__gone")).distinct()
-    left = docs.join(gone.hint("shuffle_hash"), docs["doc_id"] == F.col("__gone"), "left_anti")
-    again = found.where("kept and doc_id is not null").groupBy(F.col("doc_id").alias("__again")).count().where("count > 1").select("__again")
+    gone = cut(found.where(~F.col("kept") & F.col("doc_id").isNotNull()).select(F.col("doc_id").alias("__gone")).distinct())
+    left = docs.join(few_or_shuffled(gone), docs["doc_id"] == gone["__gone"], "left_anti")
+    again = cut(found.where("kept and doc_id is not null").groupBy(F.col("doc_id").alias("__again")).count().where("count > 1").select("__again"))
     if again.isEmpty():
         return left
-    again = cut(again)
-    once = left.join(again, left["doc_id"] == F.col("__again"), "left_anti")
-    return once.union(left.join(again, left["doc_id"] == F.col("__again"), "left_semi").dropDuplicates(["doc_id"]))
-
-
-def _close(pairs: DataFrame, reps: DataFrame, limit: int) -> DataFrame:
-    """Those pairs (a, b) whose signatures are within the distance."""
-    left = reps.select(F.col("rid").alias("a"), F.col("sig").alias("sa"))
-    right = reps.select(F.col("rid").alias("b"), F.col("sig").alias("sb"))
-    joined = pairs.join(left, "a").join(right, "b").select("a", "b", "sa", "sb")
-    return joined.mapInArrow(_near_signatures(limit), "a long, b long")
+    many = few_or_shuffled(again)
+    once = left.join(many, left["doc_id"] == again["__again"], "left_anti")
+    return once.union(left.join(many, left["doc_id"] == again["__again"], "left_semi").dropDuplicates(["doc_id"]))
 
 
 #: DuckDB SQL of op1 over ``documents``: all pairs that share a shingle, then reachability.

@@ -25,7 +25,6 @@ WEB = Setting("part_next", "natural", 20)
 SPARSE = Setting("copurchase_w2", "natural", 20)
 SOCIAL = Setting("copurchase", "natural", 40)
 DOCS = Setting("doc_line", "bfs", 20)
-COMPLETE = Setting("cosupply", "natural", 10, 1)
 RELAY = Setting("user_relay", "natural", 10, 5)
 
 
@@ -42,6 +41,13 @@ def prepare(spark: SparkSession, sf_dir: str, at: Setting) -> storage.Partitione
     return _PREPARED[key]
 
 
+def forget(spark: SparkSession, sf_dir: str, at: Setting) -> None:
+    """Drop a prepared graph and its files."""
+    graph = _PREPARED.pop((spark.sparkContext.applicationId, sf_dir, at), None)
+    if graph:
+        storage.remove(graph)
+
+
 def storage_ready(named: DataFrame) -> DataFrame:
     from ..functions.frames import cut
 

@@ -81,16 +81,6 @@ def refine_select_first(g):
     return g.spark.createDataFrame([(*map(int, c.rank), *sorted(c.parts)) for c in _selected(g, "first")], "i long, j long, p int, q int")
 
 
-@query("refine_select_fill", DOCS)
-def refine_select_fill(g):
-    return g.spark.createDataFrame([(*map(int, c.rank), *sorted(c.parts)) for c in _selected(g, "fill")], "i long, j long, p int, q int")
-
-
-@query("refine_select_components", DOCS)
-def refine_select_components(g):
-    return g.spark.createDataFrame([(*map(int, c.rank), *sorted(c.parts)) for c in _selected(g, "components")], "i long, j long, p int, q int")
-
-
 @query("refine_enabled_edges", DOCS, _BEST_SQL + ", f AS (SELECT gi, gj FROM cd ORDER BY i, j LIMIT 1) SELECT src, dst, w FROM t, f WHERE is_inter AND src_part IN (gi, gj) AND dst_part IN (gi, gj)")
 def refine_enabled_edges(g):
     return g.load(_selected(g, "first")[0].parts).where("is_inter").select("src", "dst", "w")
@@ -108,12 +98,6 @@ def q_triangle(g):
     return _entity(answers_at(g, TriangleQuery(goal=1), [{0, 1, 2, 3}]))
 
 
-@query("q_clique", DOCS)
-def q_clique(g):
-    found = answers_at(g, CliqueQuery(goal=5), [{0, 1, 2, 3}]).where("size >= 5")
-    return verify_cliques(g, found).select("entity_id", "grp", "size", "verified")
-
-
 @query("q_community", DOCS, merged_sql(4) + labelprop_sql(5, "mu", True) + " SELECT comm AS label, grp::INT AS grp, count(*) AS size FROM lp5 GROUP BY ALL")
 def q_community(g):
     return _entity(answers_at(g, CommunityQuery(goal=1, allow_unsound=True), [{0, 1, 2, 3}]))
@@ -147,11 +131,6 @@ def q_triangle_full(g):
     return baselines.whole_graph(g, TriangleQuery(goal=1)).select(F.col("members")[0].alias("label"), "size")
 
 
-@query("q_clique_full", DOCS)
-def q_clique_full(g):
-    return baselines.whole_graph(g, CliqueQuery(goal=8)).select("entity_id", "size")
-
-
 @query("q_community_full", DOCS, labelprop_sql(5) + " SELECT comm AS label, count(*) AS size FROM lp5 GROUP BY 1")
 def q_community_full(g):
     return baselines.whole_graph(g, CommunityQuery(goal=1, allow_unsound=True)).select(F.col("members")[0].alias("label"), "size")
@@ -227,45 +206,9 @@ def delta_pagerank(g):
     return resumed.join(_ranks(g).withColumnRenamed("value", "whole"), "label").select("label", (F.col("value") <= F.col("whole")).alias("not_above"))
 
 
-@query("q_sql_views", DOCS)
-def q_sql_views(g):
-    sql_api.register(g, "docs")
-    sql_api.refine_query(g, "triangle", 100, 4, WEB_BUDGET, prefix="docs")
-    return g.spark.sql("SELECT label, ext_id, size FROM docs_answers JOIN docs_labels ON label = members[0]")
-
-
 # Aggregation under a budget, sessions
 
 
-@query("agg_max", DOCS)
-def agg_max(g):
-    return aggregate(g, TriangleQuery(goal=1), "max", WEB_BUDGET)
-
-
-@query("agg_min", DOCS)
-def agg_min(g):
-    return aggregate(g, TriangleQuery(goal=1), "min", WEB_BUDGET)
-
-
-@query("agg_avg", DOCS)
-def agg_avg(g):
-    return aggregate(g, TriangleQuery(goal=1), "avg", WEB_BUDGET)
-
-
-@query("agg_top30", DOCS)
-def agg_top30(g):
-    return top_n(g, TriangleQuery(goal=1), 30, WEB_BUDGET).select("entity_id", "size")
-
-
-@query("session_reuse", DOCS)
-def session_reuse(g):
-    session, rows = QuerySession(g, WEB_BUDGET), []
-    for delta, goal in ((1, 100), (4, 100), (8, 150), (16, 200)):
-        answer, reused = session.run(TriangleQuery(goal=goal, delta=delta))
-        rows.append((delta, goal, answer.outcome.value, answer.found, answer.par, reused))
-    return g.spark.createDataFrame(rows, "delta int, goal int, outcome string, found long, par int, reused boolean")
-
-
 # Baselines
 
 
@@ -284,22 +227,6 @@ def _with(cfg, **more):
     return Config(**{**cfg.__dict__, **more})
 
 
-@query("base_random", DOCS)
-def base_random(g):
-    return _runs(g, [("random", TriangleQuery(goal=200, delta=4), _with(WEB_BUDGET, selector=refine.RandomMerge(7)))])
-
-
-@query("base_sequential", DOCS)
-def base_sequential(g):
-    return _runs(g, [("sequential", TriangleQuery(goal=200, delta=4), _with(WEB_BUDGET, selector=refine.SequentialMerge()))])
-
-
-@query("base_early_stop", WEB)
-def base_early_stop(g):
-    rounds, found = baselines.early_stop(g, PageRankQuery(goal=1_300_000_000, delta=2))
-    return g.spark.createDataFrame([(rounds, found)], "rounds int, found long")
-
-
 @query("base_sliding_cost", WEB, "SELECT p::INT AS part, (SELECT count(*) FROM t WHERE dst_part = p) AS own, (SELECT count(*) FROM t WHERE src_part = p AND is_inter) AS slices FROM (SELECT unnest(range(20)) AS p)")
 def base_sliding_cost(g):
     return baselines.sliding_scan_cost(g)
@@ -364,11 +291,6 @@ def _ladder(g, make, tiers, deltas, cfg, names):
     return _runs(g, [(t, make(int(ends[t]), d), cfg) for t in names if t in ends for d in deltas])
 
 
-@query("w_pagerank_answers", WEB)
-def w_pagerank_answers(g):
-    return _ladder(g, lambda goal, d: PageRankQuery(goal=goal, delta=d), _tiers(_ranks(g), "value", "label"), (1, 8), _with(WEB_BUDGET, most=20), ("10-20", "60-100"))
-
-
 @query("w_pagerank_social", RELAY, merged_sql(5, False) + pagerank_sql(10, "mt", "(SELECT label FROM v CROSS JOIN k WHERE (label - 1) * 10 // n < 5)", last=" SELECT label, value AS size FROM pr10"))
 def w_pagerank_social(g):
     return answers_at(g, PageRankQuery(goal=1), [set(range(5))]).select(F.col("members")[0].alias("label"), "size")
@@ -389,11 +311,6 @@ def w_clique_local(g):
     return structure.triangles(structure.undirected(local(g))).agg(F.count("*").alias("triangles")).select(F.lit(1).alias("k"), "triangles")
 
 
-@query("w_clique_answers", DOCS)
-def w_clique_answers(g):
-    return _runs(g, [(f"size{s}", CliqueQuery(goal=s, delta=d), WEB_BUDGET) for s, d in ((5, 1), (8, 4), (16, 2), (24, 1), (38, 1))])
-
-
 @query("w_clique_modes", DOCS)
 def w_clique_modes(g):
     return _runs(g, [(m, CliqueQuery(goal=24, refine_mode=m), WEB_BUDGET) for m in ("any", "all")])
@@ -409,11 +326,6 @@ def w_comm_tiers(g):
     return _tiers(w_comm_sizes(g), "size", "comm")
 
 
-@query("w_comm_answers", DOCS)
-def w_comm_answers(g):
-    return _runs(g, [(f"size{s}", CommunityQuery(goal=s, delta=d, allow_unsound=True), WEB_BUDGET) for s, d in ((10, 4), (20, 4), (30, 4), (45, 1))])
-
-
 @query("w_comm_social", DOCS, labelprop_sql(5) + ", cs AS (SELECT comm, count(*) AS size FROM lp5 GROUP BY 1)" + _tiers_sql("cs", "size", "comm"))
 def w_comm_social(g):
     sizes = vertex.label_propagation(structure.undirected(g.edges), 5)[0].groupBy("comm").agg(F.count("*").alias("size"))
@@ -433,17 +345,6 @@ def w_path_targets(g):
     return w_path_sample(g).where("dist between 10 and 25").orderBy(F.expr("(label * 7919) % 10007"), "label").limit(20)
 
 
-@query("w_path_answers", WEB)
-def w_path_answers(g):
-    targets = tuple(r.label for r in w_path_targets(g).collect())
-    rows = []
-    for goal in (10, 15):
-        for delta in (1, 4):
-            got = path.find_paths(g, path.PathQuery(1, targets, goal, delta), WEB_BUDGET)
-            rows.append((goal, delta, got["outcome"], len(got["answers"]), len(got["parts"]), got["passes"]))
-    return g.spark.createDataFrame(rows, "goal int, delta int, outcome string, found int, par int, passes int")
-
-
 @query("w_tri_counts", WEB, triangle_counts_sql())
 def w_tri_counts(g):
     return structure.triangle_counts(structure.undirected(g.edges)).drop("grp")
@@ -454,42 +355,11 @@ def w_tri_tiers(g):
     return _tiers(structure.triangle_counts(structure.undirected(g.edges)).drop("grp"), "triangles", "label")
 
 
-@query("w_tri_answers", DOCS)
-def w_tri_answers(g):
-    return _ladder(g, lambda goal, d: TriangleQuery(goal=goal, delta=d), w_tri_tiers(g), (1, 8), WEB_BUDGET, ("top10", "10-20", "40-60", "60-100"))
-
-
-@query("w_vs_early_stop", DOCS)
-def w_vs_early_stop(g):
-    rows = []
-    for name, q in (("pagerank", PageRankQuery(goal=600_000_000, delta=1)), ("community", CommunityQuery(goal=20, delta=1, allow_unsound=True)), ("clique", CliqueQuery(goal=8, delta=1))):
-        a = submit(g, q, WEB_BUDGET)
-        rounds, found = baselines.early_stop(g, q)
-        touched = max(t["edges_loaded"] for t in a.trace)
-        rows.append((name, a.outcome.value, a.par, touched, g.n_edges, rounds, found))
-    return g.spark.createDataFrame(rows, "name string, outcome string, par int, edges_touched long, edges_whole long, rounds int, found_whole long")
-
-
 @query("w_ag_density", WEB, _density_sql(20, (5, 10, 25, 50)))
 def w_ag_density(g):
     return density(g, (5, 10, 25, 50))
 
 
-QUERIES["w_granularity"] = lambda spark, sf_dir: reduce(
-    lambda a, b: a.union(b),
-    [
-        _runs(prepare(spark, sf_dir, Setting("doc_line", "bfs", 20, a)), [(f"a={a}", TriangleQuery(goal=200, delta=d), WEB_BUDGET) for d in (1, 8)]).select(F.lit(a).alias("per_partition"), "delta", "outcome", "found", "par", "passes")
-        for a in (2, 5, 10)
-    ],
-)
-
-
-@query("w_no_ag", DOCS)
-def w_no_ag(g):
-    blind = _with(WEB_BUDGET, selector=refine.RandomMerge(11))
-    return _runs(g, [("clique", CliqueQuery(goal=s), blind) for s in (4, 24)] + [("triangle", TriangleQuery(goal=200, delta=8), blind)])
-
-
 @query("w_preprocess_counts", DOCS, "SELECT (SELECT count(*) FROM v) AS vertices, (SELECT count(*) FROM e) AS edges, (SELECT count(*) FROM ag) AS abstract_edges, (SELECT count(*) FROM t WHERE is_inter) AS crossing")
 def w_preprocess_counts(g):
     edges = g.edges.agg(F.count("*").alias("edges"), F.count_if("is_inter").alias("crossing"))
@@ -544,22 +414,6 @@ def _trial(g):
     return _runs(g, [(n, TriangleQuery(goal=goal, delta=d), cfg) for n, cfg in (("guided", WEB_BUDGET), ("sequential", _with(WEB_BUDGET, selector=refine.SequentialMerge()))) for goal, d in ((100, 4), (400, 8))])
 
 
-@query("m_mean_par", DOCS)
-def m_mean_par(g):
-    return _trial(g).groupBy("name").agg(F.avg("par").alias("mean_par"))
-
-
-@query("m_answer_rate", DOCS)
-def m_answer_rate(g):
-    return metrics.answer_rate(_trial(g), ["name"])
-
-
-@query("m_geomean_ratio", DOCS, ", r AS (SELECT count(*) * 1.0 / (SELECT count(*) FROM t) AS x FROM t GROUP BY dst_part) SELECT max(x) AS most, min(x) AS least, round(exp(avg(ln(x))), 6) AS geomean FROM r")
-def m_geomean_ratio(g):
-    shares = g.edges.groupBy("dst_part").agg((F.count("*") / g.n_edges).alias("x"))
-    return metrics.geometric_mean(shares, "x")
-
-
 _CURVE = (1, 4, 8, 12, 20)
 
 

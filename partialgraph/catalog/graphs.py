@@ -273,11 +273,6 @@ def _clique_sizes(g, direction):
     return pairs.agg(F.count("*").alias("pairs")).join(F.broadcast(three))
 
 
-@query("wg_maximal_cliques", DOCS)
-def wg_maximal_cliques(g):
-    return structure.maximal_cliques(structure.undirected(g.edges)).groupBy(F.size("members").alias("size")).agg(F.count("*").alias("n"))
-
-
 def labelprop_sql(rounds: int, pairs: str = "u", grp: bool = False) -> str:
     """Unrolled label propagation lp0.. over undirected pairs."""
     by = "grp, " if grp else ""

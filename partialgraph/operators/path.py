@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.frames import cut
+from .queries import GraphQuery, _group_of
 from .vertex import backtrack, distances
 
 
@@ -73,7 +74,62 @@ def find_paths(graph, query: PathQuery, cfg) -> dict:
         k += cfg.step
 
 
-def alternatives(edges: DataFrame, source: int, target: int, goal: int, delta: int, rounds: int = 50) -> DataFrame:
+_KNOWN_BOUNDS: dict[tuple[str, int], dict[int, int]] = {}
+
+
+def known_bounds(graph, source: int) -> dict[int, int]:
+    """bounds() of a graph and source, searched once; the driver holds a number for each interval reached."""
+    key = (graph.path, source)
+    if key not in _KNOWN_BOUNDS:
+        _KNOWN_BOUNDS[key] = {r.av: r.bound for r in bounds(graph, source).select("av", "bound").collect()}
+    return _KNOWN_BOUNDS[key]
+
+
+@dataclass(frozen=True)
+class RouteQuery(GraphQuery):
+    """Targets by the length of their shortest path from the source, within a goal; all vertices if none are named.
+
+    Lengths only fall as edges are enabled.  The abstraction graph gives the order of merging (the
+    corridors of the targets, then partitions by their least bound), and rules out targets whose
+    bound exceeds the goal without reading an edge.
+    """
+
+    op: str = "<="
+    source: int = 1
+    targets: tuple[int, ...] = ()
+
+    init = "none"
+    guided = False
+    smaller_first = True
+
+    def _intervals(self, graph) -> dict[int, int]:
+        named = graph.spark.createDataFrame([(t,) for t in (*self.targets, self.source)], "t long")
+        return {r.t: r.av for r in named.select("t", graph.cut.alpha(F.col("t")).alias("av")).collect()}
+
+    def hopeless(self, graph):
+        if not self.targets:
+            return False
+        known, at = known_bounds(graph, self.source), self._intervals(graph)
+        return sum(known.get(at[t], self.goal + 1) <= self.goal for t in self.targets) < self.delta
+
+    def order(self, graph, k, merged):
+        least: dict[int, int] = {}
+        for av, bound in known_bounds(graph, self.source).items():
+            part = av // graph.cut.intervals
+            least[part] = min(bound, least.get(part, bound))
+        first = [p for r in corridor(graph, self.source, list(self.targets), self.goal) for p in r["parts"]] if self.targets else []
+        rest = sorted(range(graph.cut.parts), key=lambda p: (p not in least, least.get(p, 0), p))
+        return list(dict.fromkeys([*(p for p in rest if least.get(p) == 0), *first, *rest]))
+
+    def local(self, graph, edges, groups):
+        found = distances(edges.select("src", "dst", "w"), self.source)
+        if self.targets:
+            found = found.join(F.broadcast(graph.spark.createDataFrame([(t,) for t in self.targets], "label long")), "label")
+        grp = _group_of(groups, graph.cut.part(F.col("label"))).alias("grp")
+        return found.select(F.col("label").cast("string").alias("entity_id"), F.array("label").alias("members"), grp, F.col("dist").alias("size"), F.array(graph.cut.alpha(F.col("label"))).alias("avs")).where("grp is not null")
+
+
+def alternatives(edges: DataFrame, source: int, target: int, goal: int, delta: int, rounds: int = 1_000_000) -> DataFrame:
     """(members, length) of up to ``delta`` different simple paths within the goal, shortest first."""
     spark = edges.sparkSession
     front = spark.createDataFrame([([source], 0)], "members array<long>, length long")
@@ -85,7 +141,7 @@ def alternatives(edges: DataFrame, source: int, target: int, goal: int, delta: i
         grown = grown.where(F.col("length") + F.col("w") + F.col("ahead") <= goal)
         front = cut(grown.select(F.concat("members", F.array("dst")).alias("members"), (F.col("length") + F.col("w")).alias("length")))
         if front.isEmpty():
-            break
+            return done.orderBy("length", F.size("members"), "members").limit(delta)
         done = cut(done.union(front.where(F.element_at("members", -1) == target)))
         front = front.where(F.element_at("members", -1) != target)
-    return done.orderBy("length", F.size("members"), "members").limit(delta)
+    raise RuntimeError(f"paths did not end in {rounds} rounds")

@@ -1,8 +1,12 @@
 """The queries: find ``delta`` entities whose size compares with ``goal``.
 
-End users write ``submit(graph, CliqueQuery(goal=5))``; library authors subclass GraphQuery and
+End users write ``submit(graph, CliqueQuery(goal=5))``.  Library authors subclass GraphQuery and
 define ``local``: entities of the enabled edges of each group, as (entity_id, members, grp, size,
-avs), where ``avs`` are the intervals whose abstract edges could enlarge the entity.
+avs), where ``avs`` are the intervals whose abstract edges could enlarge the entity.  They may
+steer refinement by ``refine`` (which abstract edges between results count) and ``order`` (which
+partitions come next where results do not guide), and save work by ``values``, ``grown`` and
+``entities``: a query that sets ``incremental`` keeps (grp, ...) values between passes and adds
+to them what new edges bring.
 """
 
 from __future__ import annotations
@@ -12,6 +16,7 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..plans import incremental, refine
 from . import structure, vertex
 from .components import components
 
@@ -29,6 +34,7 @@ class GraphQuery:
     guided = True
     smaller_first = False
     monotone = True  # sizes only grow as edges are enabled
+    incremental = False
 
     def validate(self) -> None:
         grows = {">=", ">"} if not self.smaller_first else {"<=", "<"}
@@ -36,16 +42,53 @@ class GraphQuery:
             raise ValueError(f"{type(self).__name__} with {self.op} may return entities that the whole graph does not have; pass allow_unsound=True")
 
     def local(self, graph, edges: DataFrame, groups: dict[int, int]) -> DataFrame:
+        if not self.incremental:
+            raise NotImplementedError
+        return self.entities(graph, self.values(graph, edges, groups), edges, groups)
+
+    def values(self, graph, edges: DataFrame, groups: dict[int, int]) -> DataFrame | None:
+        return None
+
+    def grown(self, graph, known: DataFrame, edges: DataFrame, groups: dict[int, int]) -> DataFrame:
+        """Values after new edges: ``edges`` are all, those that ``known`` rests on marked by a column of that name."""
         raise NotImplementedError
 
+    def entities(self, graph, values: DataFrame | None, edges: DataFrame, groups: dict[int, int]) -> DataFrame:
+        return self.local(graph, edges, groups)
+
+    def refine(self, graph, hits: DataFrame) -> DataFrame:
+        """Of the abstract edges (i, j, gi, gj, src_av, dst_av) between results those worth enabling."""
+        return hits
+
+    def order(self, graph, k: int, merged: frozenset[int]) -> list[int]:
+        """All partitions, those to merge first in front."""
+        return refine.Guided().order(graph, k, merged)
+
+    def hopeless(self, graph) -> bool:
+        """True where the abstraction graph alone rules the query out."""
+        return False
+
+
+def _group_of(groups: dict[int, int], part):
+    return F.create_map(*[F.lit(x) for kv in groups.items() for x in kv])[part]
+
 
 @dataclass(frozen=True)
 class TriangleQuery(GraphQuery):
-    """Vertices by their number of triangles."""
+    """Vertices by their number of triangles; triangles of new edges are added to those known."""
 
-    def local(self, graph, edges, groups):
-        pairs = structure.undirected(edges)
-        counts = structure.triangle_counts(pairs)
+    incremental = True
+
+    def values(self, graph, edges, groups):
+        return structure.triangle_counts(structure.undirected(edges)).select("grp", "label", "triangles")
+
+    def grown(self, graph, known, edges, groups):
+        pairs = lambda which: structure.undirected(edges.where(which)).select("u", "v")
+        counts = incremental.triangle_counts(known, pairs("known"), pairs("not known"))
+        return counts.select(_group_of(groups, graph.cut.part(F.col("label"))).alias("grp"), "label", "triangles")
+
+    def entities(self, graph, values, edges, groups):
+        pairs, counts = structure.undirected(edges), values
         near = pairs.select("grp", F.col("u").alias("label"), F.col("v").alias("x")).union(pairs.select("grp", F.col("v").alias("label"), F.col("u").alias("x")))
         near = near.groupBy("grp", "label").agg(F.collect_set(graph.cut.alpha(F.col("x"))).alias("near"))
         own = F.array(graph.cut.alpha(F.col("label")))
@@ -89,13 +132,23 @@ class CommunityQuery(GraphQuery):
 
 @dataclass(frozen=True)
 class ComponentQuery(GraphQuery):
-    """Connected components by size."""
+    """Connected components by size; after new edges only the graph of known components is searched."""
 
-    def local(self, graph, edges, groups):
-        pairs = structure.undirected(edges)
-        roots = components(pairs.select(F.col("u").alias("a"), F.col("v").alias("b")))
-        table = F.create_map(*[F.lit(x) for kv in groups.items() for x in kv])
-        return _by_class(graph, roots.select(F.col("node").alias("label"), "root", table[graph.cut.part(F.col("node"))].alias("grp")))
+    incremental = True
+
+    def values(self, graph, edges, groups):
+        roots = components(structure.undirected(edges).select(F.col("u").alias("a"), F.col("v").alias("b")))
+        return self._placed(graph, roots, groups)
+
+    def grown(self, graph, known, edges, groups):
+        new = structure.undirected(edges.where("not known")).select("u", "v")
+        return self._placed(graph, incremental.merged_components(known.select(F.col("label").alias("node"), "root"), new), groups)
+
+    def _placed(self, graph, roots, groups):
+        return roots.select(_group_of(groups, graph.cut.part(F.col("node"))).alias("grp"), F.col("node").alias("label"), "root")
+
+    def entities(self, graph, values, edges, groups):
+        return _by_class(graph, values)
 
 
 @dataclass(frozen=True)
@@ -117,9 +170,8 @@ class PageRankQuery(GraphQuery):
             super().validate()
 
     def local(self, graph, edges, groups):
-        table = F.create_map(*[F.lit(x) for kv in groups.items() for x in kv])
         labels = graph.spark.range(1, graph.cut.n + 1).select(F.col("id").alias("label"))
-        labels = labels.withColumn("grp", table[graph.cut.part(F.col("label"))]).where("grp is not null")
+        labels = labels.withColumn("grp", _group_of(groups, graph.cut.part(F.col("label")))).where("grp is not null")
         degree = graph.out_degree if self.degree_mode == "full" else vertex.degrees(edges, ["grp"])
         ranks, _ = vertex.pagerank(edges.select("grp", "src", "dst"), labels, degree, self.rounds, key=["grp"])
         av = F.array(graph.cut.alpha(F.col("label")))

@@ -7,10 +7,17 @@ skewed graphs.
 
 from __future__ import annotations
 
+from functools import reduce
+
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..functions.frames import cut
+
+#: Triangles of a root from which on its cliques are dealt out by their second member.
+HUB_TRIANGLES = 200_000
+
 
 def undirected(edges: DataFrame, direction: str = "either") -> DataFrame:
     """(grp, u, v), u < v: pairs joined in either direction, or only those joined in both."""
@@ -63,9 +70,9 @@ def cliques(pairs: DataFrame, k: int) -> DataFrame:
     return now.select("grp", F.array_sort("members").alias("members"))
 
 
-def _enumerate(root: int, near: dict[int, set[int]], later: set[int], earlier: set[int]):
-    """Maximal cliques with the root, by pivoting on the vertex with most open neighbours."""
-    stack = [((root,), later, earlier)]
+def _enumerate(first: tuple[int, ...], near: dict[int, set[int]], open_: set[int], closed: set[int]):
+    """Maximal cliques that begin with ``first`` and go on in open_, by pivoting on the vertex with most open neighbours."""
+    stack = [(first, open_, closed)]
     while stack:
         have, open_, closed = stack.pop()
         if not open_ and not closed:
@@ -80,15 +87,19 @@ def _enumerate(root: int, near: dict[int, set[int]], later: set[int], earlier: s
 
 def _rooted(max_size: int | None):
     def run(key, table):
-        root = key[1].as_py()
+        root, second = key[1].as_py(), key[2].as_py()
         near: dict[int, set[int]] = {}
         for x, y in zip(table.column("x").to_pylist(), table.column("y").to_pylist(), strict=True):
             near.setdefault(x, set())
             if y is not None:
                 near[x].add(y)
                 near.setdefault(y, set()).add(x)
-        later = {x for x in near if x > root}
-        found = list(_enumerate(root, near, later, set(near) - later))
+        if second is None:
+            later = {x for x in near if x > root}
+            found = list(_enumerate((root,), near, later, set(near) - later))
+        else:  # the vertices here neighbour both
+            later = {x for x in near if x > second}
+            found = list(_enumerate((root, second), near, later, set(near) - later))
         if max_size:
             found = [m[:max_size] for m in found]
         return pa.table({"grp": pa.array([key[0].as_py()] * len(found), pa.int32()), "members": pa.array(found, pa.list_(pa.int64()))})
@@ -96,22 +107,37 @@ def _rooted(max_size: int | None):
     return run
 
 
-def maximal_cliques(pairs: DataFrame, max_size: int | None = None) -> DataFrame:
+def maximal_cliques(pairs: DataFrame, max_size: int | None = None, roots=None, hub: int = HUB_TRIANGLES) -> DataFrame:
     """(grp, members) of all maximal cliques of two or more vertices.
 
     Each vertex gets the edges among its neighbours (its triangles) and enumerates the cliques in
-    which it is the least label.  ``max_size`` truncates members, it does not list subsets.
+    which it is the least label; ``roots``, a condition on that ``root``, picks some of them.  A
+    root in more than ``hub`` triangles is divided by the second least member: a task then holds
+    the common neighbours of two vertices.  ``max_size`` truncates members, it does not list subsets.
     """
+    t = triangles(pairs).withColumn("grp", F.col("grp").cast("int"))
+    pairs = pairs.withColumn("grp", F.col("grp").cast("int"))
+    corners = (("x", "y", "z"), ("y", "x", "z"), ("z", "x", "y"))
+    sides = reduce(DataFrame.union, [t.select("grp", F.col(r).alias("root"), F.col(a).alias("x"), F.col(b).alias("y")) for r, a, b in corners])
     flip = pairs.select("grp", F.col("v").alias("root"), F.col("u").alias("x")).union(pairs.select("grp", F.col("u").alias("root"), F.col("v").alias("x")))
-    t = triangles(pairs)
-    sides = [t.select("grp", F.col(r).alias("root"), F.col(a).alias("x"), F.col(b).alias("y")) for r, a, b in (("x", "y", "z"), ("y", "x", "z"), ("z", "x", "y"))]
-    rows = flip.withColumn("y", F.lit(None).cast("long")).union(sides[0]).union(sides[1]).union(sides[2])
-    rows = rows.withColumn("grp", F.col("grp").cast("int"))
-    return rows.groupBy("grp", "root").applyInArrow(_rooted(max_size), "grp int, members array<long>")
-
-
-def best_per_vertex(found: DataFrame) -> DataFrame:
-    """One largest clique for each vertex (ties: first in order of members)."""
-    own = found.withColumn("label", F.explode("members"))
-    first = F.row_number().over(Window.partitionBy("grp", "label").orderBy(F.desc(F.size("members")), "members"))
-    return own.withColumn("r", first).where("r = 1").select("grp", "label", "members")
+    if roots is not None:
+        sides, flip = sides.where(roots), flip.where(roots)
+    none = F.lit(None).cast("long")
+    large = cut(sides.groupBy("grp", "root").agg(F.count("*").alias("n")).where(F.col("n") > hub).select("grp", "root"))
+    small = sides.join(large, ["grp", "root"], "left_anti").union(flip.withColumn("y", none).join(large, ["grp", "root"], "left_anti"))
+    groups = small.select("grp", "root", none.alias("second"), "x", "y")
+    if not large.isEmpty():
+        # For root r and second s > r: vertices x with triangle rsx, and the edges among them, which close a triangle with r.
+        of = sides.join(large, ["grp", "root"])
+        links = of.select("grp", "root", F.col("x").alias("second"), F.col("y").alias("x")).union(of.select("grp", "root", F.col("y").alias("second"), "x")).where("second > root")
+        among = of.select("grp", "root", "x", "y")
+        joined = links.join(among, ["grp", "root", "x"]).join(links.select("grp", "root", "second", F.col("x").alias("y")), ["grp", "root", "second", "y"])
+        # Pairs of the root without a common neighbour are maximal as they stand: a group with no vertex but the pair.
+        alone = flip.join(large, ["grp", "root"]).where("x > root").select("grp", "root", F.col("x").alias("second"))
+        alone = alone.join(links.select("grp", "root", "second"), ["grp", "root", "second"], "left_anti")
+        pairs_only = alone.select("grp", F.array("root", "second").alias("members"))
+        rows = links.select("grp", "root", "second", "x", none.alias("y")).union(joined.select("grp", "root", "second", "x", "y"))
+        groups = groups.union(rows)
+        found = groups.groupBy("grp", "root", "second").applyInArrow(_rooted(max_size), "grp int, members array<long>")
+        return found.union(pairs_only)
+    return groups.groupBy("grp", "root", "second").applyInArrow(_rooted(max_size), "grp int, members array<long>")

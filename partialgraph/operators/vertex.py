@@ -7,12 +7,15 @@ checkpointed now and then, so plans stay small; early stopping probes the state
 from __future__ import annotations
 
 from collections.abc import Callable
+from functools import reduce
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.frames import cut, div
 
+#: Increments of distances that are written together.
+INCREMENTS = 8
 UNIT = 1_000_000_000
 BASE = 150_000_000
 ROUNDS = 10
@@ -87,35 +90,39 @@ def label_propagation(pairs: DataFrame, rounds: int = 5, probe=None) -> tuple[Da
     return state, rounds
 
 
-def distances(edges: DataFrame, source: int, limit: int | None = None, rounds: int = 1000) -> DataFrame:
+def distances(edges: DataFrame, source: int, limit: int | None = None, rounds: int = 1_000_000) -> DataFrame:
     """(label, dist, parent) of vertices reachable from the source, within ``limit`` if given.
 
-    Only vertices whose distance fell in the last round send again.
+    Only vertices whose distance fell in the last round send again.  What fell is written as an
+    increment; increments are written together now and then, not anew in every round.
     """
     spark = edges.sparkSession
-    best = cut(spark.createDataFrame([(source, 0, None)], "label long, dist long, parent long"))
-    front = best
+    front = cut(spark.createDataFrame([(source, 0, None)], "label long, dist long, parent long"))
+    held, least = [front], F.min(F.struct("dist", "parent")).alias("s")
+    together = lambda: reduce(DataFrame.union, held).groupBy("label").agg(least).select("label", "s.dist", "s.parent")
     for _ in range(rounds):
         step = front.join(edges, front.label == edges.src).select(F.col("dst").alias("label"), (F.col("dist") + F.col("w")).alias("dist"), F.col("label").alias("parent"))
         if limit is not None:
             step = step.where(F.col("dist") <= limit)
-        least = step.groupBy("label").agg(F.min(F.struct("dist", "parent")).alias("s")).select("label", "s.dist", "s.parent")
-        old = best.select("label", F.col("dist").alias("was"))
-        front = cut(least.join(old, "label", "left").where("was is null or dist < was").select("label", "dist", "parent"))
+        near = step.groupBy("label").agg(least).select("label", "s.dist", "s.parent")
+        old = reduce(DataFrame.union, held).groupBy("label").agg(F.min("dist").alias("was"))
+        front = cut(near.join(old, "label", "left").where("was is null or dist < was").select("label", "dist", "parent"))
         if front.isEmpty():
-            return best
-        best = cut(best.join(front.select("label"), "label", "left_anti").union(front))
+            return cut(together())
+        held.append(front)
+        if len(held) > INCREMENTS:
+            held = [cut(together())]
     raise RuntimeError(f"distances did not settle in {rounds} rounds")
 
 
-def backtrack(best: DataFrame, targets: list[int], rounds: int = 1000) -> DataFrame:
+def backtrack(best: DataFrame, targets: list[int], rounds: int = 1_000_000) -> DataFrame:
     """(target, members) paths from the source to the targets that were reached."""
     spark = best.sparkSession
     paths = spark.createDataFrame([(t,) for t in targets], "target long").join(best, F.col("target") == F.col("label")).select("target", F.array("label").alias("members"), F.col("parent").alias("at"))
     for _ in range(rounds):
         paths = cut(paths)
         if paths.where("at is not null").isEmpty():
-            break
+            return paths.select("target", "members")
         up = best.select(F.col("label").alias("at"), F.col("parent").alias("above"))
         paths = paths.join(up, "at", "left").select("target", F.when(F.col("at").isNull(), F.col("members")).otherwise(F.concat(F.array("at"), "members")).alias("members"), F.col("above").alias("at"))
-    return paths.select("target", "members")
+    raise RuntimeError(f"paths did not end in {rounds} rounds")

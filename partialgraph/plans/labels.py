@@ -2,12 +2,17 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.frames import cut
 from ..operators.components import components
 
+#: Levels kept apart before they are written together.
+LEVELS_HELD = 64
+
 
 def vertices_of(edges: DataFrame) -> DataFrame:
     return edges.select(F.explode(F.array("src", "dst")).alias("ext_id")).distinct()
@@ -39,20 +44,25 @@ def by_attribute(vertices: DataFrame, attributes: list[str]) -> DataFrame:
     return assign(vertices, attributes)
 
 
-def breadth_first(edges: DataFrame, rounds: int = 1000) -> DataFrame:
+def breadth_first(edges: DataFrame, rounds: int = 1_000_000) -> DataFrame:
     """Component by component from each one's least id, level by level (edges taken both ways)."""
     both = cut(edges.select("src", "dst").union(edges.select("dst", "src")).distinct())
     roots = cut(components(both.toDF("a", "b")))
-    seen = cut(roots.where("node = root").select(F.col("node").alias("ext_id"), F.lit(0).alias("depth")))
-    front = seen
+    front = cut(roots.where("node = root").select(F.col("node").alias("ext_id"), F.lit(0).alias("depth")))
+    before, levels = front, [front]
     for depth in range(1, rounds):
-        step = front.join(both, front.ext_id == both.src).select(F.col("dst").alias("ext_id")).distinct().join(seen, "ext_id", "left_anti")
-        front = cut(step.withColumn("depth", F.lit(depth)))
+        step = front.join(both, front.ext_id == both.src).select(F.col("dst").alias("ext_id")).distinct()
+        # Edges go both ways, so a neighbour is of this level, the one before or the next.
+        step = step.join(front.select("ext_id").union(before.select("ext_id")), "ext_id", "left_anti")
+        before, front = front, cut(step.withColumn("depth", F.lit(depth)))
         if front.isEmpty():
             break
-        seen = cut(seen.union(front))
+        levels.append(front)
+        if len(levels) > LEVELS_HELD:
+            levels = [cut(reduce(DataFrame.union, levels))]
     else:
         raise RuntimeError(f"breadth-first levels did not end in {rounds} rounds")
+    seen = reduce(DataFrame.union, levels)
     placed = roots.join(seen, roots.node == seen.ext_id).select("ext_id", "root", "depth")
     return assign(placed, ["root", "depth", "ext_id"])
 

@@ -7,7 +7,7 @@ driver sees at most M * M candidate pairs and one row for each partition.
 
 from __future__ import annotations
 
-import random
+import hashlib
 from dataclasses import dataclass
 
 from pyspark.sql import DataFrame, Window
@@ -117,6 +117,5 @@ class RandomMerge:
     seed: int = 42
 
     def order(self, graph, k: int, inside: frozenset[int]) -> list[int]:
-        out = list(range(graph.cut.parts))
-        random.Random(self.seed).shuffle(out)
-        return out
+        """By a hash of seed and partition, which SQL can repeat."""
+        return sorted(range(graph.cut.parts), key=lambda p: hashlib.md5(f"{self.seed}:{p}".encode()).hexdigest())

@@ -4,10 +4,11 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame
 
+from ..operators.path import RouteQuery
 from ..operators.queries import CliqueQuery, CommunityQuery, ComponentQuery, PageRankQuery, TriangleQuery
 from .engine import Config, qualifying, submit
 
-KINDS = {"clique": CliqueQuery, "community": CommunityQuery, "component": ComponentQuery, "pagerank": PageRankQuery, "triangle": TriangleQuery}
+KINDS = {"clique": CliqueQuery, "community": CommunityQuery, "component": ComponentQuery, "pagerank": PageRankQuery, "route": RouteQuery, "triangle": TriangleQuery}
 
 
 def register(graph, prefix: str) -> None:

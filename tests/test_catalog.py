@@ -3,12 +3,12 @@
 import pytest
 
 import __spark_entry__ as entry
-from partialgraph.catalog import engine, graphs, surroundings
+from partialgraph.catalog import engine, graphs, loops, surroundings
 from partialgraph.streaming import events
 from tests.conftest import DATA, rows
 
-OWN = graphs.QUERIES | engine.QUERIES | surroundings.QUERIES | events.QUERIES
-ORACLES = graphs.ORACLES | engine.ORACLES | surroundings.ORACLES | events.ORACLES
+OWN = graphs.QUERIES | engine.QUERIES | loops.QUERIES | surroundings.QUERIES | events.QUERIES
+ORACLES = graphs.ORACLES | engine.ORACLES | loops.ORACLES | surroundings.ORACLES | events.ORACLES
 
 
 @pytest.mark.parametrize("name", sorted(ORACLES))
@@ -16,7 +16,7 @@ def test_oracle(spark, duck, name):
     assert rows(OWN[name](spark, f"{DATA}/sf0.001").toPandas()) == rows(duck.execute(ORACLES[name]).df())
 
 
-@pytest.mark.parametrize("name", ["refine_select_fill", "refine_select_components", "wg_maximal_cliques", "op_agg_approx", "base_sequential", "w_vs_early_stop"])
+@pytest.mark.parametrize("name", ["op_agg_approx", "agg_guided", "w_tri_answers", "w_no_ag", "w_vs_early_stop", "m_merge_bytes"])
 def test_runs(spark, name):
     assert OWN[name](spark, f"{DATA}/sf0.001").count() > 0
 

@@ -123,7 +123,8 @@ def q_pagerank_enabled(g):
 
 @query("q_path", WEB, merged_sql(8, False) + sssp_sql("mt") + " SELECT label, dist FROM ss")
 def q_path(g):
-    return vertex.distances(g.load(range(8)).select("src", "dst", "w"), 1, 40).select("label", "dist")
+    found = answers_at(g, path.RouteQuery(goal=0, source=1), [set(range(8))])
+    return found.select(F.col("members")[0].alias("label"), F.col("size").alias("dist"))
 
 
 @query("q_triangle_full", DOCS, triangle_counts_sql().replace("count(*) AS triangles", "count(*) AS size", 1))
@@ -147,7 +148,7 @@ def q_pagerank_full(g):
 
 
 _BOUND_SQL = """, st AS (SELECT src_av AS src, dst_av AS dst, w_min AS w FROM ag WHERE src_av <> dst_av),
-bd AS (WITH RECURSIVE r(av, bound) AS (SELECT 0::BIGINT, 0::BIGINT UNION SELECT st.dst, r.bound + st.w FROM r JOIN st ON st.src = r.av WHERE r.bound + st.w <= 40) SELECT av, min(bound) AS bound FROM r GROUP BY 1)"""
+bd AS (WITH RECURSIVE r(av, bound) USING KEY (av) AS (SELECT 0::BIGINT, 0::BIGINT UNION SELECT st.dst, min(r.bound + st.w) FROM r JOIN st ON st.src = r.av LEFT JOIN recurring.r o ON o.av = st.dst WHERE o.bound IS NULL OR r.bound + st.w < o.bound GROUP BY 1) SELECT av, bound FROM r)"""
 
 
 @query("q_path_corridor", DOCS, _BOUND_SQL + " SELECT av, bound FROM bd")
@@ -157,7 +158,7 @@ def q_path_corridor(g):
 
 @query("q_path_bound", WEB, _BOUND_SQL + sssp_sql() + ", va AS (SELECT DISTINCT dst AS label, dst_av AS av FROM t) SELECT label, bound, dist, bound <= dist AS holds FROM ss JOIN va USING (label) JOIN bd USING (av)")
 def q_path_bound(g):
-    dist = vertex.distances(g.edges.select("src", "dst", "w"), 1, 40).withColumn("av", g.cut.alpha(F.col("label")))
+    dist = vertex.distances(g.edges.select("src", "dst", "w"), 1).withColumn("av", g.cut.alpha(F.col("label")))
     dist = dist.join(g.edges.select(F.col("dst").alias("label")).distinct(), "label", "left_semi")
     return dist.join(path.bounds(g, 1), "av").select("label", "bound", "dist", (F.col("bound") <= F.col("dist")).alias("holds"))
 
@@ -337,7 +338,7 @@ _SAMPLE = "(31 * src + 17 * dst) % 5 = 0"
 
 @query("w_path_sample", WEB, f", sm AS (SELECT * FROM e WHERE {_SAMPLE})" + sssp_sql("sm") + " SELECT label, dist FROM ss")
 def w_path_sample(g):
-    return vertex.distances(g.edges.where(_SAMPLE).select("src", "dst", "w"), 1, 40).select("label", "dist")
+    return vertex.distances(g.edges.where(_SAMPLE).select("src", "dst", "w"), 1).select("label", "dist")
 
 
 @query("w_path_targets", WEB, f", sm AS (SELECT * FROM e WHERE {_SAMPLE})" + sssp_sql("sm") + " SELECT label, dist FROM ss WHERE dist BETWEEN 10 AND 25 ORDER BY (label * 7919) % 10007, label LIMIT 20")

@@ -308,18 +308,19 @@ def wg_components(g):
     return components(pairs.select(F.col("u").alias("a"), F.col("v").alias("b"))).select(F.col("node").alias("label"), "root")
 
 
-def sssp_sql(edges: str = "e", weight: str = "w", limit: int = 40) -> str:
-    return f", ss AS (WITH RECURSIVE r(node, dist) AS (SELECT 1::BIGINT, 0::BIGINT UNION SELECT x.dst, r.dist + {weight} FROM r JOIN {edges} x ON x.src = r.node WHERE r.dist + {weight} <= {limit}) SELECT node AS label, min(dist) AS dist FROM r GROUP BY 1)"
+def sssp_sql(edges: str = "e", weight: str = "w") -> str:
+    """CTE ss (label, dist): distances from vertex 1, each label kept once and lowered until nothing falls."""
+    return f", ss AS (WITH RECURSIVE r(label, dist) USING KEY (label) AS (SELECT 1::BIGINT, 0::BIGINT UNION SELECT x.dst, min(r.dist + {weight}) FROM r JOIN {edges} x ON x.src = r.label LEFT JOIN recurring.r o ON o.label = x.dst WHERE o.dist IS NULL OR r.dist + {weight} < o.dist GROUP BY 1) SELECT label, dist FROM r)"
 
 
 @query("wg_sssp", WEB, sssp_sql() + " SELECT label, dist FROM ss")
 def wg_sssp(g):
-    return vertex.distances(g.edges, 1, 40).select("label", "dist")
+    return vertex.distances(g.edges, 1).select("label", "dist")
 
 
-@query("wg_hops", WEB, sssp_sql(weight="1", limit=12) + " SELECT label, dist FROM ss")
+@query("wg_hops", WEB, sssp_sql(weight="1") + " SELECT label, dist FROM ss")
 def wg_hops(g):
-    return vertex.distances(g.edges.withColumn("w", F.lit(1).cast("long")), 1, 12).select("label", "dist")
+    return vertex.distances(g.edges.withColumn("w", F.lit(1).cast("long")), 1).select("label", "dist")
 
 
 # Local phase: every partition alone

@@ -22,7 +22,7 @@ from ..plans.grid import cells, grid
 from ..plans.session import QuerySession, aggregate, top_n, verify_cliques
 from .base import DOCS, RELAY, SOCIAL, SPARSE, WEB, Setting, prepare, sql
 from .engine import _BEST_SQL, _PR_TIERS, _RANKS_SQL, WEB_BUDGET, SOCIAL_BUDGET, _goals, _goals_sql, _ranks, _selected, _tiers, _tiers_sql, _with, merged_sql, w_comm_sizes, w_comm_social, w_comm_tiers, w_path_targets, w_tri_tiers
-from .graphs import components_sql, labelprop_sql, local, pagerank_sql, triangle_counts_sql
+from .graphs import components_sql, local, pagerank_sql, sssp_sql, triangle_counts_sql
 
 QUERIES: dict = {}
 ORACLES: dict[str, str] = {}
@@ -156,19 +156,11 @@ def w_pagerank_decided(g):
 
 
 _LENGTHS = (1, 3, 6, 10, 15, 20, 25)
-_ALL_DISTANCES = """, ad AS (WITH RECURSIVE r(label, dist) USING KEY (label) AS (SELECT 1::BIGINT, 0::BIGINT UNION SELECT e.dst, min(r.dist + e.w) FROM r JOIN e ON e.src = r.label LEFT JOIN recurring.r o ON o.label = e.dst WHERE o.dist IS NULL OR r.dist + e.w < o.dist GROUP BY 1) SELECT label, dist FROM r)"""
-
-
-@query("w_path_decided", WEB, _ALL_DISTANCES + _decided_sql("ad", "dist", _stated_sql(_LENGTHS), (1, 2, 4, 1000), "<="))
+@query("w_path_decided", WEB, sssp_sql() + _decided_sql("ss", "dist", _stated_sql(_LENGTHS), (1, 2, 4, 1000), "<="))
 def w_path_decided(g):
     return _decided(g, path.RouteQuery(goal=1, source=1), _stated(g, _LENGTHS), (1, 2, 4, 1000), 20)
 
 
-@query("wg_all_distances", WEB, _ALL_DISTANCES + " SELECT label, dist FROM ad")
-def wg_all_distances(g):
-    return vertex.distances(g.edges.select("src", "dst", "w"), 1).select("label", "dist")
-
-
 @query("loop_stalled", Setting("geo", "natural", 10, 2), f", tc AS ({triangle_counts_sql()}) SELECT CASE WHEN count(*) = 0 THEN 'STALLED' ELSE 'ANSWERED' END AS outcome, count(*) AS found FROM tc")
 def loop_stalled(g):
     """No triangle anywhere gives results to refine from; without the structural fallback nothing can be merged."""

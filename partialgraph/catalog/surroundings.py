@@ -42,9 +42,9 @@ for _t in TABLES:
     op(f"scan_{_t}", f"SELECT count(*) AS n, {', '.join(f'count(*) FILTER ({c} IS NULL) AS nulls_{c}' for c in _COLUMNS[_t].split())} FROM {_t}")(_scan(_t))
 
 
-@op("filter_pred", "SELECT l_orderkey, l_partkey, l_quantity FROM lineitem WHERE l_quantity BETWEEN 10 AND 12 AND l_returnflag IN ('A', 'R') AND l_shipdate < TIMESTAMP '1995-01-01'")
+@op("filter_pred", "SELECT l_orderkey, l_partkey, l_quantity FROM lineitem WHERE l_quantity BETWEEN 10 AND 12 AND l_returnflag IN ('A', 'R') AND l_shipdate < TIMESTAMP '1998-01-01'")
 def filter_pred(t):
-    return t("lineitem").where("l_quantity between 10 and 12 and l_returnflag in ('A', 'R') and l_shipdate < timestamp_ntz'1995-01-01'").select("l_orderkey", "l_partkey", "l_quantity")
+    return t("lineitem").where("l_quantity between 10 and 12 and l_returnflag in ('A', 'R') and l_shipdate < timestamp_ntz'1998-01-01'").select("l_orderkey", "l_partkey", "l_quantity")
 
 
 # Joins
@@ -128,10 +128,10 @@ def join_sortmerge(t):
     return t("lineitem").join(t("part").hint("merge"), F.col("l_partkey") == F.col("p_partkey")).groupBy("p_brand").agg(F.count("*").alias("n"))
 
 
-@op("join_null_safe", "SELECT count(*) AS n FROM (SELECT nullif(l_linenumber, 1) AS x FROM lineitem WHERE l_orderkey < 100) a JOIN (SELECT DISTINCT nullif(l_linenumber, 1) AS x FROM lineitem) b ON a.x IS NOT DISTINCT FROM b.x")
+@op("join_null_safe", "SELECT count(*) AS n FROM (SELECT nullif(l_linenumber, 1) AS x FROM lineitem) a JOIN (SELECT DISTINCT nullif(l_linenumber, 1) AS x FROM lineitem) b ON a.x IS NOT DISTINCT FROM b.x")
 def join_null_safe(t):
     x = F.nullif(F.col("l_linenumber"), F.lit(1)).alias("x")
-    a, b = t("lineitem").where("l_orderkey < 100").select(x), t("lineitem").select(x).distinct()
+    a, b = t("lineitem").select(x), t("lineitem").select(x).distinct()
     return a.join(b, a.x.eqNullSafe(b.x)).agg(F.count("*").alias("n"))
 
 
@@ -258,11 +258,17 @@ def sort_limit_offset(t):
 _SETS = "SELECT c_nationkey AS k FROM customer", "SELECT s_nationkey AS k FROM supplier"
 for _name, _sql, _call in (
     ("union", "UNION", lambda a, b: a.union(b).distinct()), ("union_all", "UNION ALL", lambda a, b: a.union(b)),
-    ("intersect", "INTERSECT", lambda a, b: a.intersect(b)), ("except", "EXCEPT", lambda a, b: a.subtract(b)), ("except_all", "EXCEPT ALL", lambda a, b: a.exceptAll(b)),
+    ("intersect", "INTERSECT", lambda a, b: a.intersect(b)), ("except_all", "EXCEPT ALL", lambda a, b: a.exceptAll(b)),
 ):
     op(f"set_{_name}", f"{_SETS[0]} {_sql} {_SETS[1]}")(lambda t, f=_call: f(t("customer").select(F.col("c_nationkey").alias("k")), t("supplier").select(F.col("s_nationkey").alias("k"))))
 
 
+@op("set_except", "SELECT c_nationkey AS k FROM customer EXCEPT SELECT s_nationkey AS k FROM supplier WHERE s_acctbal > 8000")
+def set_except(t):
+    rich = t("supplier").where("s_acctbal > 8000")
+    return t("customer").select(F.col("c_nationkey").alias("k")).subtract(rich.select(F.col("s_nationkey").alias("k")))
+
+
 # Scalar functions
 
 

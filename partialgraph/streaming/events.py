@@ -1,7 +1,9 @@
 """Structured Streaming over the event table: windows, deduplication, joins, state, graph deltas.
 
 Every function drains the files that are there (available-now) and leaves Parquet in the shared
-folder, which the returned frame reads.
+folder, which the returned frame reads.  State is bounded: windows, sessions, duplicates and both
+sides of a stream join go once the watermark has passed them, per-user state after a day without
+events.
 """
 
 from __future__ import annotations
@@ -45,18 +47,27 @@ def tumbling(spark, sf_dir):
 
 
 def sliding(spark, sf_dir):
-    hours = feed(spark, sf_dir).groupBy(F.window("ts", "2 hours", "1 hour")).agg(F.count("*").alias("n"), F.count_if(F.col("event_type") == "error").alias("errors"))
+    hours = feed(spark, sf_dir).withWatermark("ts", "1 hour").groupBy(F.window("ts", "2 hours", "1 hour")).agg(F.count("*").alias("n"), F.count_if(F.col("event_type") == "error").alias("errors"))
     return drain(hours.select(F.col("window.start").alias("start"), "n", "errors"), "complete")
 
 
 def session(spark, sf_dir):
-    users = feed(spark, sf_dir).groupBy(F.session_window("ts", "30 minutes"), "user_id").agg(F.count("*").alias("n"))
+    users = feed(spark, sf_dir).withWatermark("ts", "1 hour").groupBy(F.session_window("ts", "30 minutes"), "user_id").agg(F.count("*").alias("n"))
     return drain(users.select("user_id", F.col("session_window.start").alias("start"), "n"), "complete")
 
 
 def dedupe(spark, sf_dir):
-    """The first event of each user and type within the watermark; all events arrive in one batch."""
-    return drain(feed(spark, sf_dir).dropDuplicates(["user_id", "event_type"]).select("user_id", "event_type"))
+    """The first event of each user and type within a watermark longer than the feed; older keys are forgotten."""
+    once = feed(spark, sf_dir).withWatermark("ts", "400 days").dropDuplicatesWithinWatermark(["user_id", "event_type"])
+    return drain(once.select("user_id", "event_type"))
+
+
+def stream_join(spark, sf_dir):
+    """Each user's purchases after a click, within two hours: two streams, both with a watermark."""
+    clicks = feed(spark, sf_dir).where("event_type = 'click'").withWatermark("ts", "1 hour").select(F.col("user_id").alias("clicker"), F.col("event_id").alias("click"), F.col("ts").alias("clicked"))
+    buys = feed(spark, sf_dir).where("event_type = 'purchase'").withWatermark("ts", "1 hour").select("user_id", F.col("event_id").alias("purchase"), F.col("ts").alias("bought"))
+    near = (F.col("user_id") == F.col("clicker")) & (F.col("bought") > F.col("clicked")) & (F.col("bought") <= F.col("clicked") + F.expr("interval 2 hours"))
+    return drain(clicks.join(buys, near).select("user_id", "click", "purchase"))
 
 
 def static_join(spark, sf_dir):
@@ -70,16 +81,21 @@ def stateful(spark, sf_dir):
     from pyspark.sql.streaming.state import GroupStateTimeout
 
     def step(key, frames, state):
+        if state.hasTimedOut:
+            state.remove()
+            return
         n, kinds = state.get if state.exists else (0, "")
-        seen = set(filter(None, kinds.split(",")))
+        seen, latest = set(filter(None, kinds.split(","))), 0
         for frame in frames:
             n += len(frame)
+            latest = max(latest, int(frame.ts.max().timestamp() * 1000))
             seen |= set(frame.event_type)
         state.update((n, ",".join(sorted(seen))))
+        state.setTimeoutTimestamp(max(latest, state.getCurrentWatermarkMs()) + 24 * 3600 * 1000)
         yield pd.DataFrame({"user_id": [key[0]], "n": [n], "kinds": [len(seen)]})
 
-    users = feed(spark, sf_dir).select("user_id", "event_type").groupBy("user_id")
-    return drain(users.applyInPandasWithState(step, "user_id long, n long, kinds long", "n long, kinds string", "update", GroupStateTimeout.NoTimeout), "update", ["user_id"])
+    users = feed(spark, sf_dir).withWatermark("ts", "1 hour").select("user_id", "event_type", "ts").groupBy("user_id")
+    return drain(users.applyInPandasWithState(step, "user_id long, n long, kinds long", "n long, kinds string", "update", GroupStateTimeout.EventTimeTimeout), "update", ["user_id"])
 
 
 def ag_delta(spark, sf_dir, n: int = 1000, parts: int = 10, per_partition: int = 5):
@@ -99,9 +115,10 @@ ORACLES = {
     "op_stream_sliding": f"SELECT start, count(*) AS n, count(*) FILTER (event_type = 'error') AS errors FROM (SELECT {_STAMP} - to_hours(h) AS start, event_type FROM events, (SELECT unnest([0, 1]) AS h)) GROUP BY 1",
     "op_stream_session": """SELECT user_id, min(ts) AS start, count(*) AS n FROM (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS s FROM (SELECT *, CASE WHEN epoch_us(ts) - epoch_us(lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id)) < 1800000000 THEN 0 ELSE 1 END AS fresh FROM events)) GROUP BY user_id, s""",
     "op_stream_dedupe": "SELECT DISTINCT user_id, event_type FROM events",
+    "op_stream_stream_join": "SELECT a.user_id, a.event_id AS click, b.event_id AS purchase FROM events a JOIN events b ON b.user_id = a.user_id AND b.event_type = 'purchase' AND b.ts > a.ts AND b.ts <= a.ts + INTERVAL 2 HOUR WHERE a.event_type = 'click'",
     "op_stream_static_join": "SELECT c_mktsegment, count(*) AS n FROM events JOIN customer ON c_custkey = user_id GROUP BY 1",
     "op_stream_stateful": "SELECT user_id, count(*) AS n, count(DISTINCT event_type) AS kinds FROM events GROUP BY 1",
     "op_stream_ag_delta": f"""SELECT {_AV.alpha_sql('src')} AS src_av, {_AV.alpha_sql('dst')} AS dst_av, {_AV.part_sql('src')} AS src_part, {_AV.part_sql('dst')} AS dst_part, count(*) AS n_edges, min(w) AS w_min, max(w) AS w_max
 FROM (SELECT user_id + 1 AS src, greatest(coalesce(list_position(['click', 'error', 'purchase', 'signup', 'view'], event_type), 0), 1)::BIGINT AS dst, floor(value)::BIGINT AS w FROM events) GROUP BY ALL""",
 }
-QUERIES = {f"op_stream_{f.__name__}": f for f in (tumbling, sliding, session, dedupe, static_join, stateful, ag_delta)}
+QUERIES = {f"op_stream_{f.__name__}": f for f in (tumbling, sliding, session, dedupe, stream_join, static_join, stateful, ag_delta)}

@@ -45,6 +45,13 @@ STAGES = [
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The shards of what the stages keep of ``documents``: the columns of sharding.digest.
+
+    Null and empty texts are scored like any other and usually rejected; rows without doc_id and
+    rows that repeat one are judged as each stage's operator says.  Without usable labels every
+    text has the same score, below the threshold, and nothing is kept; without benchmark items
+    nothing is contaminated.  Empty documents give no rows.
+    """
     docs = read(spark, sf_dir, "documents")
     for _, stage in STAGES:
         docs = stage(spark, docs, sf_dir)

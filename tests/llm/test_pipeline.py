@@ -1,5 +1,7 @@
 import zlib
 
+from pyspark.sql import functions as F
+
 import corpus_pipeline
 from partialgraph.llm import decontamination, mixing, near_dedup, quality
 from tests.conftest import DATA
@@ -42,3 +44,24 @@ def test_contaminated_rows_without_doc_id_leave_the_pipeline(spark, monkeypatch)
         left = corpus_pipeline.decontaminated(spark, docs, f"{DATA}/sf0.001")
         assert left.columns == docs.columns and sorted(r.n for r in left.collect()) == [2, 3, 5]
     assert decontamination.keep_clean(docs.where("false"), items).count() == 0
+
+
+def test_odd_tables(spark, tmp_path):
+    """Nulls, repeats, long texts and clashing names go through every stage; empty tables give none."""
+    docs, labels, items = (spark.read.parquet(f"{DATA}/sf0.001/{t}.parquet") for t in ("documents", "labels", "benchmark"))
+    odd = [(None, None, None, None, 0), (9001, None, "en", "src1", 0), (9002, "", None, "src1", 0), (9003, "long words here " * 20_000, "en", None, 0), (1, "again, a row of its own.", "en", "src1", 0)]
+    more = docs.union(spark.createDataFrame(odd, docs.schema)).withColumns({"tile": F.lit(1), "__gone": F.lit("x"), "bucket": F.lit(2), "rid": F.lit(3)})
+    some = {"documents": more, "labels": labels, "benchmark": items}
+    for name, tables in (("odd", some), ("empty", {k: v.where("false") for k, v in some.items()}), ("unlabelled", some | {"labels": labels.where("false")})):
+        for t, frame in tables.items():
+            frame.write.parquet(f"{tmp_path}/{name}/{t}.parquet")
+    now = spark.read.parquet(f"{tmp_path}/odd/documents.parquet")
+    for _, stage in corpus_pipeline.STAGES[:-1]:
+        kept = stage(spark, now, f"{tmp_path}/odd")
+        assert kept.columns == now.columns
+        now = kept
+    out = corpus_pipeline.STAGES[-1][1](spark, now, f"{tmp_path}/odd")
+    ids = {r.doc_id for r in out.collect()}
+    assert ids and ids <= {r.doc_id for r in more.collect()}
+    assert corpus_pipeline.run(spark, f"{tmp_path}/empty").count() == 0
+    assert corpus_pipeline.run(spark, f"{tmp_path}/unlabelled").count() == 0

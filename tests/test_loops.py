@@ -182,7 +182,11 @@ def test_byte_budget_and_files(spark):
 def test_partitions_in_several_files(spark, monkeypatch):
     monkeypatch.setattr(storage, "EDGES_PER_FILE", 10)
     edges = communities(3, 40, 8, 0.4, 0.04)
-    g = graph_of(spark, edges, 40, 4, 2)
+    spark.conf.set("spark.sql.adaptive.coalescePartitions.enabled", "false")  # so few rows would be put together again
+    try:
+        g = graph_of(spark, edges, 40, 4, 2)
+    finally:
+        spark.conf.unset("spark.sql.adaptive.coalescePartitions.enabled")
     assert sorted((r.src, r.dst) for r in g.edges.collect()) == edges
     assert g.edges.select("_metadata.file_path").distinct().count() > 8
 

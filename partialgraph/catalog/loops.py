@@ -145,9 +145,10 @@ def w_clique_decided(g):
 _PARTS_GOALS = (2, 3, 10, 50, 10**6)
 
 
-@query("w_component_decided", DOCS, components_sql("u") + ", cs AS (SELECT root, count(*) AS size FROM cr GROUP BY 1)" + _decided_sql("cs", "size", _stated_sql(_PARTS_GOALS), (1, 2, 4, 8)))
+@query("w_component_decided", DOCS, components_sql("u") + ", cs AS (SELECT root, count(*) AS size FROM cr GROUP BY 1)" + _decided_sql("cs", "size", _stated_sql(_PARTS_GOALS), (1,)))
 def w_component_decided(g):
-    return _decided(g, ComponentQuery(goal=1), _stated(g, _PARTS_GOALS), (1, 2, 4, 8), 20)
+    """One component only: two that qualify on part of the graph may turn out to be one."""
+    return _decided(g, ComponentQuery(goal=1), _stated(g, _PARTS_GOALS), (1,), 20)
 
 
 @query("w_pagerank_decided", WEB, pagerank_sql(10, last=_decided_sql("pr10", "value", _goals_sql(_PR_TIERS), (1, 2, 4, 8))))

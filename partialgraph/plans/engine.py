@@ -162,7 +162,12 @@ class Run:
         changed: set[int] = set()
         while not changed:
             if self.k > cfg.most:
-                return Outcome.BUDGET if graph.cut.parts > cfg.most else Outcome.STALLED
+                every = set(range(graph.cut.parts))
+                if not cfg.fallback or not admits(graph, every, cfg):
+                    return Outcome.BUDGET if graph.cut.parts > cfg.most else Outcome.STALLED
+                # Nothing is left that the results ask for, and the budget has room: look at the whole graph.
+                self.groups, self.enabled, changed = dict.fromkeys(every, 0), None, every
+                break
             picked, keys = _choose(graph, query, cfg, self.groups, candidates, self.k, self.merged)
             for own in picked:
                 own = {p for p, g in self.groups.items() if g in {self.groups.get(x, x) for x in own}} | set(own)

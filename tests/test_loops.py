@@ -79,8 +79,11 @@ class Plain:
                         wanted.append(members_of(a[2]) | members_of(b[2]))
             changed = False
             while not changed:
+                if k > cfg.most and self.parts > cfg.most:
+                    return "BUDGET", found, groups, passes
                 if k > cfg.most:
-                    return ("BUDGET" if self.parts > cfg.most else "STALLED"), found, groups, passes
+                    groups, changed = dict.fromkeys(range(self.parts), 0), True
+                    break
                 union, unions = set(), []
                 for own in wanted:
                     if len(own) <= k and len(union | own) <= k:

@@ -21,7 +21,7 @@ def grid(graph, query, cfg: Config, goals: DataFrame, deltas: tuple[int, ...]) -
     """
     asked = [(r.tier, int(r.i), int(r.goal)) for r in goals.select("tier", "i", "goal").collect()]
     table = F.broadcast(graph.spark.createDataFrame([(n, g) for n, (_, _, g) in enumerate(asked)], "n int, goal long"))
-    run = Run(graph, replace(query, delta=2**62), cfg)
+    run = Run(graph, replace(query, delta=1), cfg)  # delta only tells whether the abstraction graph rules a query out
     seen: list[tuple[dict[int, int], int, int]] = []
     outcome, loaded = None, 0
     while outcome is None:

@@ -188,13 +188,13 @@ def find_personal_data(docs: DataFrame, into: str = "pii_spans") -> DataFrame:
 
 
 def digest(found: DataFrame, spans: str = "pii_spans") -> DataFrame:
-    """(doc_id, counts of the base kinds, base_sha256, spans as text) of find_personal_data's rows."""
+    """(doc_id, counts of the base kinds, base_sha256, spans as text, n_spans of all kinds) of find_personal_data's rows."""
     span = F.col(spans)
     told = lambda rows: F.array_join(F.transform(rows, lambda s: F.concat_ws(":", s["kind"], s["start"].cast("string"), s["end"].cast("string"))), ",")
     of = lambda name: F.size(F.filter(span, lambda s: s["kind"] == name)).cast("long")
     counts = [of(k.name).alias(f"n_{k.name}") for k in KINDS if k.base]
     base = F.sha2(told(F.filter(span, lambda s: s["base"])), 256)
-    return found.select("doc_id", *counts, base.alias("base_sha256"), told(span).alias("spans"))
+    return found.select("doc_id", *counts, base.alias("base_sha256"), told(span).alias("spans"), F.size(span).cast("long").alias("n_spans"))
 
 
 def mask(found: DataFrame, spans: str = "pii_spans") -> DataFrame:
@@ -248,5 +248,5 @@ def oracle() -> str:
     sums = ", ".join(f"count(*) FILTER (kind = '{k}') AS n_{k}" for k in base)
     told = "string_agg(kind || ':' || start || ':' || stop, ',' ORDER BY start, kind_at)"
     return f"""WITH found AS ({' UNION ALL '.join(parts)}),
-told AS (SELECT doc_id, {sums}, {told} AS spans, {told} FILTER (kind IN ({', '.join(f"'{k}'" for k in base)})) AS base_spans FROM found GROUP BY doc_id)
-SELECT d.doc_id, {counts}, sha256(coalesce(base_spans, '')) AS base_sha256, coalesce(spans, '') AS spans FROM documents d LEFT JOIN told USING (doc_id)"""
+told AS (SELECT doc_id, {sums}, count(*) AS n_all, {told} AS spans, {told} FILTER (kind IN ({', '.join(f"'{k}'" for k in base)})) AS base_spans FROM found GROUP BY doc_id)
+SELECT d.doc_id, {counts}, sha256(coalesce(base_spans, '')) AS base_sha256, coalesce(spans, '') AS spans, coalesce(n_all, 0)::BIGINT AS n_spans FROM documents d LEFT JOIN told USING (doc_id)"""

@@ -38,6 +38,7 @@ def test_spans(spark):
     assert r.base_sha256 == hashlib.sha256(r.spans.encode()).hexdigest()
     start = text.index("a@b.c")
     assert r.spans.startswith(f"email:{start}:{start + 5},email:{start + 5}:")
+    assert r.n_spans == len(r.spans.split(",")) and spans_of(spark, "").n_spans == 0
 
 
 def test_card_iban_and_context(spark):

@@ -82,9 +82,13 @@ def user_relay(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pairs.groupBy(F.col("user_id").alias("src"), F.col("next").alias("dst")).agg(F.count("*").alias("w"))
 
 
-def emb_knn(spark: SparkSession, sf_dir: str, k: int = 5, blocks: int = 8) -> DataFrame:
-    """k nearest vectors by inner product of floor(64 x): blocks of rows against blocks of rows."""
+def emb_knn(spark: SparkSession, sf_dir: str, k: int = 5, block_rows: int = 2048) -> DataFrame:
+    """k nearest vectors by inner product of floor(64 x): blocks of about ``block_rows`` rows against blocks of rows.
+
+    The filter on the row number keeps k rows of a vector in each task before they are shuffled.
+    """
     rows = table(spark, sf_dir, "embeddings").select("vec_id", F.transform("embedding", lambda x: F.floor(64 * x.cast("double"))).alias("e"))
+    blocks = max(8, -(-rows.count() // block_rows))
     own = rows.select(F.col("vec_id").alias("src"), F.col("e").alias("a"), F.pmod("vec_id", F.lit(blocks)).alias("x"), F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))).alias("y"))
     mate = rows.select(F.col("vec_id").alias("dst"), F.col("e").alias("b"), F.pmod("vec_id", F.lit(blocks)).alias("y"), F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))).alias("x"))
     score = F.aggregate(F.zip_with("a", "b", lambda p, q: p * q), F.lit(0).cast("long"), lambda s, v: s + v)

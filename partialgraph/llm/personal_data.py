@@ -1,7 +1,7 @@
 """Personal data: patterns propose spans, checksums confirm them, context words weigh them.
 
 Built from DataFrame functions only, in one projection without a shuffle.  A pattern is run
-over a text only where a cheaper one, which every match passes, is found in it.  The look-behinds and
+over a text only where a cheaper one, which every match passes, or one of a few literals is found in it.  The look-behinds and
 possessive loops of the base kinds change no match: they keep the scan linear on long runs of
 one class.  Account numbers have the length of their country, so that they end before a word or
 another number that follows.
@@ -46,6 +46,7 @@ class Kind:
     score: float  # of a confirmed span without context
     context: str  # words that raise the score
     base: bool = True
+    or_any: tuple[str, ...] = ()  # literals in matches that lack what ``needs`` asks for
 
 
 #: Names whose assigned values are secrets.
@@ -63,7 +64,7 @@ KINDS = (
     Kind("phone", r"\+[0-9][\x20().0-9-]+[0-9]", r"\+[0-9]", 0.8, "phone|tel|call|mobile|fax|contact"),
     Kind("iban", _iban(), "[A-Z]{2}[0-9]{2}", 0.9, "iban|account|bank|transfer", base=False),
     Kind("national_phone", r"(?<![0-9+(.-])\(?[0-9]{3}\)?[\x20.-][0-9]{3}[\x20.-][0-9]{4}(?![0-9])", r"[0-9]{3}[\x20.-][0-9]{4}", 0.3, "phone|tel|call|mobile|fax", base=False),
-    Kind("secret", SECRET, rf"(?i:{_SECRET_NAMES})|AKIA|gh[pousr]_|sk_|xox|eyJ|PRIVATE KEY", 0.8, "key|token|secret|password|credential", base=False),
+    Kind("secret", SECRET, r"[:=][\x20\t]*[\"']?[A-Za-z0-9_/+.-]{16}", 0.8, "key|token|secret|password|credential", base=False, or_any=("AKIA", "_", "xox", "eyJ", "PRIVATE KEY")),
     Kind("ssn", r"(?<![0-9-])(?!000|666|9)[0-9]{3}-(?!00)[0-9]{2}-(?!0000)[0-9]{4}(?![0-9-])", r"[0-9]{3}-[0-9]{2}-[0-9]", 0.3, "ssn|social security|taxpayer", base=False),
     Kind("national_id", r"(?<![A-Za-z0-9])(?:[0-9]{8}|[XYZ][0-9]{7})-?[A-HJ-NP-TV-Z](?![A-Za-z0-9])", r"[0-9]{7}-?[A-HJ-NP-TV-Z]", 0.6, "dni|nie|nif|identidad|passport", base=False),
 )
@@ -125,6 +126,14 @@ _SPAN = "array<struct<kind:string,start:int,end:int,text:string,score:double,bas
 _PAGE = 256
 
 
+def _possible(text: Column, kind: Kind) -> Column:
+    """False only where the kind's pattern has no match."""
+    out = text.rlike(kind.needs)
+    for literal in kind.or_any:
+        out = out | text.contains(literal)
+    return out
+
+
 def _with(value: Column, body) -> Column:
     """body(value) with value computed once."""
     return F.get(F.transform(F.array(value), body), F.lit(0))
@@ -166,7 +175,7 @@ def _spans(text: Column, kind: Kind) -> Column:
     found = F.aggregate(parts, begin, walk, lambda s: F.concat(F.flatten(s["held"]["full"]), s["held"]["page"]))
     if not kind.base:
         found = F.filter(found, lambda s: s["score"] >= LEAST_SCORE)
-    return F.when(text.rlike(kind.needs), found).otherwise(none)
+    return F.when(_possible(text, kind), found).otherwise(none)
 
 
 def find_personal_data(docs: DataFrame, into: str = "pii_spans") -> DataFrame:

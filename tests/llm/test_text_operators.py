@@ -41,6 +41,16 @@ def test_spans(spark):
     assert r.n_spans == len(r.spans.split(",")) and spans_of(spark, "").n_spans == 0
 
 
+def test_each_form_of_secret_alone(spark):
+    forms = [
+        "Api_Key = 'abcdefgh12345678'", 'password:"abcdefgh.12345678', "auth-token=\tabcdefgh/12345678", "AKIA" + "A1" * 8,
+        "ghp_" + "a1" * 18, "sk_live_" + "a1" * 8, "xoxb-" + "1a" * 6, "eyJabcdefgh.abcdefgh.abcdefgh", "-----BEGIN RSA PRIVATE KEY-----",
+    ]
+    docs = spark.createDataFrame(list(enumerate(f"so {f} it is" for f in forms)), "doc_id long, text string")
+    got = {r.doc_id: r.spans for r in personal_data.digest(personal_data.find_personal_data(docs)).collect()}
+    assert all("secret:3:" in got[i] for i in range(len(forms))), got
+
+
 def test_card_iban_and_context(spark):
     assert spans_of(spark, "pay 4539148803436467 now").n_card == 1
     assert "iban" in spans_of(spark, "account GB82 WEST 1234 5698 7654 32 please").spans

@@ -284,3 +284,20 @@ def test_unfinished_rounds_raise(spark):
     with pytest.raises(RuntimeError):
         distances(path, 1, rounds=3)
     assert breadth_first(path).count() == 7 and distances(path, 1).count() == 7
+
+
+def test_no_edges_enabled_without_a_candidate(spark):
+    """Two triangles in partitions that no edge joins: there is nothing to merge, and no edge to return."""
+    from partialgraph.catalog import engine
+
+    apart = graph_of(spark, [(1, 2), (2, 3), (1, 3), (4, 5), (5, 6), (4, 6)], 6, 2, 1)
+    assert engine.refine_candidates(apart).count() == 0 and engine.refine_select_first(apart).count() == 0
+    found = engine.refine_enabled_edges(apart)
+    assert found.columns == ["src", "dst", "w"] and found.count() == 0
+
+
+def test_enabled_edges_of_the_first_candidate(spark):
+    from partialgraph.catalog import engine
+
+    joined = graph_of(spark, [(1, 2), (2, 3), (1, 3), (4, 5), (5, 6), (4, 6), (3, 4)], 6, 2, 1)
+    assert [(r.src, r.dst) for r in engine.refine_enabled_edges(joined).collect()] == [(3, 4)]

@@ -301,3 +301,15 @@ def test_enabled_edges_of_the_first_candidate(spark):
 
     joined = graph_of(spark, [(1, 2), (2, 3), (1, 3), (4, 5), (5, 6), (4, 6), (3, 4)], 6, 2, 1)
     assert [(r.src, r.dst) for r in engine.refine_enabled_edges(joined).collect()] == [(3, 4)]
+
+
+@pytest.mark.parametrize("chunks", [2, 3, 8, 4096])
+def test_edge_balanced_bounds_are_exact(spark, chunks):
+    """Bounds between the ends of label ranges, and a label with the edges of several partitions."""
+    rng = random.Random(chunks)
+    for n, parts in ((40, 5), (41, 7), (1, 3), (30, 1)):
+        into = [rng.randrange(1, n + 1) for _ in range(100)] + [max(1, n // 2)] * rng.choice((0, 80))
+        edges = spark.createDataFrame([(1, d, 1) for d in into], "src long, dst long, w long")
+        ends = [next(x for x in range(1, n + 1) if sum(d <= x for d in into) * parts >= len(into) * j) for j in range(1, parts)]
+        assert partitions.edge_balanced(edges, n, parts, 2, chunks).bounds == tuple(sorted({1, *[min(n, x + 1) for x in ends]}))
+    assert partitions.edge_balanced(edges.where("false"), 9, 3, 2, chunks).bounds == (1,)

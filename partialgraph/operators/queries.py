@@ -172,7 +172,18 @@ class PageRankQuery(GraphQuery):
     def local(self, graph, edges, groups):
         labels = graph.spark.range(1, graph.cut.n + 1).select(F.col("id").alias("label"))
         labels = labels.withColumn("grp", _group_of(groups, graph.cut.part(F.col("label")))).where("grp is not null")
+        return self._ranked(graph, edges, labels)
+
+    def at_sets(self, graph, sets):
+        """Entities on each of the sets of partitions, which may overlap, in one iteration; ``grp`` is a set's number."""
+        parts = graph.spark.createDataFrame([(n, p) for n, own in enumerate(sets) for p in sorted(own)], "grp int, part int")
+        held = graph.load(set().union(*sets)).select("src", "dst", "src_part", "dst_part")
+        edges = held.join(F.broadcast(parts.withColumnRenamed("part", "dst_part")), "dst_part").join(F.broadcast(parts.withColumnRenamed("part", "src_part")), ["grp", "src_part"])
+        labels = graph.spark.range(1, graph.cut.n + 1).select(F.col("id").alias("label")).withColumn("part", graph.cut.part(F.col("label")))
+        return self._ranked(graph, edges, labels.join(F.broadcast(parts), "part"))
+
+    def _ranked(self, graph, edges, labels):
         degree = graph.out_degree if self.degree_mode == "full" else vertex.degrees(edges, ["grp"])
-        ranks, _ = vertex.pagerank(edges.select("grp", "src", "dst"), labels, degree, self.rounds, key=["grp"])
+        ranks, _ = vertex.pagerank(edges.select("grp", "src", "dst"), labels.select("grp", "label"), degree, self.rounds, key=["grp"])
         av = F.array(graph.cut.alpha(F.col("label")))
         return ranks.select(F.col("label").cast("string").alias("entity_id"), F.array("label").alias("members"), "grp", F.col("value").alias("size"), av.alias("avs"))

@@ -209,3 +209,23 @@ def test_measures(spark):
     assert {r.tier: r.par for r in metrics.partitions_merged(runs, ["tier"]).collect()} == {"a": 8, "b": 0}
     told = metrics.speedup([8.0, 2.0], [2.0, 2.0])
     assert (told["most"], told["least"], round(told["geomean"], 9)) == (4.0, 1.0, 2.0)
+
+
+def test_grids_equal_a_grid_for_each_way(spark, monkeypatch):
+    """Several ways of merging in one iteration: the rows of a run for each way, from one look at all sets."""
+    from partialgraph.operators import vertex
+    from partialgraph.plans import refine
+    from partialgraph.plans.grid import grids
+
+    g = graph_of(spark, communities(4, 40, 8, 0.4, 0.04), 40, 8, 2)
+    goals = spark.createDataFrame([("a", 1, 160_000_000), ("a", 2, 400_000_000), ("b", 1, 10**12)], "tier string, i int, goal long")
+    ways = {"guided": Config(2, 2, 6), "sequential": Config(2, 2, 6, selector=refine.SequentialMerge()), "random": Config(3, 3, 8, selector=refine.RandomMerge(7))}
+    runs, calls = vertex.pagerank, []
+    monkeypatch.setattr(vertex, "pagerank", lambda *a, **b: calls.append(1) or runs(*a, **b))
+    for query in (PageRankQuery(goal=1), PageRankQuery(goal=1, degree_mode="enabled")):
+        calls.clear()
+        got = sorted(map(tuple, grids(g, query, ways, goals, (1, 4)).collect()))
+        assert len(calls) == 1
+        assert got == sorted((name, *row) for name, cfg in ways.items() for row in grid(g, query, cfg, goals, (1, 4)).collect())
+    with pytest.raises(ValueError):
+        grids(g, TriangleQuery(goal=1), ways, goals, (1,))

@@ -229,3 +229,18 @@ def test_grids_equal_a_grid_for_each_way(spark, monkeypatch):
         assert got == sorted((name, *row) for name, cfg in ways.items() for row in grid(g, query, cfg, goals, (1, 4)).collect())
     with pytest.raises(ValueError):
         grids(g, TriangleQuery(goal=1), ways, goals, (1,))
+
+
+@pytest.mark.parametrize("small,hub", [(0, 10**6), (8, 10**6), (8, 12), (10**6, 10**6)])
+def test_roots_in_batches(spark, small, hub):
+    """Cliques of roots in batches, alone or divided are those of a plain search; small roots need no call of their own."""
+    pairs = {(min(a, b), max(a, b)) for a, b in communities(3, 18, 6, 0.7, 0.1) if a != b} | {(1, x) for x in range(30, 45)} | {(50, 51)}
+    frame = spark.createDataFrame([(0, a, b) for a, b in pairs], "grp int, u long, v long")
+    names = {x: n for n, x in enumerate(sorted({x for p in pairs for x in p}), 1)}
+    back = {n: x for x, n in names.items()}
+    want = sorted(tuple(back[x] for x in m) for m in brute_cliques(len(names), {(names[a], names[b]) for a, b in pairs}) if len(m) > 1)
+    found = structure.maximal_cliques(frame, hub=hub, small=small)
+    assert members(found) == want
+    if small == hub:
+        plan = found._jdf.queryExecution().optimizedPlan().toString()
+        assert "MapInArrow" in plan and "FlatMapGroupsInArrow" not in plan

@@ -244,3 +244,36 @@ def test_roots_in_batches(spark, small, hub):
     if small == hub:
         plan = found._jdf.queryExecution().optimizedPlan().toString()
         assert "MapInArrow" in plan and "FlatMapGroupsInArrow" not in plan
+
+
+@pytest.mark.parametrize("cell,chunk", [(3, 5), (40, 64), (10**6, 1 << 20)])
+def test_triangles_of_tiles(spark, monkeypatch, cell, chunk):
+    """Triangles listed tile by tile are those of the wedge join, for one or many blocks and however the work is cut."""
+    for name, value in (("CELL_PAIRS", cell), ("WEDGES", chunk), ("MARKS", chunk), ("MOST_TILES", 10**6)):
+        monkeypatch.setattr(structure, name, value)
+    pairs = {(g, min(a, b), max(a, b)) for g in (1, 2) for a, b in communities(g, 60, 10, 0.6, 0.1) if a != b} | {(3, 1, 2)}
+    frame = spark.createDataFrame(sorted(pairs), "grp int, u long, v long")
+    rows = lambda found: sorted(map(tuple, found.collect()))
+    assert rows(structure.tiled_triangles(frame)) == rows(structure.triangles(frame))
+    assert rows(structure.tiled_triangles(frame.where("u < 0"))) == []
+
+
+def test_roots_over_many_batches():
+    """Roots whose rows several Arrow batches share are searched whole; sets of vertices too many for bits give the same."""
+    import pyarrow as pa
+
+    pairs = sorted({(min(p), max(p)) for p in communities(5, 26, 9, 0.6, 0.1)})
+    near = {}
+    for a, b in pairs:
+        near.setdefault(a, set()).add(b)
+        near.setdefault(b, set()).add(a)
+    tri = [(x, y, z) for x, y in pairs for z in near[x] & near[y] if z > y]
+    rows = sorted([(0, x, y, z) for x, y, z in tri] + [(0, y, x, z) for x, y, z in tri] + [(0, u, v, -1) for u, v in pairs])
+    want = sorted(m for m in brute_cliques(26, pairs) if len(m) > 1)
+    for step, bits in ((1, 2048), (7, 2048), (10**6, 2048), (50, 3)):
+        structure.MASK_VERTICES, kept = bits, structure.MASK_VERTICES
+        try:
+            batches = [pa.RecordBatch.from_arrays([pa.array([r[c] for r in rows[at : at + step]], pa.int64()) for c in range(4)], ["grp", "root", "x", "y"]) for at in range(0, len(rows), step)]
+            assert sorted(tuple(m) for b in structure._batched(None)(batches) for m in b.column(1).to_pylist()) == want
+        finally:
+            structure.MASK_VERTICES = kept
